@@ -1,5 +1,15 @@
 """DuckDB SQL that states the results of operators over the given tables."""
 
+CAPTURE_SQL = """
+WITH p AS (SELECT page_id, encode(coalesce(html, '')) AS b FROM pages),
+d AS (SELECT page_id, octet_length(b)::BIGINT AS payload_bytes, sha1(b) AS payload_digest FROM p),
+g AS (SELECT payload_digest, max(page_id) AS keep, count(*) AS k FROM d WHERE payload_bytes >= 1000 GROUP BY payload_digest)
+SELECT d.page_id, d.payload_bytes, d.payload_digest,
+       CASE WHEN g.k > 1 AND d.page_id <> g.keep THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN g.k > 1 AND d.page_id <> g.keep THEN g.keep END AS refers_to
+FROM d LEFT JOIN g ON g.payload_digest = d.payload_digest AND d.payload_bytes >= 1000
+"""
+
 EXACT_DEDUP_SQL = """
 WITH t AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
 g AS (SELECT text, max(doc_id) AS keep_id, count(*) AS group_size FROM t GROUP BY text),
