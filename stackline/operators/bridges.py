@@ -9,9 +9,10 @@ from pyspark.sql import functions as F
 
 from stackline.operators import kernels
 from stackline.operators.scans import running
-from stackline.operators.scc import admit, local_parents, local_pops, per_bucket
+from stackline.operators.scc import NotAdmitted, admit, local_parents, local_pops, per_bucket
 from stackline.operators.sequence import Sequence, classify_edges
 from stackline.operators.traverse import pack_graph
+from stackline.runtime import materialize
 from stackline.sources.graphs import Graph, dense_rank
 
 
@@ -77,7 +78,10 @@ def bridges_xor(s: Sequence) -> DataFrame:
     """``(u, v)`` on any spanning forest: a 64-bit tag per outer edge, folded by xor over subtrees.
 
     An edge inside a subtree cancels; a wrong answer needs tags that fold to zero, at most 2^-64 per edge.
+    The forest need not be depth-first, but a block-tier one does not span; use ``bridges_certificate`` there.
     """
+    if s.tier == "block":
+        raise NotAdmitted("a block-tier forest does not span the graph")
     e = _outer_edges(s).withColumn("tag", F.xxhash64("lo", "hi", F.lit("bridge")))
     doubled = e.filter("copies > 1").select("lo", "hi", "copies", F.xxhash64("lo", "hi", F.lit("copy")).alias("tag"))
     e = e.unionByName(doubled)
@@ -85,6 +89,56 @@ def bridges_xor(s: Sequence) -> DataFrame:
     return _named(s, _subtree_total(s, delta, "xor").filter("parent_pos IS NOT NULL AND total = 0").select("pos"))
 
 
+def bridges_certificate(g: Graph, task_limit: int = 4_000_000, buckets: int | None = None) -> DataFrame:
+    """``(u, v)`` for graphs of any size whose vertices fit one task: by sparse certificates.
+
+    Two successive spanning forests of any part of the edges keep every bridge of the whole, so parts are
+    reduced in parallel, and again on fewer parts, until the rest fits one task, which searches it.
+    """
+    edges = g.edges.filter("src <> dst").select(F.least("src", "dst").alias("u"), F.greatest("src", "dst").alias("v")).distinct()
+    edges = materialize(edges, "certificate")
+    parts = buckets or max(1, -(-edges.count() // task_limit))
+
+    def reduce(t: pa.Table) -> pa.Table:
+        keep, left = [], list(zip(t["u"].to_pylist(), t["v"].to_pylist(), strict=True))
+        for _ in range(2):
+            up: dict[int, int] = {}
+            rest = []
+            for e in left:
+                a, b = (_root(up, x) for x in e)
+                if a == b:
+                    rest.append(e)
+                else:
+                    up[a] = b
+                    keep.append(e)
+            left = rest
+        return pa.table({"u": pa.array([e[0] for e in keep], pa.int64()), "v": pa.array([e[1] for e in keep], pa.int64())})
+
+    while parts > 1:
+        part = F.pmod(F.xxhash64("u", "v", F.lit(parts)), F.lit(parts))
+        edges = materialize(edges.withColumn("part", part).groupBy("part").applyInArrow(reduce, "u long, v long"), "certificate")
+        parts = min(parts // 2, max(1, -(-edges.count() // task_limit)))
+
+    def search(t: pa.Table) -> pa.Table:
+        vid, flat = np.unique(np.concatenate([t["u"].to_numpy(), t["v"].to_numpy()]), return_inverse=True)
+        a, b = flat[: t.num_rows], flat[t.num_rows :]
+        indptr, indices = kernels.csr(len(vid), np.concatenate([a, b]), np.concatenate([b, a]))
+        number, low, parent = kernels.classic_low(len(vid), indptr.tolist(), indices.tolist())
+        x = np.array([v for v, p in enumerate(parent) if p >= 0 and low[v] == number[v]], np.int64)
+        y = np.array(parent, np.int64)[x]
+        return pa.table({"u": np.minimum(vid[x], vid[y]), "v": np.maximum(vid[x], vid[y])})
+
+    return edges.withColumn("part", F.lit(0)).groupBy("part").applyInArrow(search, "u long, v long")
+
+
+def _root(up: dict[int, int], x: int) -> int:
+    while x in up:
+        if up[x] in up:
+            up[x] = up[up[x]]
+        x = up[x]
+    return x
+
+
 def bridges_classic(g: Graph, perm: DataFrame) -> DataFrame:
     """``(u, v)`` by the plain low-link search on a relabelled symmetrised graph."""
     p = pack_graph(g, perm)

@@ -75,7 +75,7 @@ def order_window(g: Graph, window: int = 5, max_degree: int | None = None, block
         k = x["block"][0].as_py()
         return pa.table({"block": pa.array([k] * len(vid), pa.int64()), "at": pa.array(range(len(vid)), pa.int64()), "vid": pa.array(vid[order], pa.int64())})
 
-    placed = v.groupBy("block").cogroup(e.select("block", "src", "dst").groupBy("block")).applyInArrow(lambda x, y: run(x, y), "block long, at long, vid long")
+    placed = v.groupBy("block").cogroup(e.select(F.col("block").alias("home"), "src", "dst").groupBy("home")).applyInArrow(lambda x, y: run(x, y), "block long, at long, vid long")
     if blocks == 1:
         return placed.select("vid", F.col("at").alias("rank"))
     return _by(materialize(placed, "window"), F.col("block"), F.col("at"))

@@ -51,7 +51,8 @@ def per_bucket(s: Sequence, kernel, schema: str) -> DataFrame:
         indptr, indices = kernels.csr(len(pos), src, dst)
         return kernel(pos, v, indptr.tolist(), indices.tolist())
 
-    return seq.groupBy("bucket").cogroup(rest.groupBy("bucket")).applyInArrow(lambda v, e: over(v, e), schema)
+    rest = rest.withColumnRenamed("bucket", "home")  # a name of its own: both sides come from one frame
+    return seq.groupBy("bucket").cogroup(rest.groupBy("home")).applyInArrow(lambda v, e: over(v, e), schema)
 
 
 def local_pops(pos: np.ndarray, v: pa.Table) -> list[int]:

@@ -362,7 +362,7 @@ query("bridges_replay", _BR)(lambda s, d: bridges.bridges_replay(_undirected(s,
 query("bridges_prefix", _BR)(lambda s, d: bridges.bridges_prefix(_undirected(s, d)[1]))
 query("bridges_xor", _BR)(lambda s, d: bridges.bridges_xor(_undirected(s, d)[1]))
 query("bridges_classic", _BR)(lambda s, d: bridges.bridges_classic(_undirected(s, d)[0], orders.order_original(_undirected(s, d)[0])))
-query("bridges_xor_block_tier", _BR)(lambda s, d: bridges.bridges_xor(sq.build_sequence(_undirected(s, d)[0], tier="block", blocks=3)))
+query("bridges_certificate", _BR)(lambda s, d: bridges.bridges_certificate(graph(s, d, NAV), buckets=5))
 query("no_bridges_cust_supp", "SELECT 0::BIGINT AS bridges")(lambda s, d: bridges.bridges_prefix(_undirected(s, d, "cust_supp")[1]).agg(F.count(F.lit(1)).alias("bridges")))
 
 _CUT = gs.graph_ctes(NAV) + """

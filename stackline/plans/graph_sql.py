@@ -10,8 +10,8 @@ _COSINE = """
 SELECT src, dst FROM (
   SELECT a.vec_id AS src, b.vec_id AS dst, row_number() OVER (PARTITION BY a.vec_id ORDER BY
          round(list_dot_product(a.e, b.e) / (sqrt(list_dot_product(a.e, a.e)) * sqrt(list_dot_product(b.e, b.e))), 6) DESC, b.vec_id) AS k
-  FROM (SELECT vec_id, list_transform(embedding, x -> x::DOUBLE) AS e FROM embeddings) a,
-       (SELECT vec_id, list_transform(embedding, x -> x::DOUBLE) AS e FROM embeddings) b WHERE a.vec_id <> b.vec_id)
+  FROM (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS e FROM embeddings) a,
+       (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS e FROM embeddings) b WHERE a.vec_id <> b.vec_id)
 WHERE k <= {k}"""
 
 #: ``src, dst`` by natural keys.
@@ -29,7 +29,7 @@ RAW = {
     "knn2": _COSINE.format(k=2),
     "knn8": _COSINE.format(k=8),
     "cust_supp": "SELECT DISTINCT 'c' || o_custkey AS src, 's' || l_suppkey AS dst FROM orders JOIN lineitem ON o_orderkey = l_orderkey",
-    "conv_chain": "SELECT DISTINCT a AS src, b AS dst FROM (SELECT at AS a, lead(at) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM (SELECT conv_id, turn, lpad(conv_id::VARCHAR, 9, '0') || '/' || lpad(turn::VARCHAR, 6, '0') AS at FROM conversations)) WHERE b IS NOT NULL",
+    "conv_chain": "SELECT DISTINCT a AS src, b AS dst FROM (SELECT tn AS a, lead(tn) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM (SELECT conv_id, turn, lpad(conv_id::VARCHAR, 9, '0') || '/' || lpad(turn::VARCHAR, 6, '0') AS tn FROM conversations)) WHERE b IS NOT NULL",
     "commerce_tree": "SELECT DISTINCT 'r' || lpad(n_regionkey::VARCHAR, 9, '0') AS src, 'n' || lpad(n_nationkey::VARCHAR, 9, '0') AS dst FROM nation UNION ALL SELECT DISTINCT 'n' || lpad(c_nationkey::VARCHAR, 9, '0'), 'c' || lpad(c_custkey::VARCHAR, 9, '0') FROM customer UNION ALL SELECT DISTINCT 'c' || lpad(o_custkey::VARCHAR, 9, '0'), 'o' || lpad(o_orderkey::VARCHAR, 9, '0') FROM orders",
     "commerce_triples": "SELECT DISTINCT * FROM (SELECT 'c' || o_custkey AS src, 'o' || o_orderkey AS dst FROM orders UNION ALL SELECT 'o' || l_orderkey, 'p' || l_partkey FROM lineitem UNION ALL SELECT 'p' || l_partkey, 's' || l_suppkey FROM lineitem UNION ALL SELECT 's' || s_suppkey, 'n' || s_nationkey FROM supplier UNION ALL SELECT 'n' || n_nationkey, 'r' || n_regionkey FROM nation)",
 }
@@ -65,7 +65,7 @@ def steps(prefix: str, lists: str, roots: str) -> str:
          CASE WHEN nx IS NULL THEN par ELSE list_append(par, stk[len(stk)]) END,
          CASE WHEN nx IS NULL THEN dep ELSE list_append(dep, len(stk)::INT - 1) END,
          CASE WHEN nx IS NULL THEN map_concat(pops, MAP {{stk[len(stk)]: (len(seen) - 1)::BIGINT}}) ELSE pops END
-  FROM (SELECT s.*, list_filter(a.nb, x -> NOT list_contains(s.seen, x))[1] AS nx
+  FROM (SELECT s.*, list_filter(a.nb, lambda x: NOT list_contains(s.seen, x))[1] AS nx
         FROM {p}_step s LEFT JOIN {p}_adj a ON a.src = s.stk[len(s.stk)] WHERE len(s.stk) > 0)),
 {p}_last AS (SELECT seen, par, dep, pops FROM {p}_step ORDER BY t DESC LIMIT 1),
 {p}_seq AS (
@@ -107,10 +107,10 @@ def bridge_ctes(name: str) -> str:
     return graph_ctes(name) + """
 , ue AS (SELECT DISTINCT least(src, dst) AS u, greatest(src, dst) AS v FROM e),
 both_ways AS (SELECT u AS a, v AS b FROM ue UNION ALL SELECT v, u FROM ue),
-walk(u, v, at) AS (
+walk(u, v, w) AS (
   SELECT u, v, u FROM ue
-  UNION SELECT w.u, w.v, x.b FROM walk w JOIN both_ways x ON x.a = w.at WHERE NOT (x.a = w.u AND x.b = w.v) AND NOT (x.a = w.v AND x.b = w.u)),
-br AS (SELECT u, v FROM ue WHERE (u, v) NOT IN (SELECT (u, v) FROM walk WHERE at = v))"""
+  UNION SELECT w.u, w.v, x.b FROM walk w JOIN both_ways x ON x.a = w.w WHERE NOT (x.a = w.u AND x.b = w.v) AND NOT (x.a = w.v AND x.b = w.u)),
+br AS (SELECT u, v FROM ue WHERE (u, v) NOT IN (SELECT (u, v) FROM walk WHERE w = v))"""
 
 
 def wcc_ctes(name: str) -> str:
