@@ -3,15 +3,19 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from itertools import islice
 
 import pyarrow as pa
 
-#: Entries per cache; at about 200 bytes an entry this bounds a worker's cache to some 60 MB.
-MOST = 300_000
+#: Entries per cache; at about 200 bytes an entry this bounds a worker's cache to some 100 MB.
+MOST = 500_000
 
 
 class WordCache:
-    """A dictionary that is emptied when full, filled by one call per set of new words."""
+    """A bounded dictionary, filled by one call per set of new words.
+
+    When full it keeps the half that came first: frequent words turn up early, so those are the ones kept.
+    """
 
     def __init__(self, compute: Callable[[list[str]], list], most: int = MOST) -> None:
         self.held: dict = {}
@@ -22,8 +26,8 @@ class WordCache:
         new = [w for w in set(words) if w not in self.held]
         if new:
             if len(self.held) + len(new) > self.most:
-                self.held.clear()
-                new = list(set(words))
+                self.held = dict(islice(self.held.items(), self.most // 2))
+                new = [w for w in set(words) if w not in self.held]
             self.held.update(zip(new, self.compute(new), strict=True))
         return self.held
 
