@@ -638,8 +638,20 @@ query("exp_scc")(lambda s, d: workloads.scc_experiment(s, d))
 query("exp_bridges")(lambda s, d: workloads.bridge_experiment(s, d))
 query("exp_directed_undirected")(lambda s, d: workloads.directed_undirected(s, d))
 
+query("exp_dynamic")(lambda s, d: workloads.dynamic_experiment(s, d))
+query("exp_ablation")(lambda s, d: workloads.ablation(s, d))
+query("exp_density")(lambda s, d: workloads.density(s, d))
+query("exp_tree_best_case", "SELECT graph, 1.0::DOUBLE AS forward_share FROM (VALUES ('commerce_tree'), ('conv_chain')) t(graph)")(lambda s, d: workloads.tree_best_case(s, d))
+
 # ------------------------------------------------------------------------------- streams and interval joins
 
+query("stream_live_degrees", """WITH t AS (SELECT event_type, event_id, ts, user_id AS dst, lag(user_id) OVER w AS src, lag(user_id, 2) OVER w AS b, lag(user_id, 3) OVER w AS a FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts, event_id)),
+u AS (SELECT 'i' AS op, src, dst, ts, event_id * 2 AS seqno FROM t WHERE src IS NOT NULL AND src <> dst
+UNION ALL SELECT 'd', a, b, ts, event_id * 2 + 1 FROM t WHERE event_type = 'error' AND a IS NOT NULL AND a <> b),
+f AS (SELECT *, ntile(3) OVER (ORDER BY ts, seqno) AS file FROM u),
+z AS (SELECT src, dst, arg_max(op, (file, seqno)) AS op FROM f GROUP BY src, dst)
+SELECT src, count(*) FILTER (WHERE op = 'i')::BIGINT AS out_deg FROM z GROUP BY src""")(updates.live_degrees)
+
 query("stream_handoff_counts", "SELECT strftime(ts, '%Y-%m-%d') AS day, event_type, count(*)::BIGINT AS n FROM events GROUP BY ALL")(updates.handoff_counts)
 query("stream_session_sizes", """WITH a AS (SELECT user_id, ts, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 6 HOUR OR lag(ts) OVER (PARTITION BY user_id ORDER BY ts) IS NULL THEN 1 ELSE 0 END AS b FROM events),
 g AS (SELECT user_id, sum(b) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM a), z AS (SELECT user_id, k, count(*) AS n FROM g GROUP BY ALL)

@@ -135,3 +135,54 @@ def bounds(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("part_nex
         row = tree_count_bounds(graph(spark, sf_dir, name), sequence(spark, sf_dir, name)).select(F.lit(name).alias("graph"), "zero_in", "source_scc", "trees")
         out = row if out is None else out.unionByName(row)
     return out
+
+
+def dynamic_experiment(spark: SparkSession, sf_dir: str, batches: int = 3) -> DataFrame:
+    """``(batch, vertices, cuts, inserted, appended, share, forward_cross, rebuilt)`` as handoff updates arrive in time order."""
+    from stackline.operators.dynamic import RebuildPolicy
+    from stackline.operators.sequence import build_sequence
+    from stackline.sources.graphs import normalize
+    from stackline.streaming.updates import Maintainer, handoff_updates
+
+    ups = materialize(handoff_updates(spark, sf_dir), "updates")
+    cuts = ups.agg(F.percentile(F.unix_micros("ts"), [k / batches for k in range(1, batches)]).alias("q")).first()["q"]
+    start = build_sequence(normalize(spark.createDataFrame([], "src long, dst long"), spark.range(1).withColumnRenamed("id", "vid")))
+    keeper = Maintainer(start, RebuildPolicy(every=2, max_decay=1e9))
+    at = F.unix_micros("ts")
+    for k in range(batches):
+        low, high = (cuts[k - 1] if k else -1.0), (cuts[k] if k < len(cuts) else float("inf"))
+        keeper(ups.filter((at > low) & (at <= high)), k)
+    cols = ["batch", "vertices", "cuts", "inserted", "appended", "share", "forward_cross", "rebuilt"]
+    return spark.createDataFrame([tuple(x[c] for c in cols) for x in keeper.log], "batch long, vertices long, cuts long, inserted long, appended long, share double, forward_cross long, rebuilt boolean")
+
+
+def ablation(spark: SparkSession, sf_dir: str, name: str = "part_next_q10", k: int = 10) -> DataFrame:
+    """What the order alone (adjacency-first) and the visit rule on top (sequence-first) change: misses against Original."""
+    r = traversal_experiment(spark, sf_dir, name, k, which=("original", "sequence_af", "sequence_sf"))
+    base = r.filter("config = 'original'").select(*(F.col(c).alias(f"b_{c}") for c in ("lru_1_4", "two_bit")))
+    delta = lambda c: F.round(F.col(c) / F.col(f"b_{c}") - 1, 6)
+    return r.filter("config <> 'original'").crossJoin(base).select("graph", "config", delta("lru_1_4").alias("cache_delta"), delta("two_bit").alias("branch_delta"))  # one row
+
+
+def density(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("part_next_sparse", "part_next_q10", "part_next_q15"), k: int = 5) -> DataFrame:
+    """Misses along graphs of growing density, sequence-first against Original."""
+    out = None
+    for name in names:
+        r = traversal_experiment(spark, sf_dir, name, k, which=("original", "sequence_sf")).select("graph", "config", "visited", "list_tests", "lru_1_4", "two_bit", "forward_steps")
+        out = r if out is None else out.unionByName(r)
+    return out
+
+
+def tree_best_case(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Share of visits that go to the next position when trees are walked from their roots; 1 by construction."""
+    from stackline.operators.traverse import traverse_counts
+
+    out = None
+    for name in ("commerce_tree", "conv_chain"):
+        s = sequence(spark, sf_dir, name)
+        roots = s.seq.filter("parent_pos IS NULL").select("vid")
+        row = traverse_counts(s, roots, "sf").agg(F.sum("visited").alias("v"), F.sum("forward_steps").alias("f"), F.count(F.lit(1)).alias("r")).select(
+            F.lit(name).alias("graph"), F.round(F.col("f") / F.greatest(F.lit(1), F.col("v") - F.col("r")), 6).alias("forward_share")
+        )
+        out = row if out is None else out.unionByName(row)
+    return out

@@ -118,10 +118,29 @@ def dense_rank(df: DataFrame, column: str, out: str) -> DataFrame:
 # ------------------------------------------------------------------------------- extractors
 
 
-def edges_from_window(df: DataFrame, key: str, by: list[str], order: list[str]) -> DataFrame:
-    """``key`` -> the next ``key`` of the same group."""
-    nxt = F.lead(key).over(Window.partitionBy(*by).orderBy(*order))
-    return df.select(F.col(key).cast("long").alias("src"), nxt.cast("long").alias("dst")).filter("dst IS NOT NULL AND src <> dst").distinct()
+def next_in_ranges(df: DataFrame, key: str, by: list[str], order: list[str], span: Column, back: bool = False) -> DataFrame:
+    """``df`` with ``__next``: the ``key`` of the following row of its group (of the one before with ``back``).
+
+    ``span`` cuts a group into ranges along its order, a monotone function of the first order column. Each
+    range is windowed by itself and the ends of ranges meet over one row per range, so a group that holds
+    a third of all rows is spread over as many tasks as it has ranges.
+    """
+    step, edge = (F.lag, F.max_by) if back else (F.lead, F.min_by)
+    placed = df.withColumn("__r", span)
+    inner = step(key).over(Window.partitionBy(*by, "__r").orderBy(*order))
+    ends = placed.groupBy(*by, "__r").agg(edge(F.col(key), F.struct(*order)).alias("__end"))
+    across = ends.select(*by, "__r", step("__end").over(Window.partitionBy(*by).orderBy("__r")).alias("__across"))
+    return placed.withColumn("__inner", inner).join(across, [*by, "__r"]).withColumn("__next", F.coalesce("__inner", "__across")).drop("__inner", "__across", "__r")
+
+
+def edges_from_window(df: DataFrame, key: str, by: list[str], order: list[str], span: Column | None = None) -> DataFrame:
+    """``key`` -> the next ``key`` of the same group. Give ``span`` where a group may be large; see ``next_in_ranges``."""
+    rows = df.filter(F.col(key).isNotNull())
+    if span is None:
+        rows = rows.withColumn("__next", F.lead(key).over(Window.partitionBy(*by).orderBy(*order)))
+    else:
+        rows = next_in_ranges(rows, key, by, order, span)
+    return rows.select(F.col(key).cast("long").alias("src"), F.col("__next").cast("long").alias("dst")).filter("dst IS NOT NULL AND src <> dst").distinct()
 
 
 def edges_from_fk(df: DataFrame, parent: Column, child: Column) -> DataFrame:
@@ -142,11 +161,11 @@ def edges_from_json(events: DataFrame) -> DataFrame:
     return edges_from_window(events.withColumn("k", k), "k", ["user_id"], ["ts", "event_id"])
 
 
-def edges_from_shared_line(docs: DataFrame) -> DataFrame:
-    """Document -> latest earlier document with the same non-blank line."""
+def edges_from_shared_line(docs: DataFrame, ids_per_range: int = 1 << 16) -> DataFrame:
+    """Document -> latest earlier document with the same non-blank line. A line that very many share is cut into id ranges."""
     line = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).filter(F.trim("line") != "").distinct()
-    last = F.lag("doc_id").over(Window.partitionBy(F.md5(F.col("line").cast("binary")), "line").orderBy("doc_id"))
-    return line.select(F.col("doc_id").alias("src"), last.alias("dst")).filter("dst IS NOT NULL").distinct()
+    last = next_in_ranges(line, "doc_id", ["line"], ["doc_id"], F.floor(F.col("doc_id") / ids_per_range), back=True)
+    return last.select(F.col("doc_id").alias("src"), F.col("__next").alias("dst")).filter("dst IS NOT NULL").distinct()
 
 
 def knn_edges(embeddings: DataFrame, k: int, blocks: int = 8) -> DataFrame:
@@ -225,7 +244,7 @@ def raw_edges(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     if name == "part_next_sparse":
         return part_next(spark, sf_dir, "l_returnflag = 'R' AND l_shipdate >= TIMESTAMP_NTZ '2001-01-01 00:00:00'")
     if name == "user_handoff":
-        return edges_from_window(t("events"), "user_id", ["event_type"], ["ts", "event_id"])
+        return edges_from_window(t("events"), "user_id", ["event_type"], ["ts", "event_id"], F.to_date("ts"))
     if name == "key_transition":
         return edges_from_json(t("events"))
     if name == "page_links":

@@ -141,6 +141,35 @@ def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return split_late(dated).groupBy("file").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("late").cast("long")).alias("late"))
 
 
+def degree_state(updates: DataFrame) -> DataFrame:
+    """Stateful adjacency per source over a stream of edge updates: ``(src, out_deg, batches)`` after each change.
+
+    State is the sorted list of a vertex's current targets; the operations of a batch apply in seqno order.
+    """
+    import pandas as pd
+
+    def step(key, frames, state):
+        targets, seen = state.get if state.exists else ([], 0)
+        now = set(targets)
+        rows = pd.concat(list(frames)).sort_values("seqno")
+        for op, dst in zip(rows["op"], rows["dst"], strict=True):
+            (now.add if op == "insert_edge" else now.discard)(int(dst))
+        state.update((sorted(now), seen + 1))
+        yield pd.DataFrame({"src": [key[0]], "out_deg": [len(now)], "batches": [seen + 1]})
+
+    edges = updates.filter("op IN ('insert_edge', 'delete_edge')").select("src", "op", "dst", "seqno")
+    return edges.groupBy("src").applyInPandasWithState(step, "src long, out_deg long, batches long", "targets array<bigint>, seen long", "update", "NoTimeout")
+
+
+def live_degrees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Out-degree of each user after all handoff updates, held as stream state over three files."""
+    path = fresh_path(spark, "updates")
+    write_files(handoff_updates(spark, sf_dir), path, 3)
+    got = _memory(spark, degree_state(read_updates(spark, path)), "update")
+    last = got.groupBy("src").agg(F.max_by("out_deg", "batches").alias("out_deg"))
+    return last.select("src", "out_deg")
+
+
 def live_forward_cross(s: Sequence, updates: DataFrame) -> DataFrame:
     """Stream-static join: each arriving insert with its forward-cross mark."""
     return forward_cross(s, updates.filter("op = 'insert_edge'").select("src", "dst"))
