@@ -21,10 +21,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stackline.llm.langid import fold_of
+from stackline.llm.sampling import least_hash_sample
 from stackline.llm.words import slices
 from stackline.runtime import require_columns
 
@@ -127,11 +128,8 @@ class Network:
 
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: str = "quality") -> Network:
     """Network from at most ``TRAIN_DOCS`` documents per label, least hash first."""
-    order = Window.partitionBy("label").orderBy(F.xxhash64("id"), "id")
-    picked = (
-        labels.filter(F.col(label_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("label"))
-        .distinct().withColumn("k", F.row_number().over(order)).filter(F.col("k") <= TRAIN_DOCS).select("id", "label")
-    )
+    labelled = labels.filter(F.col(label_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("label"))
+    picked = least_hash_sample(labelled.distinct(), "label", TRAIN_DOCS)
     texts = docs.select(F.col(id_col).alias("id"), "text").join(F.broadcast(picked), "id").select("id", "text", "label")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

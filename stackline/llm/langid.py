@@ -20,12 +20,14 @@ from __future__ import annotations
 import re
 from collections import Counter
 from collections.abc import Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from stackline.llm.sampling import least_hash_sample
 from stackline.llm.words import MOST, slices
 from stackline.runtime import require_columns
 
@@ -168,8 +170,9 @@ class Model:
         new = list({w for words in texts for w in words if w not in self.seen})
         if new:
             if len(self.seen) + len(new) > MOST and self.seen:
-                self.seen.clear()
-                new = list({w for words in texts for w in words})
+                # The early half stays, rows and all: frequent words turn up early.
+                self.seen = dict(islice(self.seen.items(), MOST // 2))
+                new = list({w for words in texts for w in words if w not in self.seen})
             need = len(self.seen) + len(new)
             if need > len(self.logs):
                 self.logs = np.concatenate([self.logs, np.zeros((max(need, 2 * len(self.logs)) - len(self.logs), len(self.langs)))])
@@ -227,13 +230,10 @@ def fold_of(id_col: str, parts: int) -> Column:
 
 def train(docs: DataFrame, id_col: str = "doc_id", lang_col: str = "lang", vocabulary_path: str | None = None) -> Model:
     """Model from a sample of at most ``TRAIN_DOCS`` documents per language, least hash first."""
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("id"), "id")
-    ids = (
-        docs.filter(F.col(lang_col).isNotNull() & F.col("text").isNotNull())
-        .select(F.col(id_col).alias("id"), F.col(lang_col).alias("lang"))
-        .withColumn("k", F.row_number().over(order)).filter(F.col("k") <= TRAIN_DOCS)
-        .select("id", F.col("lang").alias("learned")).distinct()
+    labelled = docs.filter(F.col(lang_col).isNotNull() & F.col("text").isNotNull()).select(
+        F.col(id_col).alias("id"), F.col(lang_col).alias("learned")
     )
+    ids = least_hash_sample(labelled, "learned", TRAIN_DOCS).distinct()
     texts = docs.select(F.col(id_col).alias("id"), "text").join(F.broadcast(ids), "id").select("learned", "text")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
