@@ -62,14 +62,18 @@ def measure_text(text: str | None) -> tuple[int, int, int, int, int, int]:
     return (n, chars, symbols, len(lines) - len(set(lines)), repeated, len(lines))
 
 
-@arrow_udf(StructType([StructField(m, LongType()) for m in MEASURES]))
-def _measures(text: pa.Array) -> pa.Array:
+def _measures_of(text: pa.Array) -> pa.Array:
     rows = [measure_text(t.as_py()) for t in text]
     cols = list(zip(*rows, strict=True)) or [()] * len(_STRUCT)
     return pa.StructArray.from_arrays([pa.array(c, pa.int64()) for c in cols], fields=list(_STRUCT))
 
 
 
+# Called nondeterministic so that the planner works it out once per row, however many fields are read and
+# whatever filters could be pushed below it.
+_measures = arrow_udf(_measures_of, StructType([StructField(m, LongType()) for m in MEASURES])).asNondeterministic()
+
+
 def _scaled_exact(name: str, at: str = "") -> Column:
     """The same in integers alone, so that no rounding of a division can differ."""
     num, den, scale, _ = RATIOS[name]
