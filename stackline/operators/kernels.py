@@ -32,71 +32,93 @@ class Forest:
     root: list[int] = field(default_factory=list)
     phase: list[int] = field(default_factory=list)
     tree_edge: list[int] = field(default_factory=list)  # number of the edge from the parent, -1 at roots
-    rest: list[tuple[int, int]] = field(default_factory=list)  # (source position, edge number), in program order
+    rest_pos: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))  # source positions of the other edges, ascending
+    rest_edge: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))  # and their numbers, in list order
+
+    @property
+    def rest(self) -> list[tuple[int, int]]:
+        return list(zip(self.rest_pos.tolist(), self.rest_edge.tolist(), strict=True))
 
 
 def grow(n: int, indptr: list[int], indices: list[int], roots: Iterable[tuple[int, int]], window: int | None = None,
          both: list[set[int]] | None = None) -> Forest:
-    """Depth-first forest from ``roots`` of (phase, vertex); every other edge is filed in ``rest``.
+    """Depth-first forest from ``roots`` of (phase, vertex); every edge that is not a tree edge is filed in ``rest``.
+
+    With ``window``, the next child is the unvisited neighbour with most edges, either way, to the last
+    ``window`` vertices of the sequence; ``both`` holds neighbours in both directions.
 
-    With ``window``, the next child is the unvisited neighbour with most edges, either way, to the
-    last ``window`` vertices of the sequence; ``both`` holds neighbours in both directions.
+    The loop keeps three things per vertex (order, parent, tree edge) and passes over visited targets;
+    depth, root, phase and the other edges follow from those in whole arrays.
     """
     out = Forest()
     where = [-1] * n
+    order, parent, tree_edge, heads = out.vertex, out.parent, out.tree_edge, []
+    pop = [0] * n
+    step = _step_connected(indptr, indices, where, order, window, both) if window else None
     cursor = list(indptr[:n])
+    ends = indptr[1:]
     for phase, r in roots:
         if where[r] >= 0:
             continue
+        heads.append((len(order), phase))
+        where[r] = len(order)
+        order.append(r)
+        parent.append(-1)
+        tree_edge.append(-1)
         stack = [r]
-        first = len(out.vertex)
-        where[r] = first
-        for held, v in ((out.vertex, r), (out.pop, 0), (out.parent, -1), (out.depth, 0), (out.root, first), (out.phase, phase), (out.tree_edge, -1)):
-            held.append(v)
-        waiting: list[list[int]] = [list(range(indptr[r], indptr[r + 1]))] if window else []
         while stack:
             u = stack[-1]
-            if window:
-                edges = waiting[-1]
-                fresh = [e for e in edges if where[indices[e]] < 0]
-                if fresh:
-                    recent = out.vertex[-window:]
-                    e = max(fresh, key=lambda e: (sum(x in both[indices[e]] for x in recent), -e))
-                    edges.remove(e)
-                else:
-                    for e in edges:
-                        out.rest.append((where[u], e))
-                    e = -1
+            if step:
+                k = step(u)
+                found = k >= 0
             else:
-                e = cursor[u]
-                if e < indptr[u + 1]:
-                    cursor[u] += 1
-                else:
-                    e = -1
-            if e < 0:
-                out.pop[where[u]] = len(out.vertex)
-                stack.pop()
-                if window:
-                    waiting.pop()
-                continue
-            v = indices[e]
-            if where[v] < 0:
-                where[v] = len(out.vertex)
-                out.vertex.append(v)
-                out.pop.append(0)
-                out.parent.append(where[u])
-                out.depth.append(len(stack))
-                out.root.append(first)
-                out.phase.append(phase)
-                out.tree_edge.append(e)
+                k, end = cursor[u], ends[u]
+                while k < end and where[indices[k]] >= 0:
+                    k += 1
+                found = k < end
+                cursor[u] = k + 1
+            if found:
+                v = indices[k]
+                where[v] = len(order)
+                order.append(v)
+                parent.append(where[u])
+                tree_edge.append(k)
                 stack.append(v)
-                if window:
-                    waiting.append(list(range(indptr[v], indptr[v + 1])))
             else:
-                out.rest.append((where[u], e))
+                pop[where[u]] = len(order)
+                stack.pop()
+    out.pop = pop[: len(order)]
+    depth: list[int] = []
+    for p in parent:
+        depth.append(depth[p] + 1 if p >= 0 else 0)
+    out.depth = depth
+    if order:
+        lengths = np.diff([*(h for h, _ in heads), len(order)])
+        out.root = np.repeat([h for h, _ in heads], lengths).tolist()
+        out.phase = np.repeat([p for _, p in heads], lengths).tolist()
+        first, last = np.asarray(indptr[:n])[order], np.asarray(ends)[order]
+        source = np.repeat(np.arange(len(order)), last - first)
+        edge = np.arange(len(source)) - np.repeat(np.cumsum(last - first) - (last - first), last - first) + np.repeat(first, last - first)
+        tree = np.zeros(max(1, len(indices)), bool)
+        tree[[e for e in tree_edge if e >= 0]] = True
+        beside = ~tree[edge] if len(edge) else np.zeros(0, bool)
+        out.rest_pos, out.rest_edge = source[beside], edge[beside]
     return out
 
 
+def _step_connected(indptr, indices, where, order, window, both):
+    """The next edge of a vertex by the most-connected rule, or -1."""
+
+    def step(u: int) -> int:
+        fresh = [e for e in range(indptr[u], indptr[u + 1]) if where[indices[e]] < 0]
+        if not fresh:
+            return -1
+        recent = order[-window:]
+        return max(fresh, key=lambda e: (sum(x in both[indices[e]] for x in recent), -e))
+
+    return step
+
+
 @dataclass
 class Counts:
     """What one run did: tests at the tree and list sites, how many were true, steps to the next position."""
@@ -249,9 +271,15 @@ def replay_scc(pop: list[int], indptr: list[int], indices: list[int]) -> list[in
     """Component of each position, named by its least position; no visited test at all.
 
     Valid for a sequence straight from construction: a vertex's number is its position, and its
-    subtree is finished once the scan reaches its pop.
+    subtree is finished once the scan reaches its pop. Only entries that point backwards can lower a
+    vertex's least position, so the others are left out in one pass over the arrays.
     """
     n = len(pop)
+    at, to = np.asarray(indptr, np.int64), np.asarray(indices, np.int64)
+    source = np.repeat(np.arange(n), np.diff(at)) if n else np.zeros(0, np.int64)
+    back = to < source
+    starts = np.concatenate([[0], np.cumsum(np.bincount(source[back], minlength=n))]).tolist() if n else [0]
+    targets = to[back].tolist()
     low = list(range(n))
     comp = [-1] * n  # -1 as long as the position is on the side stack
     side: list[int] = []
@@ -260,20 +288,19 @@ def replay_scc(pop: list[int], indptr: list[int], indices: list[int]) -> list[in
     def finish() -> None:
         u = open_.pop()
         least = low[u]
-        for k in range(indptr[u], indptr[u + 1]):
-            v = indices[k]
-            if comp[v] < 0 and v < least:
-                least = v
+        a, b = starts[u], starts[u + 1]
+        if a < b:
+            for v in targets[a:b]:
+                if v < least and comp[v] < 0:
+                    least = v
         if least == u:
-            while True:
+            v = side.pop()
+            comp[v] = u
+            while v != u:
                 v = side.pop()
                 comp[v] = u
-                if v == u:
-                    break
-        else:
-            low[u] = least
-            if open_ and least < low[open_[-1]]:
-                low[open_[-1]] = least
+        elif open_ and least < low[open_[-1]]:
+            low[open_[-1]] = least
 
     for i in range(n):
         while open_ and pop[open_[-1]] <= i:
@@ -398,6 +425,27 @@ def replay_low(pop: list[int], parent: list[int], indptr: list[int], indices: li
     return low
 
 
+def prefix_bridges(pop: np.ndarray, parent: np.ndarray, indptr: np.ndarray, indices: np.ndarray) -> np.ndarray:
+    """Lower ends of the bridges of an undirected sequence, in whole arrays without a loop.
+
+    Both copies of an edge beside the tree are in the lists, so each pair (lower, upper) counts from its lower end;
+    one copy of the reverse of the tree edge is passed over.
+    """
+    n = len(pop)
+    source = np.repeat(np.arange(n), np.diff(indptr))
+    up = indices < source
+    low, high = source[up], indices[up]
+    reverse = parent[low] == high
+    # Of several entries from a vertex to its parent the first is the tree edge itself.
+    first = np.zeros(len(low), bool)
+    rows = np.flatnonzero(reverse)
+    first[rows[np.unique(low[rows], return_index=True)[1]]] = True
+    low, high = low[~first], high[~first]
+    delta = np.bincount(low, minlength=n + 1) - np.bincount(high, minlength=n + 1)
+    total = np.concatenate([[0], np.cumsum(delta)])
+    return np.flatnonzero((total[pop] - total[np.arange(n)] == 0) & (parent >= 0))
+
+
 def classic_low(n: int, indptr: list[int], indices: list[int]) -> tuple[list[int], list[int], list[int]]:
     """(number, low, parent) of an undirected graph stored both ways, by plain low-link search."""
     number, low, parent = [-1] * n, [0] * n, [-1] * n

@@ -119,9 +119,11 @@ def _forest(window: int | None):
             here - root, vid[f.vertex] if len(here) else here, np.array(f.pop, np.int64) - root, np.where(up >= 0, up - root, -1),
             np.array(f.depth, np.int64), np.where(edge >= 0, ranks[edge] if len(ranks) else 0, 0),
         ]
-        extra = [(int(up[i]), int(edge[i]), int(mult[edge[i]]) - 1) for i in np.flatnonzero(edge >= 0) if mult[edge[i]] > 1]
-        left = [(p, e, int(mult[e])) for p, e in f.rest] + extra
-        p, e, k = (np.array(c, np.int64) for c in zip(*left, strict=True)) if left else (np.zeros(0, np.int64),) * 3
+        more = np.flatnonzero(edge >= 0)
+        more = more[mult[edge[more]] > 1] if len(mult) else more[:0]  # further copies of tree edges
+        p = np.concatenate([f.rest_pos, up[more]])
+        e = np.concatenate([f.rest_edge, edge[more]])
+        k = np.concatenate([mult[f.rest_edge], mult[edge[more]] - 1]) if len(e) else e
         q = at[dst[e]] if len(e) else e
         head = lambda x: vid[np.array(f.vertex, np.int64)[root[x]]] if len(x) else x
         kept = [

@@ -632,7 +632,7 @@ def _(s, d):
 # ------------------------------------------------------------------------------- experiments
 
 query("exp_ordering_times")(lambda s, d: workloads.ordering_times(s, d))
-query("exp_traversal")(lambda s, d: workloads.traversal_experiment(s, d, MID))
+query("exp_traversal")(lambda s, d: workloads.traversal_experiment(s, d, MID, 100, 10))
 query("exp_condition_rates")(lambda s, d: workloads.condition_table(s, d))
 query("exp_scc")(lambda s, d: workloads.scc_experiment(s, d))
 query("exp_bridges")(lambda s, d: workloads.bridge_experiment(s, d))

@@ -70,6 +70,8 @@ def test_bridges_on_symmetrised_graphs(seed):
     low = k.replay_low(f.pop, f.parent, indptr.tolist(), rest.tolist())
     got = {tuple(sorted((f.vertex[i], f.vertex[p]))) for i, p in enumerate(f.parent) if p >= 0 and low[i] == i}
     assert got == bridges_of(n, edges)
+    lower = k.prefix_bridges(np.array(f.pop), np.array(f.parent), indptr, rest)
+    assert {tuple(sorted((f.vertex[i], f.vertex[f.parent[i]]))) for i in lower.tolist()} == got
     src, dst = (np.array([e[i] for e in both], np.int64) for i in (0, 1))
     ip, ix = k.csr(n, src, dst)
     number, low2, parent = k.classic_low(n, ip.tolist(), ix.tolist())
@@ -92,6 +94,7 @@ def test_parallel_pair_is_no_bridge():
     f, _, indices = grown(2, [(0, 1), (0, 1), (1, 0), (1, 0)])
     indptr, rest = lists_of(f, indices)
     assert k.replay_low(f.pop, f.parent, indptr.tolist(), rest.tolist())[1] == 0
+    assert not len(k.prefix_bridges(np.array(f.pop), np.array(f.parent), indptr, rest))
 
 
 def test_connected_rule_prefers_the_linked_child():
