@@ -155,9 +155,12 @@ class SequenceWalker:
         self.pop, self.indptr, self.indices = pop, indptr, indices
         self.cut, self.tree_ord, self.list_ord = cut, tree_ord, list_ord
         self.seen = bytearray(len(pop))
+        self.kids: np.ndarray | None = None
 
     def run(self, sources: Iterable[int], visit: str = "sf", trace: Trace | None = None) -> tuple[list[int], Counts]:
         """Visit order from the sources, one after the other. visit: sf, af or ordered."""
+        if visit == "sf" and trace is None and self.cut is None:
+            return self._sequence_first(sources)
         pop, indptr, indices, cut, seen, n = self.pop, self.indptr, self.indices, self.cut, self.seen, len(self.pop)
         order: list[int] = []
         c = Counts()
@@ -219,14 +222,77 @@ class SequenceWalker:
         return order, c
 
 
+    def _sequence_first(self, sources: Iterable[int]) -> tuple[list[int], Counts]:
+        """The sequence-first rule alone, in a loop without counters.
+
+        Descending along the sequence is a run of the inner loop; a vertex's list is looked at once its
+        tree children are done. Every child and list entry of a visited vertex is tested exactly once, so the
+        counts follow from what was visited.
+        """
+        pop, indptr, indices, seen = self.pop, self.indptr, self.indices, self.seen
+        n = len(pop)
+        far = [*pop, n + 1]  # a place after the last, below no vertex
+        order: list[int] = []
+        visit = order.append
+        started = by_list = 0
+        for s in sources:
+            if seen[s]:
+                continue
+            started += 1
+            seen[s] = 1
+            visit(s)
+            frames: list[tuple[int, int, int]] = []
+            u, t, k = s, s + 1, indptr[s]
+            while True:
+                end = far[u]
+                while far[t] <= end:
+                    if seen[t]:
+                        t = far[t]
+                        continue
+                    frames.append((u, far[t], k))
+                    u, end = t, far[t]
+                    seen[t] = 1
+                    visit(t)
+                    k = indptr[t]
+                    t += 1
+                last = indptr[u + 1]
+                while k < last and seen[indices[k]]:
+                    k += 1
+                if k < last:
+                    frames.append((u, t, k + 1))
+                    u = indices[k]
+                    by_list += 1
+                    seen[u] = 1
+                    visit(u)
+                    t, k = u + 1, indptr[u]
+                elif frames:
+                    u, t, k = frames.pop()
+                else:
+                    break
+        for u in order:
+            seen[u] = 0
+        if self.kids is None:
+            up = np.array(parents_from_intervals(pop), np.int64)
+            self.kids = np.bincount(up[up >= 0], minlength=n)
+            self.listed = np.diff(np.asarray(indptr))
+        o = np.array(order, np.int64)
+        c = Counts(
+            len(order), int(self.kids[o].sum()), len(order) - started - by_list, int(self.listed[o].sum()), by_list, int(np.count_nonzero(np.diff(o) == 1))
+        )
+        return order, c
+
+
 class ClassicWalker:
     """Plain depth-first search over adjacency lists, vertices named by their rank."""
 
     def __init__(self, indptr: list[int], indices: list[int]) -> None:
         self.indptr, self.indices = indptr, indices
         self.seen = bytearray(len(indptr) - 1)
+        self.listed: np.ndarray | None = None
 
     def run(self, sources: Iterable[int], trace: Trace | None = None) -> tuple[list[int], Counts]:
+        if trace is None:
+            return self._plain(sources)
         indptr, indices, seen = self.indptr, self.indices, self.seen
         order: list[int] = []
         c = Counts()
@@ -267,6 +333,41 @@ class ClassicWalker:
         return order, c
 
 
+    def _plain(self, sources: Iterable[int]) -> tuple[list[int], Counts]:
+        """The same search in a loop without counters; the counts follow from what was visited."""
+        indptr, indices, seen = self.indptr, self.indices, self.seen
+        order: list[int] = []
+        visit = order.append
+        started = 0
+        for s in sources:
+            if seen[s]:
+                continue
+            started += 1
+            seen[s] = 1
+            visit(s)
+            frames: list[tuple[int, int]] = []
+            k, last = indptr[s], indptr[s + 1]
+            while True:
+                while k < last and seen[indices[k]]:
+                    k += 1
+                if k < last:
+                    frames.append((k + 1, last))
+                    u = indices[k]
+                    seen[u] = 1
+                    visit(u)
+                    k, last = indptr[u], indptr[u + 1]
+                elif frames:
+                    k, last = frames.pop()
+                else:
+                    break
+        for u in order:
+            seen[u] = 0
+        if self.listed is None:
+            self.listed = np.diff(np.asarray(indptr))
+        o = np.array(order, np.int64)
+        return order, Counts(len(order), 0, 0, int(self.listed[o].sum()), len(order) - started, int(np.count_nonzero(np.diff(o) == 1)))
+
+
 def replay_scc(pop: list[int], indptr: list[int], indices: list[int]) -> list[int]:
     """Component of each position, named by its least position; no visited test at all.
 

@@ -43,6 +43,7 @@ def test_forest_traversals_and_components(seed):
         for visit in ("sf", "af"):
             got, counts = walker.run([s], visit)
             assert {f.vertex[p] for p in got} == reach[f.vertex[s]] and counts.visited == len(got)
+            assert walker.run([s], visit, k.Trace()) == (got, counts)  # the loop with counters agrees
     whole, counts = walker.run(range(n), "sf")
     assert whole == list(range(n)) and counts.tree_true == counts.tree_tests and counts.list_true == 0
     raw = k.replay_scc(f.pop, indptr.tolist(), rest.tolist())
@@ -59,6 +60,7 @@ def test_forest_traversals_and_components(seed):
     plain = k.ClassicWalker(ip.tolist(), ix.tolist())
     for s in range(n):
         assert plain.run([s])[0] == depth_first(n, adjacency(edges), [s])[0]
+        assert plain.run([s], k.Trace()) == plain.run([s])
 
 
 @pytest.mark.parametrize("seed", SEEDS)
