@@ -9,9 +9,12 @@ lost executor costs a re-read and not a recomputation of the loop. Where the set
 from __future__ import annotations
 
 import atexit
+import os
 import tempfile
 import uuid
+import zipfile
 from collections.abc import Sequence
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -71,6 +74,25 @@ def _clean() -> None:
         shutil.rmtree(_OWN_DIR.removeprefix("file://"), ignore_errors=True)
 
 
+_SHIPPED: set[str] = set()
+
+
+def ship(spark: SparkSession) -> None:
+    """Send this package to the executors' Python, unless they find it by the path or folder they start with."""
+    root = Path(__file__).resolve().parents[1]
+    found = {Path(p).resolve() for p in os.environ.get("PYTHONPATH", "").split(os.pathsep) if p} | {Path.cwd().resolve()}
+    app = spark.sparkContext.applicationId
+    if root in found or app in _SHIPPED:
+        return
+    folder = tempfile.mkdtemp(prefix="stackline-package-")  # stays while the driver serves it
+    archive = f"{folder}/stackline_package.zip"
+    with zipfile.ZipFile(archive, "w") as z:
+        for f in sorted((root / "stackline").rglob("*.py")):
+            z.write(f, str(f.relative_to(root)))
+    spark.sparkContext.addPyFile(archive)
+    _SHIPPED.add(app)
+
+
 def require_columns(df: DataFrame, names: Sequence[str]) -> DataFrame:
     missing = [n for n in names if n not in df.columns]
     if missing:

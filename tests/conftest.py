@@ -15,5 +15,8 @@ def spark():
         .config("spark.sql.session.timeZone", "UTC").config("spark.driver.memory", "4g").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     )
     session.sparkContext.setLogLevel("ERROR")
+    from stackline.runtime import ship
+
+    ship(session)
     yield session
     session.stop()
