@@ -252,11 +252,11 @@ class RebuildPolicy:
 
 
 def apply_updates(s: Sequence, updates: DataFrame) -> Sequence:
-    """One batch of ``(op, src, dst, vid, seqno)``: the last operation per edge or vertex counts.
+    """One batch of ``(op, src, dst, vid, seqno)``: the last operation per edge or vertex counts, by ts first if there is one.
 
     op: insert_edge, delete_edge, insert_vertex, delete_vertex. Unknown ends of inserted edges are appended.
     """
-    last = Window.partitionBy(F.coalesce(F.col("vid").cast("string"), F.concat_ws(">", "src", "dst"))).orderBy(F.desc("seqno"))
+    last = Window.partitionBy(F.coalesce(F.col("vid").cast("string"), F.concat_ws(">", "src", "dst"))).orderBy(*(F.desc(c) for c in ("ts", "seqno") if c in updates.columns))
     now = materialize(updates.withColumn("k", F.row_number().over(last)).filter("k = 1").drop("k"), "updates")
     # No-ops are taken out: an edge that is there already, one that is not there to delete.
     have = current_edges(s).select("src", "dst")

@@ -648,8 +648,7 @@ query("exp_tree_best_case", "SELECT graph, 1.0::DOUBLE AS forward_share FROM (VA
 query("stream_live_degrees", """WITH t AS (SELECT event_type, event_id, ts, user_id AS dst, lag(user_id) OVER w AS src, lag(user_id, 2) OVER w AS b, lag(user_id, 3) OVER w AS a FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts, event_id)),
 u AS (SELECT 'i' AS op, src, dst, ts, event_id * 2 AS seqno FROM t WHERE src IS NOT NULL AND src <> dst
 UNION ALL SELECT 'd', a, b, ts, event_id * 2 + 1 FROM t WHERE event_type = 'error' AND a IS NOT NULL AND a <> b),
-f AS (SELECT *, ntile(3) OVER (ORDER BY ts, seqno) AS file FROM u),
-z AS (SELECT src, dst, arg_max(op, (file, seqno)) AS op FROM f GROUP BY src, dst)
+z AS (SELECT src, dst, arg_max(op, (ts, seqno)) AS op FROM u GROUP BY src, dst)
 SELECT src, count(*) FILTER (WHERE op = 'i')::BIGINT AS out_deg FROM z GROUP BY src""")(updates.live_degrees)
 
 query("stream_handoff_counts", "SELECT strftime(ts, '%Y-%m-%d') AS day, event_type, count(*)::BIGINT AS n FROM events GROUP BY ALL")(updates.handoff_counts)

@@ -1,7 +1,7 @@
 """Graph updates as streams: micro-batches of edge and vertex operations against a sequence.
 
 ``updates(op, src, dst, vid, ts, seqno)``: op is insert_edge, delete_edge, insert_vertex or
-delete_vertex; within a batch the last operation per edge or vertex counts.
+delete_vertex; within a batch the last operation per edge or vertex counts, by ts, then seqno.
 """
 
 from __future__ import annotations
@@ -41,10 +41,14 @@ def order_updates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def write_files(updates: DataFrame, path: str, files: int = 5) -> None:
-    """Deal updates to ``files`` Parquet files in time order, as a replay for the file source."""
-    part = F.ntile(files).over(Window.partitionBy(F.lit(0)).orderBy("ts", "seqno"))  # a test's replay, not a plan for large data
-    for k in range(1, files + 1):
-        updates.withColumn("__f", part).filter(F.col("__f") == k).drop("__f").coalesce(1).write.mode("append").parquet(path)
+    """Deal updates to ``files`` Parquet files in time order, as a replay for the file source.
+
+    The borders are approximate quantiles of the time, so no task sees all rows in order.
+    """
+    at = F.unix_micros("ts")
+    q = updates.select(at.alias("t")).approxQuantile("t", [k / files for k in range(1, files)], 0.001) or [0.0] * (files - 1)
+    for low, high in zip([float("-inf"), *q], [*q, float("inf")], strict=True):
+        updates.filter((at > low) & (at <= high)).coalesce(1).write.mode("append").parquet(path)
 
 
 def read_updates(spark: SparkSession, path: str, per_trigger: int = 1) -> DataFrame:
@@ -71,7 +75,7 @@ class Maintainer:
         if number <= self.last:
             return
         fc = forward_cross(self.state, batch.filter("op = 'insert_edge'")).filter("forward_cross").count()
-        state = apply_updates(self.state, batch.select("op", "src", "dst", "vid", "seqno"))
+        state = apply_updates(self.state, batch.select("op", "src", "dst", "vid", "ts", "seqno"))
         now = decay(state).first().asDict()
         due = bool(self.policy.every and (number + 1) % self.policy.every == 0) or now["share"] > self.policy.max_decay
         self.state = rebuild(state) if due else state
@@ -144,20 +148,20 @@ def late_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
 def degree_state(updates: DataFrame) -> DataFrame:
     """Stateful adjacency per source over a stream of edge updates: ``(src, out_deg, batches)`` after each change.
 
-    State is the sorted list of a vertex's current targets; the operations of a batch apply in seqno order.
+    State is the sorted list of a vertex's current targets; the operations of a batch apply in order of ts, then seqno.
     """
     import pandas as pd
 
     def step(key, frames, state):
         targets, seen = state.get if state.exists else ([], 0)
         now = set(targets)
-        rows = pd.concat(list(frames)).sort_values("seqno")
+        rows = pd.concat(list(frames)).sort_values(["ts", "seqno"])
         for op, dst in zip(rows["op"], rows["dst"], strict=True):
             (now.add if op == "insert_edge" else now.discard)(int(dst))
         state.update((sorted(now), seen + 1))
         yield pd.DataFrame({"src": [key[0]], "out_deg": [len(now)], "batches": [seen + 1]})
 
-    edges = updates.filter("op IN ('insert_edge', 'delete_edge')").select("src", "op", "dst", "seqno")
+    edges = updates.filter("op IN ('insert_edge', 'delete_edge')").select("src", "op", "dst", "ts", "seqno")
     return edges.groupBy("src").applyInPandasWithState(step, "src long, out_deg long, batches long", "targets array<bigint>, seen long", "update", "NoTimeout")
 
 
