@@ -9,6 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from stackline.llm import exact_dedup, mixing, packing, quality_rules, simhash
+from stackline.llm import near_copies as runs_alike
 from stackline.runtime import materialize, table
 
 
@@ -23,8 +24,8 @@ def copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates."""
-    return simhash.keep_one_of_each(docs)
+    """One document of each group linked by pairs that share four fifths of their runs of five words."""
+    return simhash.keep_one_of_each(docs, grouped=runs_alike.components)
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

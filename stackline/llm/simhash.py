@@ -23,7 +23,7 @@ empty table gives an empty result.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -228,12 +228,13 @@ def components(docs: DataFrame, id_col: str = "doc_id", radius: int = RADIUS) ->
     )
 
 
-def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
+def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", grouped: Callable[[DataFrame, str], DataFrame] = components) -> DataFrame:
     """One document of each component stays, the one it is named after; columns as they came.
 
+    ``grouped`` gives ``doc_id, component_id``; by default these are the components of fingerprints.
     Of rows that repeat that id exactly one stays; rows of null id stay if their component has no id.
     """
-    found = components(docs, id_col)
+    found = grouped(docs, id_col)
     stay = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__id")).distinct()
     rows = docs.select(F.struct("*").alias("__row"))
     out = rows.join(stay, F.col(f"__row.{id_col}").eqNullSafe(F.col("__id")))
