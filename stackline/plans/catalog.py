@@ -604,6 +604,12 @@ def _(s, d):
     return cost.two_bit_misses(_trace_of_columns(s, d).filter("step <= 400"))
 
 
+@query("two_bit_misses_whole")
+def _(s, d):
+    """Over every step of every run; the recursive SQL above follows only the first 400."""
+    return cost.two_bit_misses(_trace_of_columns(s, d))
+
+
 _RESULTS = "res AS (SELECT r_name AS graph, o_orderpriority AS config, round(avg(o_totalprice), 4) AS seconds, count(*)::DOUBLE AS order_seconds FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ALL)"
 
 

@@ -21,10 +21,11 @@ _Q: dict[str, Query] = {}
 _SQL: dict[str, str] = {}
 
 
-def rel(name: str, sql: str):
+def rel(name: str, sql: str | None = None):
     def put(f: Query) -> Query:
         _Q[f"rel_{name}"] = f
-        _SQL[f"rel_{name}"] = sql
+        if sql is not None:
+            _SQL[f"rel_{name}"] = sql
         return f
 
     return put
@@ -50,6 +51,10 @@ def _hand(s, d):
     return raw_edges(s, d, "user_handoff")
 
 
+def _shared(e):
+    return e.join(e.select("src", F.col("dst").alias("y")), "src").filter("dst < y").groupBy(F.col("dst").alias("x"), "y").agg(F.count(F.lit(1)).alias("shared")).filter("shared >= 5")
+
+
 # ------------------------------------------------------------------------------- sources and sinks
 
 
@@ -171,8 +176,13 @@ def _(s, d):
 
 @rel("shared_neighbours", _W + "SELECT a.dst AS x, b.dst AS y, count(*)::BIGINT AS shared FROM e a JOIN e b ON a.src = b.src AND a.dst < b.dst WHERE a.src % 10 = 0 GROUP BY ALL HAVING count(*) >= 5")
 def _(s, d):
-    e = _hand(s, d).filter("src % 10 = 0")
-    return e.join(e.select("src", F.col("dst").alias("y")), "src").filter("dst < y").groupBy(F.col("dst").alias("x"), "y").agg(F.count(F.lit(1)).alias("shared")).filter("shared >= 5")
+    return _shared(_hand(s, d).filter("src % 10 = 0"))
+
+
+@rel("shared_neighbours_whole")
+def _(s, d):
+    """Over all sources, where the SQL above keeps a tenth."""
+    return _shared(_hand(s, d))
 
 
 @rel("lateral_join", _E + "SELECT p.p_partkey AS vid, t.dst FROM part p, LATERAL (SELECT dst FROM e WHERE e.src = p.p_partkey ORDER BY dst LIMIT 2) t")
