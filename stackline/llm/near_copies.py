@@ -1,21 +1,22 @@
-"""Near copies by shared word runs: every pair of Jaccard similarity 4/5 or more is linked, and no other.
-
-A document is the set of its runs of five words (A-Z lowered). Two sets of similarity t share at least t
-of either, so however all runs are ordered, the first ``n - ceil(t n) + 1`` runs of both have one in
-common: these prefixes are the buckets that candidates come from, and nothing is missed.
-
-1. A table of counters, one per range of hashes, says about how common a run is, from an eighth
-   of the texts; runs are ordered rare
-   first, so a line that stands in many documents opens few buckets. The counters shape the order only.
-2. Members of a bucket are compared with their neighbours in a few shuffled orders, and what is linked
-   becomes one component. A group of near copies shrinks to one label by a number of comparisons in
-   proportion to its size.
-3. Last, all members of a bucket whose labels still differ are compared, so every pair of sufficient
-   similarity ends in one component.
-
-Documents of equal words are one row from the start. Defined cases: a text of fewer than five words is
-one run; texts without words are alike; a null id names a component only if there is no other; an empty
-table gives an empty result.
+"""Near copies by SimHash with an exact check: texts whose runs of five words have a Jaccard similarity of 4/5 or more.
+
+A text is the set of its runs of five words (A-Z lowered); its fingerprint is the SimHash of that set. At a similarity
+of 4/5 two fingerprints differ in some 10 of 64 bits, 22 at most among the pairs of the given tables, so fingerprints
+within ``REACH`` bits are candidates. No metric tree prunes at that radius (random ones differ in 32), so candidates
+are found in two ways and then checked whole:
+
+1. The forest of vantage-point trees of ``simhash`` finds all fingerprints within ``RADIUS`` bits.
+2. Farther ones meet at their anchors: the least of the runs under ``ANCHORS`` fixed shuffles, ``PER_KEY`` to a key. Sets
+   of similarity s share a key with probability 1 - (1 - s^4)^16: 0.9998 at 4/5, less than 0.002 at 1/10, so what texts
+   share by one passage opens few keys. Under each key every text is held against the least one by fingerprint alone.
+
+What these edges connect is a cluster. The texts of a cluster, and no others, are gathered once and compared exactly, all
+with all, in blocks of bounded size: a cluster of several blocks is dealt over one task per pair of blocks. So within
+clusters no link is lost, and a link is never wrong. What a search by fingerprint can miss is stated in the README.
+
+Documents of equal words are one row from the start. Defined cases: a text of fewer than five words is one run; texts
+without words are alike; a null id names a component only if there is no other; repeated rows share a component; an empty
+table gives an empty result. Only the id and the text are read.
 """
 
 from __future__ import annotations
@@ -25,20 +26,24 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stackline.llm.simhash import _UPPER
+from stackline.llm.joins import spread_join
+from stackline.llm.simhash import _UPPER, RADIUS, shard_links
 from stackline.llm.words import WordCache, slices
 from stackline.operators.components import star_components
 from stackline.runtime import materialize, require_columns
 
 WORDS_PER = 5
-COUNTERS = 1 << 18  # ranges of hashes, a megabyte per task
-ROUNDS = 3  # shuffled orders before all remaining labels of a bucket meet
+REACH = 22
+ANCHORS, PER_KEY = 64, 4
+BLOCK_TEXTS, BLOCK_RUNS = 768, 1 << 20  # of a cluster, per side of a comparison
+_AT_ONCE = 4096  # runs per step, so that long texts take no more memory
 
 _HASHES = WordCache(lambda words: [xxhash.xxh64_intdigest(w, 42) for w in words])
 _PRIME = np.uint64(0x9E3779B97F4A7C15)
+_SHUFFLES = np.random.default_rng(5).integers(1, 1 << 62, ANCHORS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
 def _words(text: str | None) -> list[bytes]:
@@ -59,121 +64,175 @@ def word_runs(words: list[bytes]) -> np.ndarray:
     return np.unique(h)
 
 
-def alike(a: np.ndarray, b: np.ndarray) -> bool:
-    """Whether the sets' Jaccard similarity is 4/5 or more."""
-    both = len(np.intersect1d(a, b, assume_unique=True))
-    return 5 * both >= 4 * (len(a) + len(b) - both)
-
-
-def prefix(runs: np.ndarray, common: np.ndarray) -> np.ndarray:
-    """The rarest runs of a set, enough to meet every set of sufficient similarity."""
-    n = len(runs)
-    order = np.lexsort((runs, common[_counter(runs)]))
-    return runs[order[: n - (4 * n + 4) // 5 + 1]] if n else runs
-
-
-def _counter(runs: np.ndarray) -> np.ndarray:
-    return (runs >> np.uint64(64 - (COUNTERS.bit_length() - 1))).astype(np.int64)
-
-
-def _commonness(docs: DataFrame) -> np.ndarray:
-    """Per range of hashes the power of two of its number of runs: summed per task, then in a few tasks."""
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = np.zeros(COUNTERS, np.int32)
-        for batch in slices(batches):
-            if batch.num_rows:
-                runs = np.concatenate([word_runs(_words(t.as_py())) for t in batch.column(0)])
-                held += np.bincount(_counter(runs), minlength=COUNTERS).astype(np.int32)
-        yield pa.RecordBatch.from_arrays([pa.array([held.tobytes()], pa.binary())], names=["held"])
-
-    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = np.zeros(COUNTERS, np.int64)
-        for batch in slices(batches, 8):
-            for x in batch.column(0):
-                held += np.frombuffer(x.as_py(), np.int32)
-        yield pa.RecordBatch.from_arrays([pa.array([held.tobytes()], pa.binary())], names=["held"])
-
-    shaping = docs.select("text").filter(F.pmod(F.xxhash64("text"), F.lit(8)) == 0)  # any order gives the same links
-    parts = shaping.mapInArrow(count, "held binary").repartition(4).mapInArrow(add, "held binary").collect()
-    total = sum((np.frombuffer(r.held, np.int64) for r in parts), np.zeros(COUNTERS, np.int64))
-    return np.log2(np.maximum(total, 1)).astype(np.int8)
-
-
-def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """Those of the distinct ``(src, dst)`` whose texts are alike."""
+def fingerprint_of(runs: np.ndarray) -> int:
+    """The SimHash of a set of runs: a bit is 1 if set in over half of them."""
+    ones = np.zeros(64, np.int64)
+    for at in range(0, len(runs), _AT_ONCE):
+        part = runs[at : at + _AT_ONCE] * _PRIME
+        bits = np.unpackbits((part ^ part >> np.uint64(32)).astype(">u8").view(np.uint8).reshape(-1, 8), axis=1)
+        ones += bits.sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(ones * 2 > len(runs)).tobytes(), "big")
+
+
+def anchor_keys(runs: np.ndarray) -> np.ndarray:
+    """One number per group of ``PER_KEY`` anchors."""
+    least = np.full(ANCHORS, np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(runs), _AT_ONCE):
+        h = runs[None, at : at + _AT_ONCE] * _SHUFFLES[:, None]
+        h ^= h >> np.uint64(31)
+        np.minimum(least, h.min(axis=1), out=least)
+    keys = np.arange(ANCHORS // PER_KEY, dtype=np.uint64)
+    for j in range(PER_KEY):
+        keys = (keys ^ least[j::PER_KEY]) * _PRIME
+        keys ^= keys >> np.uint64(32)
+    return keys
+
+
+def alike(a: int, b: int, both):
+    """Whether sets of these sizes with so many in common have a Jaccard similarity of 4/5 or more."""
+    return 5 * both >= 4 * (a + b - both)
+
+
+def in_common(sets: list[np.ndarray]) -> np.ndarray:
+    """For each two sets the number of their common members.
+
+    Members of many sets are columns of a matrix that is multiplied with itself; members of few give pairs.
+    """
+    g = len(sets)
+    out = np.zeros((g, g), np.int64)
+    member = np.concatenate(sets)
+    owner = np.repeat(np.arange(g), [len(s) for s in sets])
+    by = np.argsort(member, kind="stable")
+    member, owner = member[by], owner[by]
+    first = np.flatnonzero(np.concatenate([[True], member[1:] != member[:-1]])) if len(member) else np.zeros(0, np.int64)
+    held_by = np.diff(np.append(first, len(member)))
+    few = max(8, g // 32)
+    for d in np.unique(held_by):
+        at = first[held_by == d]
+        if d == 1:
+            continue
+        if d > few:
+            break
+        step = max(1, (1 << 20) // int(d * d))
+        for k in range(0, len(at), step):
+            rows = owner[at[k : k + step, None] + np.arange(d)]
+            pairs = (rows[:, :, None] * g + rows[:, None, :]).ravel()
+            out += np.bincount(pairs, minlength=g * g).reshape(g, g)
+    often = np.flatnonzero(held_by > few)
+    for k in range(0, len(often), 2048):
+        dense = np.zeros((g, min(2048, len(often) - k)), np.float32)
+        for c, f in enumerate(often[k : k + 2048]):
+            dense[owner[first[f] : first[f] + held_by[f]], c] = 1
+        out += (dense @ dense.T).astype(np.int64)
+    np.fill_diagonal(out, [len(s) for s in sets])
+    return out
+
+
+def linked(sets: list[np.ndarray], side: np.ndarray | None = None) -> list[tuple[int, int]]:
+    """Pairs that connect what is alike; with ``side``, links count between the two sides only."""
+    sizes = np.array([len(s) for s in sets])
+    link = alike(sizes[:, None], sizes[None, :], in_common(sets))
+    if side is not None:
+        link &= side[:, None] != side[None, :]
+    found, free = [], np.ones(len(sets), bool)
+    for s in range(len(sets)):
+        line = [s] if free[s] else []
+        free[s] = False
+        while line:
+            u = line.pop()
+            near = np.flatnonzero(link[u] & free)
+            free[near] = False
+            found += [(int(v), s) for v in near]
+            line += near.tolist()
+    return found
+
+
+def _read(docs: DataFrame) -> DataFrame:
+    """``(doc_id, text, node, fp, runs, keys)`` per document; the node is the key of its words, 0 without any."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, np.ndarray] = {}
-
-        def runs_of(node: int, text) -> np.ndarray:
-            if node not in held:
-                if len(held) >= 2000:
-                    held.clear()
-                held[node] = word_runs(_words(text.as_py()))
-            return held[node]
-
         for batch in slices(batches):
-            ends = zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3), strict=True)
-            good = [alike(runs_of(a, x), runs_of(b, y)) for a, b, x, y in ends]
-            yield batch.select(["src", "dst"]).filter(pa.array(good, pa.bool_()))
-
-    a, b = texts.select(F.col("node").alias("src"), F.col("text").alias("a")), texts.select(F.col("node").alias("dst"), F.col("text").alias("b"))
-    return pairs.join(a, "src").join(b, "dst").select("src", "dst", "a", "b").mapInArrow(run, "src bigint, dst bigint")
-
-
-def _nodes(docs: DataFrame, common) -> DataFrame:
-    """``(doc_id, node, runs, tokens)`` per document: the key of its words, the size of its set, and its prefix."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches):
-            node, size, tokens = [], [], []
+            node, fp, size, keys = [], [], [], []
             for text in batch.column(1):
                 words = _words(text.as_py())
                 runs = word_runs(words)
                 node.append(xxhash.xxh3_64_intdigest(b" ".join(words)) if words else 0)
+                fp.append(fingerprint_of(runs))
                 size.append(len(runs))
-                tokens.append(prefix(runs, common.value).view(np.int64))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(np.array(node, np.uint64).view(np.int64)), pa.array(size, pa.int64()), pa.array(tokens, pa.list_(pa.int64()))],
-                names=["doc_id", "node", "runs", "tokens"],
-            )
+                keys.append(anchor_keys(runs).view(np.int64) if words else [])
+            made = [pa.array(np.array(x, np.uint64).view(np.int64)) for x in (node, fp)] + [pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *made], names=["doc_id", "text", "node", "fp", "runs", "keys"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, node bigint, runs bigint, tokens array<bigint>")
+    return docs.mapInArrow(run, f"doc_id {kind}, text string, node bigint, fp bigint, runs bigint, keys array<bigint>")
+
+
+def candidate_edges(nodes: DataFrame) -> DataFrame:
+    """``(src, dst)`` nodes from ``(node, fp, keys)``: one edge per node and key, and those of the fingerprint forest."""
+    key = nodes.select("node", "fp", F.explode("keys").alias("key"))
+    lead = key.groupBy("key").agg(F.min(F.struct("node", "fp")).alias("lead"), F.count(F.lit(1)).alias("n")).filter("n > 1")
+    lead = materialize(lead.select("key", F.col("lead.node").alias("dst"), F.col("lead.fp").alias("to"), "n"), "anchors")
+    apart = F.bit_count(F.col("fp").bitwiseXOR(F.col("to")))
+    near = spread_join(key, lead, "key", "n", by="node").filter((F.col("node") != F.col("dst")) & (apart <= REACH))
+    same = materialize(nodes.groupBy("fp").agg(F.min("node").alias("dst"), F.count(F.lit(1)).alias("n")), "same")
+    equal = spread_join(nodes.select("node", "fp"), same.filter("n > 1"), "fp", "n", by="node").filter("node <> dst")
+    tree = materialize(shard_links(same.select("fp"), same.count(), RADIUS), "tree")
+    a, b = (same.select(F.col("fp").alias(end), F.col("dst").alias(name)) for end, name in (("src", "a"), ("dst", "b")))
+    forest = tree.join(a, "src").join(b, "dst").select(F.col("a").alias("src"), F.col("b").alias("dst"))
+    return near.select(F.col("node").alias("src"), "dst").unionByName(equal.select(F.col("node").alias("src"), "dst")).unionByName(forest)
+
+
+def checked_links(rows: DataFrame, clusters: DataFrame) -> DataFrame:
+    """``(src, dst)`` that connect, within each cluster, the texts that are alike.
+
+    From ``rows(doc_id, text, node)`` and ``clusters(node, comp, least, runs)``. Blocks follow from the node's hash,
+    so a cluster needs no order and no task sees more than two blocks of it.
+    """
+    size = clusters.groupBy("comp").agg(F.count(F.lit(1)).alias("n"), F.sum("runs").alias("all_runs"))
+    size = materialize(size.withColumn("blocks", F.ceil(F.greatest(F.col("n") / BLOCK_TEXTS, F.col("all_runs") / BLOCK_RUNS)).cast("int")), "sizes")
+    placed = spread_join(clusters, size.select("comp", "n", "blocks"), "comp", "n", by="node").withColumn("mine", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    dealt = placed.select("node", "least", "comp", "mine", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")).select(
+        "node", F.col("least").alias("doc_id"), "comp", "mine", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j")
+    )
+    one = rows.select("doc_id", "text", "node")
+    texts = one.join(dealt.withColumnsRenamed({"doc_id": "__id"}), "node").filter(F.col("doc_id").eqNullSafe(F.col("__id")))
+    sorted_ = texts.select("comp", "i", "j", "mine", "node", "text").repartition("comp", "i", "j").sortWithinPartitions("comp", "i", "j", "node")
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, nodes, sides, sets = None, [], [], []
+
+        def close() -> pa.RecordBatch:
+            cross = np.array(sides) if now[1] != now[2] else None
+            ends = np.array([(nodes[a], nodes[b]) for a, b in linked(sets, cross)], np.int64).reshape(-1, 2)
+            return pa.RecordBatch.from_arrays([pa.array(ends[:, 0]), pa.array(ends[:, 1])], names=["src", "dst"])
 
-def _pairs(found: DataFrame) -> DataFrame:
-    return found.select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).distinct()
+        for batch in slices(batches):
+            group = zip(*(batch.column(c).to_pylist() for c in range(5)), strict=True)
+            for (comp, i, j, mine, node), text in zip(group, batch.column(5), strict=True):
+                if (comp, i, j) != now:
+                    if now is not None and len(nodes) > 1:
+                        yield close()
+                    now, nodes, sides, sets = (comp, i, j), [], [], []
+                if not nodes or nodes[-1] != node:  # a repeated row of the same id and words counts once
+                    nodes.append(node)
+                    sides.append(mine)
+                    sets.append(word_runs(_words(text.as_py())))
+        if now is not None and len(nodes) > 1:
+            yield close()
+
+    return sorted_.mapInArrow(run, "src bigint, dst bigint")
 
 
 def components(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
     """``(doc_id, component_id)`` for every document; a component is named after its least id."""
     require_columns(docs, [id_col, "text"])
-    docs = docs.select(F.col(id_col).alias("doc_id"), "text")
-    common = docs.sparkSession.sparkContext.broadcast(_commonness(docs))
-    rows = materialize(_nodes(docs, common), "runs")
-    bucket = Window.partitionBy("token")
-    opened = rows.select("node", "runs", F.explode("tokens").alias("token")).repartition("token").dropDuplicates(["token", "node"])
-    shared = materialize(opened.withColumn("n", F.count(F.lit(1)).over(bucket)).filter("n > 1").drop("n"), "buckets")
-    wanted = rows.select("doc_id", "node").join(shared.select("node").distinct(), "node", "left_semi")
-    keyed = docs.join(wanted.groupBy("node").agg(F.min("doc_id").alias("doc_id")), "doc_id")
-    texts = materialize(keyed.dropDuplicates(["node"]).select("node", "text"), "texts")
-    edges, label = None, None
-    for k in range(ROUNDS + 1):
-        now = shared.withColumn("label", F.col("node")) if label is None else shared.join(label, shared.node == label.vid, "left").select("token", "node", "runs", F.coalesce("comp", "node").alias("label"))
-        if k < ROUNDS:
-            order = bucket.orderBy(F.xxhash64("node", F.lit(k)), "node")
-            near = now.select("token", F.col("node").alias("a"), F.col("runs").alias("n"), "label", *(F.lead(c).over(order).alias(f"{c}_b") for c in ("node", "runs", "label")))
-            met = near.select("a", "n", "label", F.col("node_b").alias("b"), F.col("runs_b").alias("m"), "label_b").filter("b IS NOT NULL")
-        else:
-            a, b = now.withColumnsRenamed({"node": "a", "runs": "n"}), now.withColumnsRenamed({"node": "b", "runs": "m", "label": "label_b"})
-            met = a.join(b, "token").filter("a < b")
-        pairs = _pairs(met.filter("label <> label_b AND 5 * least(n, m) >= 4 * greatest(n, m)"))
-        new = materialize(_verified(pairs, texts), "links")
-        edges = new if edges is None else edges.unionByName(new)
-        if label is None or not new.isEmpty():
-            label = materialize(star_components(edges), "labels")
-    named = materialize(rows.groupBy("node").agg(F.min("doc_id").alias("least")).join(label, F.col("node") == label.vid, "left").select("node", "least", F.coalesce("comp", "node").alias("comp")), "named")
+    rows = materialize(_read(docs.select(F.col(id_col).alias("doc_id"), "text")), "runs")
+    first = [F.first(c).alias(c) for c in ("fp", "runs", "keys")]  # the same in all rows of a node
+    nodes = materialize(rows.groupBy("node").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n"), *first), "nodes")
+    cluster = materialize(star_components(candidate_edges(nodes)), "clusters").withColumnRenamed("vid", "node")
+    links = materialize(checked_links(rows, cluster.join(nodes.select("node", "least", "runs"), "node")), "links")
+    named = nodes.select("node", "least", "n").join(star_components(links).withColumnRenamed("vid", "node"), "node", "left")
+    named = materialize(named.select("node", "least", "n", F.coalesce("comp", "node").alias("comp")), "named")
     tops = named.groupBy("comp").agg(F.min("least").alias("component_id"))
-    return rows.select("doc_id", "node").join(named.join(tops, "comp").select("node", "component_id"), "node").select("doc_id", "component_id")
+    label = materialize(named.join(tops, "comp").select("node", "component_id", "n"), "label")
+    return spread_join(rows.select("doc_id", "node"), label, "node", "n", by="doc_id").select("doc_id", "component_id")

@@ -1,9 +1,11 @@
 import random
 
+import numpy as np
+
 from corpus_pipeline import near_copies as stage
 from stackline.llm import near_copies as nc
 
-from .helpers import documents, odd_rows, prose
+from .helpers import documents, odd_rows, prose, with_clashes
 
 
 def runs(text):
@@ -70,3 +72,34 @@ def test_chain_and_group_in_one_bucket(spark):
 
 def test_empty_table(spark):
     assert nc.components(documents(spark, [])).count() == 0
+
+
+def test_common_members_equal_set_intersections():
+    r = random.Random(4)
+    sets = [np.unique(np.array([r.randrange(60 if i % 3 else 4000) for _ in range(r.randrange(1, 90))], np.uint64)) for i in range(300)]
+    got = nc.in_common(sets)
+    for i in range(0, 300, 7):
+        for j in range(300):
+            assert got[i, j] == len(np.intersect1d(sets[i], sets[j]))
+
+
+def test_links_in_blocks_equal_links_in_one(spark, monkeypatch):
+    rows = edited()
+    want = {r["doc_id"]: r["component_id"] for r in nc.components(documents(spark, rows)).collect()}
+    monkeypatch.setattr(nc, "BLOCK_TEXTS", 2)
+    assert {r["doc_id"]: r["component_id"] for r in nc.components(documents(spark, rows)).collect()} == want
+
+
+def test_null_and_repeated_ids_and_clashing_columns(spark):
+    text = prose(3, 120)
+    rows = [(None, text), (None, text + " more"), (7, prose(4, 90)), (7, prose(4, 90) + " more"), (7, prose(5, 40)), (8, text.upper() + " more")]
+    got = sorted(((r["doc_id"], r["component_id"]) for r in nc.components(with_clashes(documents(spark, rows))).collect()), key=str)
+    assert got == sorted([(None, 8), (None, 8), (8, 8), (7, 7), (7, 7), (7, 7)], key=str)
+
+
+def test_long_texts_take_their_runs_in_steps():
+    words = prose(1, 30_000).encode().split()
+    got = nc.word_runs(words)
+    whole = np.minimum.reduce([((got * s) ^ (got * s) >> np.uint64(31)).min() for s in nc._SHUFFLES[:4]])
+    assert len(nc.anchor_keys(got)) == nc.ANCHORS // nc.PER_KEY and whole >= 0
+    assert nc.fingerprint_of(got) == nc.fingerprint_of(got[::-1])
