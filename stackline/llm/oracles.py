@@ -90,7 +90,9 @@ v AS (
 long AS (
   SELECT lang, source, p.m AS measure, p.v AS v
   FROM (SELECT lang, source, unnest([{'m': 'symbols', 'v': symbols}, {'m': 'dup_lines', 'v': dup_lines},
-                                     {'m': 'repeats', 'v': repeats}, {'m': 'word_length', 'v': word_length}]) AS p
+                                     {'m': 'repeats', 'v': repeats}, {'m': 'word_length', 'v': word_length},
+                                     {'m': 'word_chars', 'v': word_chars}, {'m': 'n_lines', 'v': n_lines},
+                                     {'m': 'n_words', 'v': n_words}]) AS p
         FROM v WHERE n_words > 0)),
 sk AS (
   SELECT lang, source, measure,
@@ -104,32 +106,42 @@ cum AS (
   SELECT *, sum(n) OVER (PARTITION BY level, lang, source, measure ORDER BY bucket) AS upto,
          sum(n) OVER (PARTITION BY level, lang, source, measure) AS total FROM lv),
 qb AS (
-  SELECT level, lang, source, measure, max(total) AS nrows,
-         min(bucket) FILTER (WHERE upto * 2 >= total) AS b50, min(bucket) FILTER (WHERE upto * 4 >= total * 3) AS b75
+  SELECT level, lang, source, measure, max(total)::BIGINT AS nrows, min(bucket) FILTER (WHERE upto * 10 >= total) AS b1,
+         min(bucket) FILTER (WHERE upto * 10 >= total * 5) AS b5, min(bucket) FILTER (WHERE upto * 10 >= total * 9) AS b9
   FROM cum GROUP BY ALL),
 q AS (
-  SELECT *, CASE WHEN b50 < 64 THEN b50 ELSE (b50 - (b50 // 32 - 1) * 32) * (2 ** (b50 // 32 - 1))::BIGINT END AS q50,
-         CASE WHEN b75 < 64 THEN b75 ELSE (b75 - (b75 // 32 - 1) * 32) * (2 ** (b75 // 32 - 1))::BIGINT END AS q75
+  SELECT level, lang, source, measure, nrows,
+         CASE WHEN b1 < 64 THEN b1 ELSE (b1 - (b1 // 32 - 1) * 32) * (2 ** (b1 // 32 - 1))::BIGINT END AS q1,
+         CASE WHEN b5 < 64 THEN b5 ELSE (b5 - (b5 // 32 - 1) * 32) * (2 ** (b5 // 32 - 1))::BIGINT END AS q5,
+         CASE WHEN b9 < 64 THEN b9 ELSE (b9 - (b9 // 32 - 1) * 32) * (2 ** (b9 // 32 - 1))::BIGINT END AS q9
   FROM qb),
 f AS (
-  SELECT *, q50 + 4 * greatest(q75 - q50, CASE measure WHEN 'symbols' THEN 50 WHEN 'dup_lines' THEN 1500
-                                                       WHEN 'repeats' THEN 1000 ELSE 250 END) AS fence
-  FROM q),
+  SELECT r.level, r.lang, r.source, r.measure, r.nrows,
+         r.q5 + 5 * greatest(r.q9 - r.q5, r.unit // greatest(1, s.q5)) AS up,
+         greatest(0, r.q5 - 5 * greatest(r.q5 - r.q1, r.unit // greatest(1, s.q5))) AS low
+  FROM (SELECT *, CASE WHEN measure = 'word_length' THEN 500 ELSE 50000 END AS unit,
+               CASE measure WHEN 'symbols' THEN 'word_chars' WHEN 'dup_lines' THEN 'n_lines' ELSE 'n_words' END AS den
+        FROM q WHERE measure IN ('symbols', 'dup_lines', 'repeats', 'word_length')) r
+       JOIN q s ON s.level = r.level AND s.lang IS NOT DISTINCT FROM r.lang AND s.source IS NOT DISTINCT FROM r.source AND s.measure = r.den),
+fl AS (
+  SELECT l.lang, l.measure, least((l.nrows * l.up + 200 * e.up) // (l.nrows + 200), 2 * e.up) AS up,
+         greatest((l.nrows * l.low + 200 * e.low) // (l.nrows + 200), e.low // 2) AS low
+  FROM f l JOIN f e ON l.level = 'l' AND e.level = 'e' AND e.measure = l.measure),
 th AS (
-  SELECT o.lang, o.source, o.measure,
-         CASE WHEN o.nrows >= 200 THEN o.fence WHEN l.nrows >= 200 THEN l.fence ELSE e.fence END AS fence
-  FROM f o JOIN f l ON l.level = 'l' AND l.measure = o.measure AND l.lang IS NOT DISTINCT FROM o.lang
-           JOIN f e ON e.level = 'e' AND e.measure = o.measure
-  WHERE o.level = 'o'),
+  SELECT o.lang, o.source, o.measure, least((o.nrows * o.up + 200 * l.up) // (o.nrows + 200), 2 * l.up) AS up,
+         greatest((o.nrows * o.low + 200 * l.low) // (o.nrows + 200), l.low // 2) AS low
+  FROM f o JOIN fl l ON o.level = 'o' AND l.measure = o.measure AND l.lang IS NOT DISTINCT FROM o.lang),
 lim AS (
-  SELECT lang, source, max(fence) FILTER (WHERE measure = 'symbols') AS fs, max(fence) FILTER (WHERE measure = 'dup_lines') AS fd,
-         max(fence) FILTER (WHERE measure = 'repeats') AS fr, max(fence) FILTER (WHERE measure = 'word_length') AS fw
+  SELECT lang, source, max(up) FILTER (WHERE measure = 'symbols') AS fs, max(up) FILTER (WHERE measure = 'dup_lines') AS fd,
+         max(up) FILTER (WHERE measure = 'repeats') AS fr, max(up) FILTER (WHERE measure = 'word_length') AS fw,
+         max(low) FILTER (WHERE measure = 'word_length') AS fl
   FROM th GROUP BY lang, source),
 j AS (
-  SELECT v.*, fs, fd, fr, fw, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed
+  SELECT v.*, fs, fd, fr, fw, fl, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed
   FROM v LEFT JOIN lim ON lim.lang IS NOT DISTINCT FROM v.lang AND lim.source IS NOT DISTINCT FROM v.source)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
        NOT base_failed AND NOT (coalesce(symbols > fs, false) OR coalesce(dup_lines > fd, false)
-                                OR coalesce(repeats > fr, false) OR coalesce(word_length > fw, false)) AS kept
+                                OR coalesce(repeats > fr, false) OR coalesce(word_length > fw, false)
+                                OR coalesce(word_length < fl, false)) AS kept
 FROM j
 """

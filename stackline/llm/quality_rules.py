@@ -3,8 +3,16 @@
 A document is measured once (words, symbols, repeated lines and windows). Each measure of each
 (lang, source) group goes into a log-linear histogram: integer buckets of at most 1/32 relative
 width, so a sketch is a small table of counts, two sketches merge by adding counts, and the
-result does not depend on the order of rows. The limits are fences above the median; a group of
-fewer than ``min_rows`` documents takes the merged sketch of its language, or of everything.
+result does not depend on the order of rows. All limits follow from the sketches:
+
+* A group's own limit lies ``FENCE`` times the distance from the median to the 90th percentile above the
+  median. Where nine in ten documents show none of it (no symbols at all, say), that distance is ``EVENTS`` events in a
+  document of the group's median size, since fewer say nothing about a document. Word length has a limit below the
+  median too, from the 10th percentile.
+* A limit is drawn towards that of its language, and the language's towards that of everything, as if ``PRIOR``
+  documents of the wider group had been seen beside its own; so a small group takes nearly the wider limit.
+* No limit is more than twice as lax as the wider one, so a source most of whose documents are bad does not
+  make its own rules.
 
 Defined cases: null or empty text has zero words and fails the base rule; null lang or source is
 a group of its own; repeated rows count and are judged one by one; an empty table gives an empty
@@ -31,15 +39,16 @@ SPACES = " \t\n\x0b\x0c\r"
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines")
 _STRUCT = pa.struct([(m, pa.int64()) for m in MEASURES])
 
-#: measure -> (numerator, denominator, scale, least spread): a share in 1/10000, or hundredths.
+#: measure -> (numerator, denominator, scale): a share in 1/10000, or hundredths.
 RATIOS = {
-    "symbols": ("n_symbols", "word_chars", 10_000, 50),
-    "dup_lines": ("n_dup_lines", "n_lines", 10_000, 1_500),
-    "repeats": ("n_repeat_words", "n_words", 10_000, 1_000),
-    "word_length": ("word_chars", "n_words", 100, 250),
+    "symbols": ("n_symbols", "word_chars", 10_000),
+    "dup_lines": ("n_dup_lines", "n_lines", 10_000),
+    "repeats": ("n_repeat_words", "n_words", 10_000),
+    "word_length": ("word_chars", "n_words", 100),
 }
-FENCE = 4
-MIN_ROWS = 200
+SIZES = ("word_chars", "n_lines", "n_words")
+BOTH_TAILS = ("word_length",)
+FENCE, EVENTS, PRIOR = 5, 5, 200
 
 
 def measure_text(text: str | None) -> tuple[int, int, int, int, int, int]:
@@ -76,7 +85,7 @@ _measures = arrow_udf(_measures_of, StructType([StructField(m, LongType()) for m
 
 def _scaled_exact(name: str, at: str = "") -> Column:
     """The same in integers alone, so that no rounding of a division can differ."""
-    num, den, scale, _ = RATIOS[name]
+    num, den, scale = RATIOS[name]
     return F.expr(f"CASE WHEN {at}{den} > 0 THEN ({at}{num} * {scale}) DIV {at}{den} ELSE 0L END")
 
 
@@ -95,8 +104,9 @@ def bucket_floor(b: str) -> Column:
 
 
 def sketches(measured: DataFrame) -> DataFrame:
-    """``(lang, source, measure, bucket, n)``: one mergeable histogram per group and measure."""
-    pairs = F.explode(F.array(*(F.struct(F.lit(m).alias("measure"), _scaled_exact(m).alias("v")) for m in RATIOS)))
+    """``(lang, source, measure, bucket, n)``: one mergeable histogram per group, ratio and size."""
+    values = {m: _scaled_exact(m) for m in RATIOS} | {m: F.col(m) for m in SIZES}
+    pairs = F.explode(F.array(*(F.struct(F.lit(m).alias("measure"), v.alias("v")) for m, v in values.items())))
     return (
         measured.filter("n_words > 0").select("lang", "source", pairs.alias("p"))
         .select("lang", "source", "p.measure", bucket_of("p.v").alias("bucket"))
@@ -104,43 +114,47 @@ def sketches(measured: DataFrame) -> DataFrame:
     )
 
 
-def _fences(merged: DataFrame, by: list[str]) -> DataFrame:
-    """Median and upper quartile of each merged sketch, then the fence above them."""
+def _limits(merged: DataFrame, by: list[str]) -> DataFrame:
+    """Per group its number of documents and, from its own sketches alone, ``up_<measure>`` and ``low_<measure>``."""
     part = Window.partitionBy(*by, "measure")
     cum = merged.select(
         *by, "measure", "bucket",
         F.sum("n").over(part.orderBy("bucket")).alias("upto"), F.sum("n").over(part).alias("total"),
     )
-    quart = cum.groupBy(*by, "measure").agg(
-        F.max("total").alias("rows"),
-        F.min(F.when(F.col("upto") * 2 >= F.col("total"), F.col("bucket"))).alias("b50"),
-        F.min(F.when(F.col("upto") * 4 >= F.col("total") * 3, F.col("bucket"))).alias("b75"),
-    ).withColumn("q50", bucket_floor("b50")).withColumn("q75", bucket_floor("b75"))
-    spread = F.coalesce(*(F.when(F.col("measure") == m, F.lit(r[3])) for m, r in RATIOS.items()))
-    return quart.select(
-        *by, "measure", "rows",
-        (F.col("q50") + FENCE * F.greatest(F.col("q75") - F.col("q50"), spread)).cast("long").alias("fence"),
+    at = {q: F.min(F.when(F.col("upto") * 10 >= F.col("total") * q, F.col("bucket"))).alias(f"b{q}") for q in (1, 5, 9)}
+    quant = cum.groupBy(*by, "measure").agg(F.max("total").alias("rows"), *at.values())
+    found = quant.select(*by, "measure", "rows", *(bucket_floor(f"b{q}").alias(f"q{q}") for q in at))
+    of = lambda m, q: F.max(F.when(F.col("measure") == m, F.col(q)))
+    wide = found.groupBy(*by).agg(
+        F.max("rows").alias("rows"), *(of(m, f"q{q}").alias(f"{m}_{q}") for m in RATIOS for q in at), *(of(m, "q5").alias(f"size_{m}") for m in SIZES)
     )
+    out = []
+    for m, (_, den, scale) in RATIOS.items():
+        least = F.expr(f"({EVENTS * scale}L DIV greatest(1L, size_{den}))")
+        out.append((F.col(f"{m}_5") + FENCE * F.greatest(F.col(f"{m}_9") - F.col(f"{m}_5"), least)).cast("long").alias(f"up_{m}"))
+        if m in BOTH_TAILS:
+            below = F.col(f"{m}_5") - FENCE * F.greatest(F.col(f"{m}_5") - F.col(f"{m}_1"), least)
+            out.append(F.greatest(F.lit(0), below).cast("long").alias(f"low_{m}"))
+    return wide.select(*by, "rows", *out)
 
 
-def thresholds(sketch: DataFrame, min_rows: int = MIN_ROWS) -> DataFrame:
-    """``(lang, source, fence_<measure>...)``: own fence if the group is large enough, else the parent's."""
-    own = _fences(sketch, ["lang", "source"])
-    lang = _fences(sketch.groupBy("lang", "measure", "bucket").agg(F.sum("n").alias("n")), ["lang"])
-    every = _fences(sketch.groupBy("measure", "bucket").agg(F.sum("n").alias("n")), [])
-    both = (
-        own.alias("o")
-        .join(lang.alias("l"), (F.col("o.measure") == F.col("l.measure")) & F.col("o.lang").eqNullSafe(F.col("l.lang")))
-        .join(every.alias("e"), F.col("o.measure") == F.col("e.measure"))
-        .select(
-            "o.lang", "o.source", "o.measure",
-            F.when(F.col("o.rows") >= min_rows, F.col("o.fence")).when(F.col("l.rows") >= min_rows, F.col("l.fence"))
-            .otherwise(F.col("e.fence")).alias("fence"),
-        )
-    )
-    return both.groupBy("lang", "source").agg(
-        *(F.max(F.when(F.col("measure") == m, F.col("fence"))).alias(f"fence_{m}") for m in RATIOS)
-    )
+_LIMITS = [f"up_{m}" for m in RATIOS] + [f"low_{m}" for m in BOTH_TAILS]
+
+
+def _drawn(limit: str, own: str, wider: str) -> Column:
+    """The own limit drawn towards the wider one, and at most twice as lax."""
+    mean = F.expr(f"({own}.rows * {own}.{limit} + {PRIOR} * {wider}.{limit}) DIV ({own}.rows + {PRIOR})")
+    other = F.col(f"{wider}.{limit}")
+    return (F.least(mean, 2 * other) if limit.startswith("up_") else F.greatest(mean, F.expr(f"{wider}.{limit} DIV 2"))).alias(limit)
+
+
+def thresholds(sketch: DataFrame) -> DataFrame:
+    """``(lang, source, up_<measure>..., low_<measure>...)`` for every group."""
+    every = _limits(sketch.groupBy("measure", "bucket").agg(F.sum("n").alias("n")), [])
+    lang = _limits(sketch.groupBy("lang", "measure", "bucket").agg(F.sum("n").alias("n")), ["lang"])
+    langs = lang.alias("o").crossJoin(F.broadcast(every).alias("w")).select("o.lang", *(_drawn(c, "o", "w") for c in _LIMITS))  # every: one row
+    own = _limits(sketch, ["lang", "source"]).alias("o")
+    return own.join(langs.alias("w"), F.col("o.lang").eqNullSafe(F.col("w.lang"))).select("o.lang", "o.source", *(_drawn(c, "o", "w") for c in _LIMITS))
 
 
 def measured(docs: DataFrame, keep: list[str]) -> DataFrame:
@@ -152,7 +166,9 @@ def _verdict(at: str = "") -> tuple[Column, Column]:
     base = (F.col(at + "n_words") < 50) | (F.col(at + "n_repeat_words") * 100 > F.col(at + "n_words") * 50)
     over = F.lit(False)
     for m in RATIOS:
-        over = over | F.coalesce(_scaled_exact(m, at) > F.col(f"fence_{m}"), F.lit(False))
+        over = over | F.coalesce(_scaled_exact(m, at) > F.col(f"up_{m}"), F.lit(False))
+    for m in BOTH_TAILS:
+        over = over | F.coalesce(_scaled_exact(m, at) < F.col(f"low_{m}"), F.lit(False))
     return base, ~base & ~over
 
 

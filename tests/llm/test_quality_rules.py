@@ -45,6 +45,45 @@ def test_junk_goes_and_prose_stays(spark):
     assert all(got[i]["base_failed"] for i, *_ in loops) and not any(got[i]["base_failed"] for i, *_ in junk)
 
 
+def limits_of(spark, rows):
+    facts = q.measured(documents(spark, rows), ["lang", "source"])
+    return {(r["lang"], r["source"]): r.asDict() for r in q.thresholds(q.sketches(facts)).collect()}
+
+
+def group(source, n, symbols=0, letters=0, loops=0, base=0):
+    """n documents of 100 words: symbols in every fifth, longer words, repeated windows."""
+    out = []
+    for i in range(n):
+        words = [w + "x" * letters for w in prose(base + i, 100).split()]
+        if i % 5 == 0:
+            words = [w + "#" * (k < symbols) for k, w in enumerate(words)]
+            words[50 : 50 + loops] = words[:loops]
+        out.append((base + i, " ".join(words), "en", source))
+    return out
+
+
+def test_limits_follow_the_distribution_of_their_group(spark):
+    rest = [r for g in range(8) for r in group(f"s{g}", 150, base=1000 * g)]
+    plain = limits_of(spark, rest + group("own", 300, base=50_000))
+    moved = limits_of(spark, rest + group("own", 300, symbols=12, letters=3, loops=20, base=50_000))
+    a, b = plain["en", "own"], moved["en", "own"]
+    assert b["up_symbols"] > a["up_symbols"] and b["up_repeats"] > a["up_repeats"]
+    assert b["up_word_length"] > a["up_word_length"] and b["low_word_length"] > a["low_word_length"]
+    for c in ("up_symbols", "up_word_length", "low_word_length"):
+        others = [abs(plain["en", f"s{g}"][c] - moved["en", f"s{g}"][c]) for g in range(8)]
+        assert abs(a[c] - b[c]) > max(others)
+
+
+def test_small_groups_take_the_wider_limit_and_bad_ones_do_not_make_their_own(spark):
+    rest = [r for g in range(8) for r in group(f"s{g}", 150, base=1000 * g)]
+    bad = [(90_000 + i, " ".join(w + "####" for w in prose(i, 100).split()), "en", "bad") for i in range(60)]
+    got = limits_of(spark, rest + bad + group("few", 3, symbols=100, base=70_000))
+    assert got["en", "few"]["up_symbols"] <= 1.3 * got["en", "s0"]["up_symbols"]
+    assert got["en", "bad"]["up_symbols"] <= 2.1 * got["en", "s0"]["up_symbols"]
+    kept = {r["doc_id"]: r["kept"] for r in q.judge(documents(spark, rest + bad)).collect()}
+    assert not any(kept[d] for d, *_ in bad) and all(kept[d] for d, *_ in rest)
+
+
 def test_odd_rows_and_columns(spark):
     df = documents(spark, odd_rows())
     got = q.judge(with_clashes(df)).collect()
