@@ -9,9 +9,10 @@ tokens: full ones, and for the remainder one sequence per power of two, which ne
 A group is a run of documents of one input split, of about ``group_tokens`` tokens, so tokens
 are made, packed and summed up in one pass with no shuffle; memory is one group's tokens.
 
-Defined cases: a null or empty text is the end token alone; ids may be null or repeat, each row is
-a document; a text longer than a group is a group by itself; ties go to the earlier row and the
-lower sequence; an empty table gives an empty result. Columns besides id and text are not read.
+Defined cases: a null or empty text is the end token alone; ids keep their type and may be null or repeat,
+each row is a document; the string of a special token is that token, as the tokenizer by itself has it; a text
+longer than a group is a group by itself; ties go to the earlier row and the lower sequence; an empty table
+gives an empty result. Columns besides id and text are not read.
 """
 
 from __future__ import annotations
@@ -40,19 +41,20 @@ LINEAR, QUADRATIC = 6144.0, 1.0
 
 # The pre-token pattern of the vocabulary, for texts of the characters below.
 _LETTER = "a-zß-öø-ÿ"
-_PIECES = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTER}]+|[0-9]|[^\s{_LETTER}0-9]+")
+_PIECES = re.compile(rf"[{_LETTER}]+|[0-9]|'(?:s|t|re|ve|m|ll|d)|[^\s{_LETTER}0-9]+")
 _OTHER = re.compile(r"[^\t\n\r\x20-\x7eÀ-ÖØ-öø-ÿ]")
+#: How the strings of special tokens begin; a text that holds it goes through the tokenizer whole.
+_SPECIAL = "<|"
 
 
 class WordBpe:
-    """Token ids of whole texts as little-endian bytes, word by word through the public tokenizer."""
+    """Token ids of whole texts as little-endian bytes, word by word through the public tokenizer as it is loaded."""
 
     def __init__(self, path: str) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
-        self.whole.encode_special_tokens = True
         self.cache = WordCache(self._words)
 
     def _words(self, words: list[str]) -> list[bytes]:
@@ -65,7 +67,7 @@ class WordBpe:
         return [raw[4 * a : 4 * b] for a, b in zip(starts.tolist(), ends.tolist(), strict=True)]
 
     def ids(self, text: str) -> bytes:
-        if _OTHER.search(text):
+        if _SPECIAL in text or _OTHER.search(text):
             return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
         words = _PIECES.findall(text.lower())
         held = self.cache.of(words)
@@ -84,32 +86,43 @@ def layout(total: int, capacity: int = CAPACITY) -> list[int]:
 
 
 def pack(lengths: list[int], capacity: int = CAPACITY) -> list[tuple[int, int, int, int, int]]:
-    """``(document, start, length, sequence, offset)`` of every piece."""
-    room = np.array(layout(sum(lengths), capacity), np.int64)
-    cost = np.zeros(len(room))
-    size = room.copy()
+    """``(document, start, length, sequence, offset)`` of every piece.
+
+    Pieces come in descending order, so a sequence is either open to the present piece (a heap by cost) or waits
+    for smaller ones (a heap by room); each piece moves few of them.
+    """
+    room = layout(sum(lengths), capacity)
+    size, cost = list(room), [0.0] * len(room)
+    waits = [(-r, k) for k, r in enumerate(room)]
+    heapq.heapify(waits)
+    open_: list[tuple[float, int]] = []
     out = []
     line = [(-min(n - at, capacity), i, at) for i, n in enumerate(lengths) for at in range(0, n, capacity)]
     heapq.heapify(line)
     while line:
         n, i, at = heapq.heappop(line)
         n = -n
-        open_cost = np.where(room >= n, cost, np.inf)
-        k = int(np.argmin(open_cost))
-        if open_cost[k] == np.inf:  # no room for the whole: fill the roomiest, the rest waits
-            k = int(np.argmax(room))
-            heapq.heappush(line, (-(n - int(room[k])), i, at + int(room[k])))
-            n = int(room[k])
-        out.append((i, at, n, k, int(size[k] - room[k])))
+        while waits and -waits[0][0] >= n:
+            k = heapq.heappop(waits)[1]
+            heapq.heappush(open_, (cost[k], k))
+        while open_ and room[open_[0][1]] < n:
+            k = heapq.heappop(open_)[1]
+            heapq.heappush(waits, (-room[k], k))
+        if open_:
+            k = heapq.heappop(open_)[1]
+        else:  # no room for the whole: fill the roomiest, the rest waits
+            k = heapq.heappop(waits)[1]
+            heapq.heappush(line, (room[k] - n, i, at + room[k]))
+            n = room[k]
+        out.append((i, at, n, k, size[k] - room[k]))
         room[k] -= n
         cost[k] += LINEAR * n + QUADRATIC * n * n
+        if room[k]:
+            heapq.heappush(waits, (-room[k], k))
     return out
 
 
-_OUT = pa.schema(
-    [("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64()),
-     ("doc_tokens", pa.int64()), ("sequence_id", pa.int64()), ("offset", pa.int64())]
-)
+_COLUMNS = ("start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
 
 
 def pack_documents(
@@ -125,18 +138,18 @@ def pack_documents(
     path = str(tokenizer_path)
     end = np.array([END_ID], "<u4").tobytes()
 
-    def packed(names: list, tokens: list[bytes], base: int) -> pa.RecordBatch:
+    def packed(names: list, tokens: list[bytes], base: int, kind: pa.DataType) -> pa.RecordBatch:
         lengths = [len(t) // 4 for t in tokens]
         rows = pack(lengths, capacity)
         return pa.RecordBatch.from_arrays(
             [
-                pa.array([names[i] for i, *_ in rows], pa.int64()),
+                pa.array([names[i] for i, *_ in rows], kind),
                 pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64()),
                 pa.array([zlib.crc32(tokens[i][4 * at : 4 * (at + n)]) for i, at, n, _, _ in rows], pa.int64()),
                 pa.array([lengths[r[0]] for r in rows], pa.int64()),
                 pa.array([base + r[3] for r in rows], pa.int64()), pa.array([r[4] for r in rows], pa.int64()),
             ],
-            schema=_OUT,
+            names=["doc_id", *_COLUMNS],
         )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -153,10 +166,11 @@ def pack_documents(
                 tokens.append(ids)
                 held += len(ids) // 4
                 if held >= group_tokens:
-                    yield packed(names, tokens, split + (group << 20))
+                    yield packed(names, tokens, split + (group << 20), batch.column(0).type)
                     names, tokens, held, group = [], [], 0, group + 1
         if tokens:
-            yield packed(names, tokens, split + (group << 20))
+            yield packed(names, tokens, split + (group << 20), batch.column(0).type)
 
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), "text")
-    return rows.mapInArrow(run, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long")
+    kind = docs.schema[id_col].dataType.simpleString()
+    rows = docs.select(F.col(id_col).alias("doc_id"), "text")
+    return rows.mapInArrow(run, f"doc_id {kind}, " + ", ".join(f"{c} long" for c in _COLUMNS))

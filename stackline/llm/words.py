@@ -23,7 +23,7 @@ class WordCache:
 
     def of(self, words: list[str]) -> dict:
         """A dictionary that holds at least these words."""
-        new = [w for w in set(words) if w not in self.held]
+        new = list(set(words).difference(self.held))
         if new:
             if len(self.held) + len(new) > self.most:
                 self.held = dict(islice(self.held.items(), self.most // 2))
