@@ -8,15 +8,20 @@ the curriculum at every moment. A source whose target exceeds its size is gone t
 from the start, at offsets raised by its size.
 
 Offsets are prefix sums in two levels: sums of hash buckets within a source, then running sums
-within a bucket, so that no source, however large, is sorted in one task.
+within a bucket, so that no source, however large, is sorted in one task. Both ``mix`` and ``arrange``
+end in a range sort by position.
 
 Defined cases: null text has size 0 and is never taken; a null source comes last; ties in the
-hash order are broken by id and size; an empty table gives an empty result.
+hash order are broken by id, size and text; repeated rows are placed one by one; an empty table gives an
+empty result. Only the id, the text and the source are read; ``arrange`` hands on all columns.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+import math
+from collections.abc import Sequence
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from stackline.runtime import materialize, require_columns
@@ -27,23 +32,23 @@ SHARE = 1.5
 EPOCHS = 2
 #: Schedule per weight class: the factor on the weight at t = 0 and at t = 1.
 RAMPS = ((1.5, 0.5), (1.0, 1.0), (0.5, 1.5))
-BUCKET_DIGITS = 3
+BUCKET_ROWS = 4096
 
 
 def word_count(text: str = "text"):
     return F.coalesce(F.regexp_count(F.col(text), F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("long")
 
 
-def sized(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
+def sized(docs: DataFrame, id_col: str = "doc_id", also: Sequence[str] = ()) -> DataFrame:
     """``(doc_id, source, skey, size, ticket)``: skey is never null; the ticket is the place in the source's order."""
     return docs.select(
         F.col(id_col).alias("doc_id"), "source", F.coalesce(F.concat(F.lit("s"), "source"), F.lit("n")).alias("skey"),
         word_count().alias("size"),
-        F.md5(F.coalesce(F.col(id_col).cast("string"), F.lit("-")).cast("binary")).alias("ticket"),
+        F.md5(F.coalesce(F.col(id_col).cast("string"), F.lit("-")).cast("binary")).alias("ticket"), *also,
     )
 
 
-def targets(sizes: DataFrame, share: float = SHARE, epochs: int = EPOCHS) -> DataFrame:
+def targets(sizes: DataFrame, share: float = SHARE) -> DataFrame:
     """``(skey, source_size, cls, target)`` by water filling; one row per source.
 
     Sorted by cap over weight, the capped sources are a prefix: a source is capped when its fair
@@ -53,7 +58,7 @@ def targets(sizes: DataFrame, share: float = SHARE, epochs: int = EPOCHS) -> Dat
     by_name = Window.orderBy(F.col("source").asc_nulls_last())
     named = per.withColumn("cls", ((F.row_number().over(by_name) - 1) % len(WEIGHTS)).cast("int"))
     weight = F.element_at(F.array(*(F.lit(float(w)) for w in WEIGHTS)), F.col("cls") + 1)
-    fill = named.select("*", weight.alias("weight"), (F.col("source_size") * float(epochs)).alias("cap"))
+    fill = named.select("*", weight.alias("weight"), (F.col("source_size") * float(EPOCHS)).alias("cap"))
     order = Window.orderBy(F.col("cap") / F.col("weight"), F.col("source").asc_nulls_last())
     before = order.rowsBetween(Window.unboundedPreceding, -1)
     onward = order.rowsBetween(Window.currentRow, Window.unboundedFollowing)
@@ -75,14 +80,20 @@ def targets(sizes: DataFrame, share: float = SHARE, epochs: int = EPOCHS) -> Dat
     )
 
 
-def offsets(sizes: DataFrame, digits: int = BUCKET_DIGITS) -> DataFrame:
-    """``sizes`` with ``at``: the tokens of its source before each document."""
-    bucketed = sizes.withColumn("bucket", F.substring("ticket", 1, digits))
-    sums = bucketed.groupBy("skey", "bucket").agg(F.sum("size").alias("held"))
+def bucket_digits(rows: int) -> int:
+    """Hexadecimal digits of the ticket that name a bucket, so that a bucket of the largest source has some 4,000 rows."""
+    return max(1, math.ceil(math.log(max(1, rows) / BUCKET_ROWS, 16)))
+
+
+def offsets(rows: DataFrame, sizes: DataFrame | None = None, digits: int | None = None, ties: Sequence[Column] = ()) -> DataFrame:
+    """``rows`` with ``at``: the tokens of its source before each document; ``sizes`` are the same rows, narrow."""
+    sizes = rows if sizes is None else sizes
+    bucket = F.substring("ticket", 1, bucket_digits(sizes.count()) if digits is None else digits).alias("bucket")
+    sums = sizes.groupBy("skey", bucket).agg(F.sum("size").alias("held"))
     upto = Window.partitionBy("skey").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     base = sums.select("skey", "bucket", F.coalesce(F.sum("held").over(upto), F.lit(0)).alias("base"))
-    inner = Window.partitionBy("skey", "bucket").orderBy("ticket", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
-    ran = bucketed.withColumn("ahead", F.coalesce(F.sum("size").over(inner), F.lit(0)))
+    inner = Window.partitionBy("skey", "bucket").orderBy("ticket", "doc_id", "size", *ties).rowsBetween(Window.unboundedPreceding, -1)
+    ran = rows.select("*", bucket).withColumn("ahead", F.coalesce(F.sum("size").over(inner), F.lit(0)))
     return (
         ran.join(base, ["skey", "bucket"])
         .withColumn("at", (F.col("base") + F.col("ahead")).cast("long")).drop("base", "ahead", "bucket")
@@ -100,59 +111,43 @@ def position_of(done):
     return 2.0 * area / (a + F.sqrt(a * a + 2.0 * (b - a) * area))
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", epochs: int = EPOCHS) -> DataFrame:
-    """One row per document: size, its source's size and target, words taken, first position (null if not taken)."""
+def _begins(epoch: int) -> Column:
+    """Tokens of its source before a document when the source is gone through for the ``epoch``-th time."""
+    return F.col("at") + epoch * F.col("source_size")
+
+
+def mix(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
+    """One row per document: size, its source's size and target, words taken, and the positions at which it
+    is taken first and again (null if it is not). Rows are range-partitioned and sorted by the first position.
+    """
     require_columns(docs, [id_col, "text", "source"])
     sizes = materialize(sized(docs, id_col), "sizes")
     placed = offsets(sizes).join(targets(sizes), "skey")
     whole = F.floor("target").cast("long")
-    parts = [
-        F.greatest(F.lit(0), F.least(F.col("size"), whole - F.col("at") - e * F.col("source_size"))) for e in range(epochs)
-    ]
-    return placed.select(
-        "doc_id", "source", "size", "source_size", "target", "cls", "at",
-        sum(parts[1:], parts[0]).cast("long").alias("taken"),
-    ).withColumn(
-        "position",
-        F.when(F.col("taken") > 0, F.round(position_of(F.col("at") / F.col("target")), 9)),
+    parts = [F.greatest(F.lit(0), F.least(F.col("size"), whole - _begins(e))) for e in range(EPOCHS)]
+    places = [F.when(p > 0, F.round(position_of(_begins(e) / F.col("target")), 9)) for e, p in enumerate(parts)]
+    rows = placed.select(
+        "doc_id", "source", "size", "source_size", "target", "cls", "at", sum(parts[1:], parts[0]).cast("long").alias("taken"),
+        places[0].alias("position"), places[1].alias("position_again"),
     )
+    order = [F.col("position").asc_nulls_last(), F.col("doc_id").asc_nulls_last()]
+    return rows.repartitionByRange(*order).sortWithinPartitions(*order)
 
 
-def arrange(docs: DataFrame, id_col: str = "doc_id", epochs: int = EPOCHS) -> DataFrame:
+def arrange(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
     """The mixed documents in training order, with their columns.
 
     A document comes once for each epoch in which it begins before the target, to the nearest
     whole document: the last one of a source is in if at least half of it is due. Rows are
-    range-partitioned and sorted by position.
+    range-partitioned and sorted by position. Each row is placed where it stands, so ids need not be unique.
     """
-    placed = mix(docs, id_col, epochs)
-    due = [
-        F.when(
-            (F.col("size") > 0) & (2 * (F.col("target") - F.col("at") - e * F.col("source_size")) >= F.col("size")),
-            F.lit(e),
-        )
-        for e in range(epochs)
-    ]
-    places = (
-        placed.withColumn("__epoch", F.explode(F.array_compact(F.array(*due))))
-        .select(
-            F.col("doc_id").alias("__id"), F.col("size").alias("__size"), F.col("source").alias("__source"),
-            position_of((F.col("at") + F.col("__epoch") * F.col("source_size")) / F.col("target")).alias("__position"), "__epoch",
-        )
-    )
-    if docs.groupBy(id_col).count().filter("count > 1").isEmpty():
-        rows = docs.select(F.struct("*").alias("__row"))
-        joined = rows.join(places, F.col(f"__row.{id_col}").eqNullSafe(F.col("__id")))
-    else:  # repeated ids: the k-th row of an id, source and size takes the k-th place, for each epoch
-        key = [F.col(f"__row.{id_col}"), F.col("__row.source"), F.col("__words")]
-        numbered = docs.select(F.struct("*").alias("__row"), word_count().alias("__words")).withColumn(
-            "__k", F.row_number().over(Window.partitionBy(*key).orderBy("__row.text"))
-        )
-        mine = Window.partitionBy("__id", "__source", "__size", "__epoch").orderBy("__position")
-        joined = numbered.join(
-            places.withColumn("__j", F.row_number().over(mine)),
-            key[0].eqNullSafe(F.col("__id")) & key[1].eqNullSafe(F.col("__source")) & (key[2] == F.col("__size")) & (F.col("__k") == F.col("__j")),
-        )
-    spark = docs.sparkSession
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    return joined.repartitionByRange(parts, "__position", "__id").sortWithinPartitions("__position", "__id", "__epoch").select("__row.*")
+    require_columns(docs, [id_col, "text", "source"])
+    sizes = materialize(sized(docs, id_col), "sizes")
+    digits = bucket_digits(sizes.count())
+    wide = sized(docs.select(F.col(id_col).alias("__id"), "text", "source", F.struct("*").alias("__row")), "__id", ["__row"])
+    placed = offsets(wide, sizes, digits, [F.xxhash64("__row.text")]).join(targets(sizes), "skey")
+    due = [F.when((F.col("size") > 0) & (2 * (F.col("target") - _begins(e)) >= F.col("size")), F.lit(e)) for e in range(EPOCHS)]
+    places = placed.select("__row", "doc_id", "at", "source_size", "target", "cls", F.explode(F.array_compact(F.array(*due))).alias("__epoch"))
+    at = position_of((F.col("at") + F.col("__epoch") * F.col("source_size")) / F.col("target"))
+    order = ["__position", "doc_id", "__epoch"]
+    return places.withColumn("__position", at).repartitionByRange(*order).sortWithinPartitions(*order).select("__row.*")

@@ -54,9 +54,13 @@ got AS (
          CASE cls WHEN 0 THEN 1.5::DOUBLE WHEN 1 THEN 1.0::DOUBLE ELSE 0.5::DOUBLE END AS a,
          CASE cls WHEN 0 THEN 0.5::DOUBLE WHEN 1 THEN 1.0::DOUBLE ELSE 1.5::DOUBLE END AS b
   FROM placed),
-spot AS (SELECT *, ("at" / target) * (a + b) / 2.0::DOUBLE AS area FROM got)
+spot AS (
+  SELECT *, ("at" / target) * (a + b) / 2.0::DOUBLE AS area, (("at" + source_size) / target) * (a + b) / 2.0::DOUBLE AS area2
+  FROM got)
 SELECT doc_id, source, size, source_size, target, cls, "at", taken,
-       CASE WHEN taken > 0 THEN round(2.0::DOUBLE * area / (a + sqrt(a * a + 2.0::DOUBLE * (b - a) * area)), 9) END AS position
+       CASE WHEN taken > 0 THEN round(2.0::DOUBLE * area / (a + sqrt(a * a + 2.0::DOUBLE * (b - a) * area)), 9) END AS position,
+       CASE WHEN least(size, floor(target)::BIGINT - "at" - source_size) > 0
+            THEN round(2.0::DOUBLE * area2 / (a + sqrt(a * a + 2.0::DOUBLE * (b - a) * area2)), 9) END AS position_again
 FROM spot
 """
 

@@ -54,6 +54,26 @@ def test_positions_follow_the_schedule(spark):
     assert all(0 <= r["position"] <= 1 for r in got)
 
 
+def test_every_taking_has_its_position_and_rows_are_range_sorted(spark):
+    out = m.mix(documents(spark, corpus()))
+    got = out.collect()
+    for r in got:
+        again = r["taken"] > r["size"] or (r["position_again"] is not None and r["taken"] == r["size"])
+        assert (r["position"] is None) == (r["taken"] == 0)
+        assert (r["position_again"] is not None) == (r["taken"] > r["size"]) or again
+        assert r["position_again"] is None or r["position_again"] > r["position"]
+    placed = [(r["position"], r["doc_id"]) for r in got if r["position"] is not None]
+    assert placed == sorted(placed) and [r["position"] for r in got[len(placed) :]] == [None] * (len(got) - len(placed))
+    assert any(r["position_again"] is not None for r in got)
+
+
+def test_repeated_ids_are_placed_one_by_one(spark):
+    rows = [(i % 7, prose(i, 20 + i % 5), "en", f"s{i % 2}") for i in range(60)] + [(None, prose(i, 30), "en", None) for i in range(20)]
+    text = lambda rs: sorted(r["text"] for r in rs)
+    a, b = (m.arrange(documents(spark, x)).collect() for x in (rows, rows[::-1]))
+    assert text(a) == text(b) and {r["text"] for r in a} <= {r[1] for r in rows} and len(a) > 80
+
+
 def test_arranged_documents(spark):
     rows = corpus()
     df = with_clashes(documents(spark, rows))
