@@ -1,18 +1,42 @@
 """Single-task depth-first kernels over dense integer arrays, with explicit stacks and local cursors.
 
 A graph is ``(n, indptr, indices)``; a sequence is ``(pop, indptr, indices)`` where list entries are
-positions. All loops are plain Python over lists, which is faster than numpy for one element at a time.
+positions. Loops are plain Python over lists, which is faster than numpy for one element at a time; beyond
+``LISTS`` entries they run over typed arrays of 4 or 8 bytes an entry, so that memory and not speed sets the limit.
 """
 
 from __future__ import annotations
 
 import heapq
-from collections.abc import Iterable
+from array import array
+from collections.abc import Iterable, Sequence
 from dataclasses import dataclass, field
 
 import numpy as np
 
 
+LISTS = 8_000_000
+
+
+def ints(a) -> Sequence[int]:
+    """A whole-number array for a loop: a list, or a typed array if it is long."""
+    a = np.asarray(a)
+    if len(a) <= LISTS:
+        return a.tolist()
+    small = len(a) == 0 or (-(1 << 31) <= int(a.min()) and int(a.max()) < 1 << 31)
+    return array("i" if small else "q", np.ascontiguousarray(a, np.int32 if small else np.int64).tobytes())
+
+
+def filled(n: int, value: int):
+    """``n`` times the value, to be written by a loop."""
+    return [value] * n if n <= LISTS else array("q", [value]) * n
+
+
+def growing(n: int):
+    """An empty sequence that will get some ``n`` entries."""
+    return [] if n <= LISTS else array("q")
+
+
 def csr(n: int, src: np.ndarray, *cols: np.ndarray) -> tuple[np.ndarray, ...]:
     """``indptr`` and the columns grouped by ``src``; the given order stays within a vertex."""
     order = np.argsort(src, kind="stable")
@@ -25,13 +49,13 @@ def csr(n: int, src: np.ndarray, *cols: np.ndarray) -> tuple[np.ndarray, ...]:
 class Forest:
     """A depth-first forest in visit order: everything is indexed by position."""
 
-    vertex: list[int] = field(default_factory=list)
-    pop: list[int] = field(default_factory=list)
-    parent: list[int] = field(default_factory=list)
-    depth: list[int] = field(default_factory=list)
-    root: list[int] = field(default_factory=list)
-    phase: list[int] = field(default_factory=list)
-    tree_edge: list[int] = field(default_factory=list)  # number of the edge from the parent, -1 at roots
+    vertex: Sequence[int] = field(default_factory=list)
+    pop: Sequence[int] = field(default_factory=list)
+    parent: Sequence[int] = field(default_factory=list)
+    depth: Sequence[int] = field(default_factory=list)
+    root: Sequence[int] = field(default_factory=list)
+    phase: Sequence[int] = field(default_factory=list)
+    tree_edge: Sequence[int] = field(default_factory=list)  # number of the edge from the parent, -1 at roots
     rest_pos: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))  # source positions of the other edges, ascending
     rest_edge: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))  # and their numbers, in list order
 
@@ -50,13 +74,12 @@ def grow(n: int, indptr: list[int], indices: list[int], roots: Iterable[tuple[in
     The loop keeps three things per vertex (order, parent, tree edge) and passes over visited targets;
     depth, root, phase and the other edges follow from those in whole arrays.
     """
-    out = Forest()
-    where = [-1] * n
+    out = Forest(growing(n), parent=growing(n), tree_edge=growing(n))
+    where = filled(n, -1)
     order, parent, tree_edge, heads = out.vertex, out.parent, out.tree_edge, []
-    pop = [0] * n
+    pop = filled(n, 0)
     step = _step_connected(indptr, indices, where, order, window, both) if window else None
-    cursor = list(indptr[:n])
-    ends = indptr[1:]
+    cursor, ends = indptr[:n], indptr[1:]
     for phase, r in roots:
         if where[r] >= 0:
             continue
@@ -88,19 +111,20 @@ def grow(n: int, indptr: list[int], indices: list[int], roots: Iterable[tuple[in
                 pop[where[u]] = len(order)
                 stack.pop()
     out.pop = pop[: len(order)]
-    depth: list[int] = []
+    depth = growing(n)
     for p in parent:
         depth.append(depth[p] + 1 if p >= 0 else 0)
     out.depth = depth
     if order:
         lengths = np.diff([*(h for h, _ in heads), len(order)])
-        out.root = np.repeat([h for h, _ in heads], lengths).tolist()
-        out.phase = np.repeat([p for _, p in heads], lengths).tolist()
-        first, last = np.asarray(indptr[:n])[order], np.asarray(ends)[order]
+        out.root, out.phase = (ints(np.repeat(np.array(x, np.int64), lengths)) for x in zip(*heads, strict=True))
+        at, up_to = np.asarray(indptr), np.asarray(order)
+        first, last = at[:n][up_to], at[1:][up_to]
         source = np.repeat(np.arange(len(order)), last - first)
         edge = np.arange(len(source)) - np.repeat(np.cumsum(last - first) - (last - first), last - first) + np.repeat(first, last - first)
         tree = np.zeros(max(1, len(indices)), bool)
-        tree[[e for e in tree_edge if e >= 0]] = True
+        taken = np.asarray(tree_edge)
+        tree[taken[taken >= 0]] = True
         beside = ~tree[edge] if len(edge) else np.zeros(0, bool)
         out.rest_pos, out.rest_edge = source[beside], edge[beside]
     return out
@@ -150,17 +174,17 @@ class Trace:
 class SequenceWalker:
     """Runs on one packed sequence; the visited marks are cleared by the list of what was touched."""
 
-    def __init__(self, pop: list[int], indptr: list[int], indices: list[int], cut: list[bool] | None = None,
-                 tree_ord: list[int] | None = None, list_ord: list[int] | None = None) -> None:
+    def __init__(self, pop: Sequence[int], indptr: Sequence[int], indices: Sequence[int], cut: list[bool] | None = None,
+                 tree_ord: Sequence[int] | None = None, list_ord: Sequence[int] | None = None) -> None:
         self.pop, self.indptr, self.indices = pop, indptr, indices
         self.cut, self.tree_ord, self.list_ord = cut, tree_ord, list_ord
-        self.seen = bytearray(len(pop))
-        self.kids: np.ndarray | None = None
+        self.seen = bytearray(len(pop) + 1)
+        self.shape: _Shape | None = None
 
     def run(self, sources: Iterable[int], visit: str = "sf", trace: Trace | None = None) -> tuple[list[int], Counts]:
         """Visit order from the sources, one after the other. visit: sf, af or ordered."""
-        if visit == "sf" and trace is None and self.cut is None:
-            return self._sequence_first(sources)
+        if visit in ("sf", "af") and trace is None and self.cut is None:
+            return self._plain(sources, visit)
         pop, indptr, indices, cut, seen, n = self.pop, self.indptr, self.indices, self.cut, self.seen, len(self.pop)
         order: list[int] = []
         c = Counts()
@@ -222,70 +246,211 @@ class SequenceWalker:
         return order, c
 
 
-    def _sequence_first(self, sources: Iterable[int]) -> tuple[list[int], Counts]:
-        """The sequence-first rule alone, in a loop without counters.
+    def _plain(self, sources: Iterable[int], visit: str) -> tuple[list[int], Counts]:
+        """The same runs in loops without counters; the counts follow from what was visited.
 
-        Descending along the sequence is a run of the inner loop; a vertex's list is looked at once its
-        tree children are done. Every child and list entry of a visited vertex is tested exactly once, so the
-        counts follow from what was visited.
+        Every child and list entry of a visited vertex is tested exactly once.
         """
-        pop, indptr, indices, seen = self.pop, self.indptr, self.indices, self.seen
-        n = len(pop)
-        far = [*pop, n + 1]  # a place after the last, below no vertex
-        order: list[int] = []
-        visit = order.append
-        started = by_list = 0
+        if self.shape is None:
+            self.shape = _Shape(self.pop, self.indptr, self.indices)
+        shape, seen, order, started, by_list = self.shape, self.seen, [], 0, 0
+        search = _adjacency_first if visit == "af" else _sequence_first_by_runs if shape.dense else _sequence_first
         for s in sources:
-            if seen[s]:
-                continue
-            started += 1
-            seen[s] = 1
-            visit(s)
-            frames: list[tuple[int, int, int]] = []
-            u, t, k = s, s + 1, indptr[s]
-            while True:
-                end = far[u]
-                while far[t] <= end:
-                    if seen[t]:
-                        t = far[t]
-                        continue
-                    frames.append((u, far[t], k))
-                    u, end = t, far[t]
-                    seen[t] = 1
-                    visit(t)
-                    k = indptr[t]
-                    t += 1
-                last = indptr[u + 1]
-                while k < last and seen[indices[k]]:
-                    k += 1
-                if k < last:
-                    frames.append((u, t, k + 1))
-                    u = indices[k]
-                    by_list += 1
-                    seen[u] = 1
-                    visit(u)
-                    t, k = u + 1, indptr[u]
-                elif frames:
-                    u, t, k = frames.pop()
-                else:
-                    break
+            if not seen[s]:
+                started += 1
+                by_list += search(s, shape, self.indptr, self.indices, seen, order)
+        _clear(seen, order)
+        o = np.array(order, np.int64)
+        tests = int(shape.children[o].sum())
+        forward = int(np.count_nonzero(np.diff(o) == 1))
+        return order, Counts(len(order), tests, len(order) - started - by_list, int(shape.listed[o].sum()), by_list, forward)
+
+
+def _clear(seen: bytearray, order: list[int]) -> None:
+    if len(order) > len(seen) // 64:
+        seen[:] = bytes(len(seen))
+    else:
         for u in order:
             seen[u] = 0
-        if self.kids is None:
-            up = np.array(parents_from_intervals(pop), np.int64)
-            self.kids = np.bincount(up[up >= 0], minlength=n)
-            self.listed = np.diff(np.asarray(indptr))
-        o = np.array(order, np.int64)
-        c = Counts(
-            len(order), int(self.kids[o].sum()), len(order) - started - by_list, int(self.listed[o].sum()), by_list, int(np.count_nonzero(np.diff(o) == 1))
-        )
-        return order, c
+
+
+class _Shape:
+    """What the loops look up in a sequence; it depends on the intervals and the lengths of the lists alone."""
+
+    def __init__(self, pop: Sequence[int], indptr: Sequence[int], indices: Sequence[int]) -> None:
+        n = self.n = len(pop)
+        p, self.listed = np.asarray(pop, np.int64), np.diff(np.asarray(indptr, np.int64))
+        beyond = np.append(p, n + 1)  # a place after the last, below no vertex
+        after = beyond[1:]
+        inner = after <= p  # the next position is a child
+        several = inner & (beyond[np.minimum(after, n)] <= p)
+        self.far = ints(beyond)
+        self.several = bytearray(several.astype(np.uint8).tobytes())  # has a second child
+        self.busy = bytearray((several | (self.listed > 0)).astype(np.uint8).tobytes())  # has something to test after its first child
+        leaves = np.flatnonzero(~inner)
+        #: Where the run of first children that begins at a position ends.
+        self.run_end = ints(leaves[np.searchsorted(leaves, np.arange(n))] + 1) if n else []
+        up = np.array(parents_from_intervals(pop), np.int64)
+        self.children = np.bincount(up[up >= 0], minlength=n)
+        self.dense = len(indices) >= 4 * n
+        if self.dense:  # entries lie in the order of positions, so those of a run are one slice
+            self.entries = np.asarray(indices)
+            self.owner = np.repeat(np.arange(n), self.listed)
+            self.ones = b"\1" * n
+
+
+def _sequence_first(s: int, shape: _Shape, indptr, indices, seen: bytearray, order: list[int]) -> int:
+    """Tree children first, vertex by vertex; a vertex with nothing left to test is not stacked. Returns visits by list."""
+    far, busy, n = shape.far, shape.busy, shape.n
+    visit = order.append
+    frames: list[tuple[int, int, int]] = []
+    push, back = frames.append, frames.pop
+    by_list = 0
+    seen[s] = 1
+    visit(s)
+    u, t, k = s, s + 1, indptr[s]
+    while True:
+        end = far[u]
+        while far[t] <= end:
+            if seen[t]:
+                t = far[t]
+            else:
+                end = far[t]
+                if busy[u]:
+                    push((u, end, k))
+                u = t
+                seen[t] = 1
+                visit(t)
+                k = indptr[t]
+                t += 1
+        last = indptr[u + 1]
+        while k < last and seen[indices[k]]:
+            k += 1
+        if k < last:
+            v = indices[k]
+            k += 1
+            if k < last:
+                push((u, n, k))
+            by_list += 1
+            u = v
+            seen[u] = 1
+            visit(u)
+            t, k = u + 1, indptr[u]
+        elif frames:
+            u, t, k = back()
+        else:
+            return by_list
+
+
+def _sequence_first_by_runs(s: int, shape: _Shape, indptr, indices, seen: bytearray, order: list[int], window: int = 64) -> int:
+    """The same order, run by run, for sequences with long lists.
+
+    A run of first children is one stretch of positions: it is visited as far as it is unvisited in one step, and
+    stacked as one frame ``(lowest, present, child, list place)``. On the way back the lists of up to ``window``
+    vertices of a run, one slice of the entries, are looked through at once for the last one with an unvisited
+    target; vertices above that one, unless they have a second child, are done. Returns visits by list.
+    """
+    far, several, run_end, n = shape.far, shape.several, shape.run_end, shape.n
+    entries, owner, ones = shape.entries, shape.owner, shape.ones
+    marks = np.frombuffer(seen, np.uint8)
+    visit, extend = order.append, order.extend
+    first_seen, last_several = seen.find, several.rfind
+    frames: list[tuple[int, int, int, int]] = []
+    push, back = frames.append, frames.pop
+    by_list = 0
+    seen[s] = 1
+    visit(s)
+    low = u = s
+    t, k = s + 1, indptr[s]
+    while True:
+        end = far[u]
+        while far[t] <= end:
+            if seen[t]:
+                t = far[t]
+                continue
+            push((low, u, far[t], k))
+            stop = run_end[t]
+            to = first_seen(1, t + 1, stop)
+            if to < 0:
+                to = stop
+            seen[t:to] = ones[t:to]
+            extend(range(t, to))
+            low, u = t, to - 1
+            t, k, end = (far[to] if to < stop else n), indptr[u], far[u]
+        while True:
+            last = indptr[u + 1]
+            while k < last and seen[indices[k]]:
+                k += 1
+            if k < last:
+                push((low, u, n, k + 1))
+                low = u = indices[k]
+                by_list += 1
+                seen[u] = 1
+                visit(u)
+                t, k = u + 1, indptr[u]
+                break
+            if u > low:
+                bottom = max(low, u - window)
+                begin = indptr[bottom]
+                at = marks[entries[begin : indptr[u]]].tobytes().rfind(0)
+                left = max(int(owner[begin + at]) if at >= 0 else -1, last_several(1, bottom, u))
+                if left >= 0:
+                    u = left
+                    k = indptr[u]
+                    if several[u]:
+                        t = far[u + 1]
+                        break
+                    continue
+                if bottom > low:
+                    u = bottom
+                    k = indptr[u + 1]
+                    continue
+            if not frames:
+                return by_list
+            low, u, t, k = back()
+            if far[t] <= far[u]:
+                break
+
+
+def _adjacency_first(s: int, shape: _Shape, indptr, indices, seen: bytearray, order: list[int]) -> int:
+    """List entries first, then tree children. Returns visits by list."""
+    far = shape.far
+    visit = order.append
+    frames: list[tuple[int, int, int]] = []
+    push, back = frames.append, frames.pop
+    by_list = 0
+    seen[s] = 1
+    visit(s)
+    u, t, k = s, s + 1, indptr[s]
+    while True:
+        last = indptr[u + 1]
+        while k < last and seen[indices[k]]:
+            k += 1
+        if k < last:
+            push((u, t, k + 1))
+            u = indices[k]
+            by_list += 1
+        else:
+            end = far[u]
+            while far[t] <= end and seen[t]:
+                t = far[t]
+            if far[t] > end:
+                if not frames:
+                    return by_list
+                u, t, k = back()
+                continue
+            if far[far[t]] <= end:  # a later child is left
+                push((u, far[t], last))
+            u = t
+        seen[u] = 1
+        visit(u)
+        t, k = u + 1, indptr[u]
 
 
 class ClassicWalker:
     """Plain depth-first search over adjacency lists, vertices named by their rank."""
 
-    def __init__(self, indptr: list[int], indices: list[int]) -> None:
+    def __init__(self, indptr: Sequence[int], indices: Sequence[int]) -> None:
         self.indptr, self.indices = indptr, indices
         self.seen = bytearray(len(indptr) - 1)
         self.listed: np.ndarray | None = None
@@ -334,10 +499,12 @@ class ClassicWalker:
 
 
     def _plain(self, sources: Iterable[int]) -> tuple[list[int], Counts]:
-        """The same search in a loop without counters; the counts follow from what was visited."""
+        """The same search in a loop without counters; a vertex whose list is used up is not stacked."""
         indptr, indices, seen = self.indptr, self.indices, self.seen
         order: list[int] = []
         visit = order.append
+        frames: list[tuple[int, int]] = []
+        push, back = frames.append, frames.pop
         started = 0
         for s in sources:
             if seen[s]:
@@ -345,23 +512,23 @@ class ClassicWalker:
             started += 1
             seen[s] = 1
             visit(s)
-            frames: list[tuple[int, int]] = []
             k, last = indptr[s], indptr[s + 1]
             while True:
                 while k < last and seen[indices[k]]:
                     k += 1
                 if k < last:
-                    frames.append((k + 1, last))
                     u = indices[k]
+                    k += 1
+                    if k < last:
+                        push((k, last))
                     seen[u] = 1
                     visit(u)
                     k, last = indptr[u], indptr[u + 1]
                 elif frames:
-                    k, last = frames.pop()
+                    k, last = back()
                 else:
                     break
-        for u in order:
-            seen[u] = 0
+        _clear(seen, order)
         if self.listed is None:
             self.listed = np.diff(np.asarray(indptr))
         o = np.array(order, np.int64)

@@ -26,6 +26,35 @@ def lists_of(f, indices):
     return k.csr(n, src, dst)
 
 
+def by_runs(walker, s, window):
+    shape = walker.shape
+    if not shape.dense:
+        shape.entries, shape.owner = np.array(walker.indices, np.int64), np.repeat(np.arange(shape.n), shape.listed)
+        shape.ones = b"\1" * shape.n
+    seen, order = bytearray(shape.n + 1), []
+    k._sequence_first_by_runs(s, shape, walker.indptr, walker.indices, seen, order, window)
+    assert sum(seen) == len(order)
+    return order
+
+
+def test_long_arrays_are_typed(monkeypatch):
+    n, edges = random_digraph(5, 40, 0.2)
+    want, indptr, indices = grown(n, edges)
+    monkeypatch.setattr(k, "LISTS", 4)
+    ip, ix = k.ints(indptr), k.ints(indices)
+    assert not isinstance(ip, list) and ip.itemsize == 4
+    entered = {b for _, b in edges}
+    got = k.grow(n, ip, ix, [(int(v in entered), v) for v in two_phase(n, edges)])
+    for name in ("vertex", "pop", "parent", "depth", "root", "phase", "tree_edge"):
+        assert list(getattr(got, name)) == list(getattr(want, name)) and not isinstance(getattr(got, name), list)
+    at, rest = lists_of(want, indices)
+    a = k.SequenceWalker(k.ints(want.pop), k.ints(at), k.ints(rest))
+    b = k.SequenceWalker(list(want.pop), at.tolist(), rest.tolist())
+    for v in range(n):
+        assert a.run([v], "sf") == b.run([v], "sf") and a.run([v], "af") == b.run([v], "af")
+    assert list(k.replay_scc(k.ints(want.pop), k.ints(at), k.ints(rest))) == list(k.replay_scc(list(want.pop), at.tolist(), rest.tolist()))
+
+
 @pytest.mark.parametrize("seed", SEEDS)
 def test_forest_traversals_and_components(seed):
     n, edges = random_digraph(seed, parallel=seed % 3 == 0)
@@ -44,6 +73,8 @@ def test_forest_traversals_and_components(seed):
             got, counts = walker.run([s], visit)
             assert {f.vertex[p] for p in got} == reach[f.vertex[s]] and counts.visited == len(got)
             assert walker.run([s], visit, k.Trace()) == (got, counts)  # the loop with counters agrees
+        for window in (1, 2, 64):  # and so does the one that goes by runs, made for long lists
+            assert by_runs(walker, s, window) == walker.run([s], "sf")[0]
     whole, counts = walker.run(range(n), "sf")
     assert whole == list(range(n)) and counts.tree_true == counts.tree_tests and counts.list_true == 0
     raw = k.replay_scc(f.pop, indptr.tolist(), rest.tolist())
