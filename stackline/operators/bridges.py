@@ -11,7 +11,7 @@ from stackline.operators import kernels
 from stackline.operators.scans import running
 from stackline.operators.scc import NotAdmitted, admit, local_parents, local_pops, per_bucket
 from stackline.operators.sequence import Sequence, classify_edges
-from stackline.operators.traverse import pack_graph
+from stackline.operators.traverse import on_graph
 from stackline.runtime import materialize
 from stackline.sources.graphs import Graph, dense_rank
 
@@ -123,7 +123,7 @@ def bridges_certificate(g: Graph, task_limit: int = 4_000_000, buckets: int | No
         vid, flat = np.unique(np.concatenate([t["u"].to_numpy(), t["v"].to_numpy()]), return_inverse=True)
         a, b = flat[: t.num_rows], flat[t.num_rows :]
         indptr, indices = kernels.csr(len(vid), np.concatenate([a, b]), np.concatenate([b, a]))
-        number, low, parent = kernels.classic_low(len(vid), indptr.tolist(), indices.tolist())
+        number, low, parent = kernels.classic_low(len(vid), kernels.ints(indptr), kernels.ints(indices))
         x = np.array([v for v, p in enumerate(parent) if p >= 0 and low[v] == number[v]], np.int64)
         y = np.array(parent, np.int64)[x]
         return pa.table({"u": np.minimum(vid[x], vid[y]), "v": np.maximum(vid[x], vid[y])})
@@ -140,11 +140,15 @@ def _root(up: dict[int, int], x: int) -> int:
 
 
 def bridges_classic(g: Graph, perm: DataFrame) -> DataFrame:
-    """``(u, v)`` by the plain low-link search on a relabelled symmetrised graph."""
-    p = pack_graph(g, perm)
-    number, low, parent = kernels.classic_low(len(p.vid), p.indptr.tolist(), p.indices.tolist())
-    rows = [(int(min(p.vid[v], p.vid[u])), int(max(p.vid[v], p.vid[u]))) for v, u in enumerate(parent) if u >= 0 and low[v] == number[v]]
-    return g.spark.createDataFrame(pa.table({"u": pa.array([r[0] for r in rows], pa.int64()), "v": pa.array([r[1] for r in rows], pa.int64())}))
+    """``(u, v)`` by the plain low-link search on a relabelled symmetrised graph, in one task."""
+
+    def kernel(p):
+        number, low, parent = (np.asarray(x, np.int64) for x in kernels.classic_low(len(p.vid), kernels.ints(p.indptr), kernels.ints(p.indices)))
+        v = np.flatnonzero((parent >= 0) & (low == number)) if len(parent) else np.zeros(0, np.int64)
+        a, b = p.vid[v], p.vid[parent[v]]
+        return pa.table({"u": np.minimum(a, b), "v": np.maximum(a, b)})
+
+    return on_graph(g, perm, kernel, "u long, v long")
 
 
 def articulation_points(s: Sequence) -> DataFrame:

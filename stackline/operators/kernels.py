@@ -546,10 +546,10 @@ def replay_scc(pop: list[int], indptr: list[int], indices: list[int]) -> list[in
     at, to = np.asarray(indptr, np.int64), np.asarray(indices, np.int64)
     source = np.repeat(np.arange(n), np.diff(at)) if n else np.zeros(0, np.int64)
     back = to < source
-    starts = np.concatenate([[0], np.cumsum(np.bincount(source[back], minlength=n))]).tolist() if n else [0]
-    targets = to[back].tolist()
-    low = list(range(n))
-    comp = [-1] * n  # -1 as long as the position is on the side stack
+    starts = ints(np.concatenate([[0], np.cumsum(np.bincount(source[back], minlength=n))])) if n else [0]
+    targets = ints(to[back])
+    low = ints(np.arange(n))
+    comp = filled(n, -1)  # -1 as long as the position is on the side stack
     side: list[int] = []
     open_: list[int] = []
 

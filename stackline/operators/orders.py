@@ -9,11 +9,14 @@ from pyspark.sql import functions as F
 
 from stackline.operators import kernels
 from stackline.operators.sequence import build_sequence
-from stackline.operators.traverse import PACK_LIMIT
 from stackline.runtime import materialize
 from stackline.sources.graphs import Graph, degrees, dense_rank
 
 
+#: Vertices plus edges of one window-order kernel, whose lists of neighbours are Python lists.
+WINDOW_LIMIT = 20_000_000
+
+
 def _by(rows: DataFrame, *keys: Column) -> DataFrame:
     keyed = rows.select("vid", F.struct(*(k.alias(f"k{i}") for i, k in enumerate(keys))).alias("key"))
     return dense_rank(keyed, "key", "rank").select("vid", "rank")
@@ -58,7 +61,7 @@ def order_window(g: Graph, window: int = 5, max_degree: int | None = None, block
     One block while the graph fits a task; else blocks by hash, scored on the edges within them.
     """
     n, m = g.vertices.count(), g.edges.count()
-    blocks = blocks or (1 if n + m <= PACK_LIMIT else -(-(n + m) // (PACK_LIMIT // 4)))
+    blocks = blocks or (1 if n + m <= WINDOW_LIMIT else -(-(n + m) // (WINDOW_LIMIT // 4)))
     block = (F.pmod(F.xxhash64("vid"), F.lit(blocks)) if blocks > 1 else F.lit(0)).cast("long").alias("block")
     v = g.vertices.select("vid", block)
     e = g.edges.join(v.withColumnRenamed("vid", "src"), "src").join(v.withColumnsRenamed({"vid": "dst", "block": "other"}), "dst").filter("block = other")

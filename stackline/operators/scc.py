@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from stackline.operators import kernels
 from stackline.operators.components import wcc
 from stackline.operators.sequence import Sequence, build_sequence
-from stackline.operators.traverse import TooLarge, pack, pack_graph
+from stackline.operators.traverse import TooLarge, on_graph
 from stackline.runtime import materialize
 from stackline.sources.graphs import Graph
 
@@ -49,7 +49,7 @@ def per_bucket(s: Sequence, kernel, schema: str) -> DataFrame:
         else:
             src = dst = np.zeros(0, np.int64)
         indptr, indices = kernels.csr(len(pos), src, dst)
-        return kernel(pos, v, indptr.tolist(), indices.tolist())
+        return kernel(pos, v, kernels.ints(indptr), kernels.ints(indices))
 
     rest = rest.withColumnRenamed("bucket", "home")  # a name of its own: both sides come from one frame
     return seq.groupBy("bucket").cogroup(rest.groupBy("home")).applyInArrow(lambda v, e: over(v, e), schema)
@@ -57,12 +57,12 @@ def per_bucket(s: Sequence, kernel, schema: str) -> DataFrame:
 
 def local_pops(pos: np.ndarray, v: pa.Table) -> list[int]:
     """Pops as places in ``pos``: subtrees are contiguous there too."""
-    return np.searchsorted(pos, v["pop"].to_numpy()).tolist()
+    return kernels.ints(np.searchsorted(pos, v["pop"].to_numpy()))
 
 
 def local_parents(pos: np.ndarray, v: pa.Table) -> list[int]:
     up = v["parent_pos"].fill_null(-1).to_numpy()
-    return np.where(up < 0, -1, np.searchsorted(pos, up)).tolist()
+    return kernels.ints(np.where(up < 0, -1, np.searchsorted(pos, up)))
 
 
 def admit(s: Sequence) -> None:
@@ -88,20 +88,26 @@ def scc_replay(s: Sequence) -> DataFrame:
     return canonical(per_bucket(s, kernel, "vid long, raw long"))
 
 
-def scc_guarded(s: Sequence, limit: int | None = None) -> DataFrame:
-    """``(vid, scc)`` on any sequence, patched ones included; the packed form must fit one task."""
-    p = pack(s) if limit is None else pack(s, limit)
-    live = s.seq.select("vid", "live")
-    comp = np.array(kernels.guarded_scc(p.walker(), range(len(p.vid))), np.int64)
-    rows = s.spark.createDataFrame(pa.table({"vid": pa.array(p.vid, pa.int64()), "raw": pa.array(comp, pa.int64())}))
-    return canonical(rows.join(live.filter("live"), "vid", "left_semi"))
+def scc_guarded(s: Sequence) -> DataFrame:
+    """``(vid, scc)`` on any sequence, patched ones included: both sites test for visited."""
+
+    def kernel(pos, v, indptr, indices):
+        cut = (~v["tedge"].to_numpy(zero_copy_only=False).astype(bool)).tolist()
+        comp = np.array(kernels.guarded_scc(kernels.SequenceWalker(local_pops(pos, v), indptr, indices, cut), range(len(pos))), np.int64)
+        live = v["live"].to_numpy(zero_copy_only=False).astype(bool)
+        return pa.table({"vid": v["vid"].to_numpy()[live], "raw": (pos[comp] if len(pos) else pos)[live]})
+
+    return canonical(materialize(per_bucket(s, kernel, "vid long, raw long"), "guarded"))
 
 
 def scc_classic(g: Graph, perm: DataFrame) -> DataFrame:
-    """``(vid, scc)`` by the plain low-link search on a relabelled graph."""
-    p = pack_graph(g, perm)
-    comp = kernels.lowlink_scc(len(p.vid), p.indptr.tolist(), p.indices.tolist())
-    return canonical(g.spark.createDataFrame(pa.table({"vid": pa.array(p.vid, pa.int64()), "raw": pa.array(comp, pa.int64())})))
+    """``(vid, scc)`` by the plain low-link search on a relabelled graph, in one task."""
+
+    def kernel(p):
+        comp = kernels.lowlink_scc(len(p.vid), kernels.ints(p.indptr), kernels.ints(p.indices))
+        return pa.table({"vid": pa.array(p.vid, pa.int64()), "raw": pa.array(np.asarray(comp, np.int64))})
+
+    return canonical(materialize(on_graph(g, perm, kernel, "vid long, raw long"), "classic"))
 
 
 def _spread(edges: DataFrame, labels: DataFrame, how, max_rounds: int = 10_000) -> DataFrame:

@@ -8,8 +8,8 @@ Tiers:
 ``whole``: vertices and edges fit one task, one kernel run makes the sequence;
 ``component``: each weakly connected component fits one task, and since a tree never leaves its
 component, trees sorted by (phase, root) and laid end to end are the same sequence;
-``block``: neither fits; a forest per block of vertices, edges across blocks are non-tree;
-``semi_external``: the vertices fit one task, the edges do not; rounds of restructuring.
+``semi_external``: the vertices fit one task, the edges do not; rounds of restructuring a forest, each in one task;
+``block``: nothing fits; a forest per block of vertices, edges across blocks are non-tree.
 """
 
 from __future__ import annotations
@@ -28,10 +28,12 @@ from stackline.operators.scans import covering, running
 from stackline.runtime import materialize
 from stackline.sources.graphs import Graph, dense_rank, graph, normalize
 
-#: Vertices plus edges that one task takes: about 200 bytes each in a kernel's lists.
+#: Vertices plus edges up to which components are not looked for.
 WHOLE_LIMIT = 2_000_000
-TASK_LIMIT = 8_000_000
-VERTEX_LIMIT = 20_000_000
+#: Vertices plus edges that one task takes: typed arrays and their Arrow input are about 80 bytes each.
+TASK_LIMIT = 80_000_000
+#: Vertices whose forest one task takes, at about 150 bytes each.
+VERTEX_LIMIT = 50_000_000
 
 
 @dataclass(frozen=True)
@@ -49,7 +51,7 @@ class Sequence:
         return self.seq.sparkSession
 
 
-def plan_tier(g: Graph, whole: int = WHOLE_LIMIT, task: int = TASK_LIMIT) -> tuple[str, DataFrame | None]:
+def plan_tier(g: Graph, whole: int = WHOLE_LIMIT, task: int = TASK_LIMIT, vertices: int = VERTEX_LIMIT) -> tuple[str, DataFrame | None]:
     """Tier by counts alone; components are only found when the whole is too large for one task."""
     n, m = g.vertices.count(), g.edges.count()
     if n + m <= whole:
@@ -60,7 +62,7 @@ def plan_tier(g: Graph, whole: int = WHOLE_LIMIT, task: int = TASK_LIMIT) -> tup
         g.edges.join(comp.withColumnRenamed("vid", "src"), "src").groupBy("comp").count().join(size, "comp", "right")
         .agg(F.max(F.coalesce("count", F.lit(0)) + F.col("c"))).first()[0]
     )
-    return ("component" if load <= task else "block"), comp
+    return ("component" if load <= task else "semi_external" if n <= vertices else "block"), comp
 
 
 def _roots(g: Graph, roots) -> DataFrame:
@@ -84,6 +86,30 @@ def _roots(g: Graph, roots) -> DataFrame:
     return listed.join(g.vertices.select("vid"), "vid", "left_semi")
 
 
+_BARE = "pos long, vid long, pop long, parent_pos long, depth int, root_pos long, phase tinyint"
+
+
+def _regrown(vertices: pa.Table, edges: pa.Table) -> pa.Table:
+    """The forest of these roots (those with a phase, by phase and rank) over few edges, in visit order."""
+    vertices = vertices.sort_by("vid")
+    vid = vertices["vid"].to_numpy()
+    phase, rk = (vertices[c].fill_null(-1).to_numpy() for c in ("phase", "rk"))
+    if edges.num_rows:
+        edges = edges.sort_by([("src", "ascending"), ("late", "ascending"), ("key", "ascending")])
+    src, dst = (np.searchsorted(vid, edges[c].to_numpy()) for c in ("src", "dst"))
+    indptr, indices = kernels.csr(len(vid), src, dst)
+    may = np.flatnonzero(phase >= 0)
+    may = may[np.lexsort((rk[may], phase[may]))]
+    # Roots keep their order: in later rounds the rank is the earlier position, whatever the phase.
+    f = kernels.grow(len(vid), kernels.ints(indptr), kernels.ints(indices), zip(phase[may].tolist(), may.tolist(), strict=True))
+    vertex, up = np.array(f.vertex, np.int64), np.array(f.parent, np.int64)
+    return pa.table({
+        "pos": pa.array(np.arange(len(vertex))), "vid": pa.array(vid[vertex], pa.int64()), "pop": pa.array(np.array(f.pop, np.int64)),
+        "parent_pos": pa.array(up, pa.int64(), mask=up < 0), "depth": pa.array(np.array(f.depth, np.int32)),
+        "root_pos": pa.array(np.array(f.root, np.int64)), "phase": pa.array(np.array(f.phase, np.int8)),
+    })
+
+
 _REC = "rec int, a long, b long, c long, d long, e long, f long, g long, h long"
 
 
@@ -107,7 +133,7 @@ def _forest(window: int | None):
             for s, d in zip(src.tolist(), dst.tolist(), strict=True):
                 both[s].add(d)
                 both[d].add(s)
-        f = kernels.grow(len(vid), indptr.tolist(), indices.tolist(), [(int(phase[v]), int(v)) for v in may], window, both)
+        f = kernels.grow(len(vid), kernels.ints(indptr), kernels.ints(indices), zip(phase[may].tolist(), may.tolist(), strict=True), window, both)
         root = np.array(f.root, np.int64)
         at = np.full(len(vid), -1, np.int64)
         at[f.vertex] = np.arange(len(f.vertex))
@@ -137,9 +163,12 @@ def _forest(window: int | None):
 
 
 def build_sequence(g: Graph, roots="two_phase", child_rule: str = "adjacency", tier: str = "auto", window: int = 5,
-                   blocks: int | None = None, max_rounds: int = 64, batch: int = 1_000_000) -> Sequence:
+                   blocks: int | None = None, max_rounds: int = 64, batch: int = 1_000_000, place: DataFrame | None = None) -> Sequence:
     """Sequence of a graph; see the module for tiers.
 
+    place: ``(vid, bucket)`` of the block tier, for instance by host or community; by default ranges of vertices, and
+    as few blocks as fit tasks, since every edge between blocks is lost to the forest.
+
     roots: ``two_phase`` (vertices without in-edges first, then the rest), ``label``, ``source_scc``
     (one root per source component, the least number of trees), or a list of vertices, which covers
     only what they reach. child_rule: ``adjacency`` (list order), ``weight`` (least weight first), or
@@ -162,7 +191,10 @@ def build_sequence(g: Graph, roots="two_phase", child_rule: str = "adjacency", t
     elif tier == "component":
         place = comp.select("vid", F.pmod(F.xxhash64("comp"), F.lit(4 * parts)).cast("int").alias("bucket"))
     elif tier == "block":
-        place = g.vertices.select("vid", F.pmod(F.xxhash64("vid"), F.lit(blocks or 4 * parts)).cast("int").alias("bucket"))
+        if place is None:
+            if blocks is None:
+                blocks = max(2, -(-2 * (g.vertices.count() + g.edges.count()) // TASK_LIMIT))
+            place = g.vertices.select("vid").repartitionByRange(blocks, "vid").select("vid", F.spark_partition_id().alias("bucket"))
     else:
         raise ValueError(f"no tier {tier}")
     if tier != "whole":
@@ -222,44 +254,32 @@ def _stitch(rows: DataFrame, order: dict[int, int] | None) -> tuple[DataFrame, D
 def _semi_external(g: Graph, roots, max_rounds: int, batch: int) -> Sequence:
     """Spanning forest in one task, edges outside: take offenders pop(u) <= pos(v) in batches, grow again.
 
-    Old children come first. If offenders are left after ``max_rounds``, the block tier is used.
+    Old children come first. Edges that offended once stay in the task as long as it has room, so they do not
+    come back. Each round is one task over the forest and those edges, and a table; the driver sees counts only. If
+    offenders are left after ``max_rounds``, the block tier is used.
     """
-    spark = g.spark
     if g.vertices.count() > VERTEX_LIMIT:
         return build_sequence(g, roots, tier="block")
-    listed = _roots(g, roots).toPandas()  # one row per vertex, within VERTEX_LIMIT
-    vid = np.sort(g.vertices.toPandas()["vid"].to_numpy())
-    listed = listed.sort_values(["phase", "rk"])
-    start = np.searchsorted(vid, listed["vid"].to_numpy())
-    phase = listed["phase"].to_numpy()
-    tree_src, tree_dst = np.zeros(0, np.int64), np.zeros(0, np.int64)
-    roots_now = list(zip(phase.tolist(), start.tolist(), strict=True))
+    start = materialize(_roots(g, roots).select("vid", F.col("phase").cast("long").alias("phase"), F.col("rk").cast("long").alias("rk")), "roots")
+    vertices = materialize(g.vertices.select("vid", F.lit(0).alias("all")), "vertices")
+    none = "src long, dst long, late int, key long"
+    forest, bare, held, size = g.spark.createDataFrame([], none), None, None, 0
     for _ in range(max_rounds):
-        indptr, indices = kernels.csr(len(vid), tree_src, tree_dst)
-        f = kernels.grow(len(vid), indptr.tolist(), indices.tolist(), roots_now)
-        vertex, up = np.array(f.vertex, np.int64), np.array(f.parent, np.int64)
-        here = spark.createDataFrame(
-            pa.table({"vid": vid[vertex], "pos": np.arange(len(vertex)), "pop": np.array(f.pop, np.int64)})
-        )
-        a = here.withColumnsRenamed({"vid": "src", "pop": "pop_u"}).drop("pos")
-        b = here.withColumnsRenamed({"vid": "dst", "pos": "pos_v"}).drop("pop")
-        bad = g.edges.join(a, "src").join(b, "dst").filter("pop_u <= pos_v").select("src", "dst").orderBy("src", "dst").limit(batch).toPandas()
-        inner = up >= 0
-        tree_src, tree_dst = vertex[up[inner]], vertex[inner]
-        if not len(bad):
+        given = vertices.join(start, "vid", "left").groupBy("all").cogroup(forest.withColumn("every", F.lit(0)).groupBy("every"))
+        bare = materialize(given.applyInArrow(lambda v, e: _regrown(v, e), _BARE), "forest")
+        a, b = bare.select(F.col("vid").alias("src"), F.col("pop").alias("pop_u")), bare.select(F.col("vid").alias("dst"), F.col("pos").alias("pos_v"))
+        offend = g.edges.select("src", "dst").join(a, "src").join(b, "dst", "left").filter("pos_v IS NULL OR pop_u <= pos_v")
+        bad = materialize(offend.select("src", "dst").orderBy("src", "dst").limit(batch), "offenders")
+        more = bad.count()
+        if not more:
             break
-        tree_src = np.concatenate([tree_src, np.searchsorted(vid, bad["src"].to_numpy())])
-        tree_dst = np.concatenate([tree_dst, np.searchsorted(vid, bad["dst"].to_numpy())])
-        roots_now = [(f.phase[r], f.vertex[r]) for r in range(len(vertex)) if f.parent[r] < 0]
-        roots_now += [(1, int(v)) for v in range(len(vid))]
+        held, size = (held.unionByName(bad), size + more) if held is not None and size + more <= TASK_LIMIT // 2 else (bad, more)
+        up = bare.select(F.col("pos").alias("parent_pos"), F.col("vid").alias("src"))
+        old = bare.join(up, "parent_pos").select("src", F.col("vid").alias("dst"), F.lit(0).alias("late"), F.col("pos").alias("key"))
+        forest = old.unionByName(held.select("src", "dst", F.lit(1).alias("late"), F.col("dst").alias("key")))
+        start = bare.filter("parent_pos IS NULL").select("vid", F.col("phase").cast("long").alias("phase"), F.col("pos").alias("rk"))
     else:
         return build_sequence(g, roots, tier="block")
-    table = pa.table({
-        "pos": pa.array(range(len(vertex)), pa.int64()), "vid": pa.array(vid[vertex], pa.int64()), "pop": pa.array(f.pop, pa.int64()),
-        "parent_pos": pa.array([p if p >= 0 else None for p in f.parent], pa.int64()), "depth": pa.array(f.depth, pa.int32()),
-        "root_pos": pa.array(f.root, pa.int64()), "phase": pa.array(f.phase, pa.int8()),
-    })
-    bare = spark.createDataFrame(table)
     to = bare.select("vid", "pos", "parent_pos")
     placed = g.edges.join(to.select(F.col("vid").alias("src"), F.col("pos").alias("src_pos")), "src").join(
         to.select(F.col("vid").alias("dst"), F.col("pos").alias("dst_pos"), F.col("parent_pos").alias("up")), "dst"

@@ -1,7 +1,7 @@
 """Traversals: many independent runs over one packed graph or sequence, spread over tasks.
 
 Order-producing runs need the whole structure at hand, so it is packed into arrays and broadcast
-behind a check of its size; beyond ``PACK_LIMIT`` use the set-producing forms in ``relational``.
+behind a check of its size; beyond ``PACK_BYTES`` use the set-producing forms in ``relational``.
 """
 
 from __future__ import annotations
@@ -18,7 +18,8 @@ from stackline.operators import kernels
 from stackline.operators.sequence import Sequence
 from stackline.sources.graphs import Graph, relabel
 
-PACK_LIMIT = 20_000_000
+#: Bytes of arrays that are collected, broadcast and held by each task: about 20 a vertex and 8 a list entry.
+PACK_BYTES = 1 << 30
 
 
 class TooLarge(ValueError):
@@ -40,21 +41,27 @@ class Packed:
 
     def walker(self) -> kernels.SequenceWalker:
         cut = self.cut.tolist() if self.cut.any() else None
-        return kernels.SequenceWalker(self.pop.tolist(), self.indptr.tolist(), self.indices.tolist(), cut, self.tree_ord.tolist(), self.list_ord.tolist())
+        return kernels.SequenceWalker(*map(kernels.ints, (self.pop, self.indptr, self.indices)), cut, *map(kernels.ints, (self.tree_ord, self.list_ord)))
 
 
-def pack(s: Sequence, limit: int = PACK_LIMIT) -> Packed:
-    n, m = s.seq.count(), s.nontree.count()
-    if n + m > limit:
-        raise TooLarge(f"{n} vertices and {m} list entries are over {limit}; use relational.reach")
+def _narrow(a: np.ndarray, least: int, most: int) -> np.ndarray:
+    """Numbers within these bounds in 4 bytes where that is enough."""
+    return a.astype(np.int32) if -(1 << 31) <= least and most < 1 << 31 else a
+
+
+def pack(s: Sequence, limit: int = PACK_BYTES) -> Packed:
+    n = s.seq.count()
+    m = s.nontree.agg(F.coalesce(F.sum("mult"), F.lit(0))).first()[0]
+    if 29 * n + 8 * m > limit:
+        raise TooLarge(f"{n} vertices and {m} list entries need over {limit} bytes; use relational.reach")
     v = s.seq.select("pos", "vid", "pop", "tedge", "tree_ord", F.coalesce("parent_pos", F.lit(-1)).alias("parent")).toArrow().sort_by("pos")
     e = s.nontree.select("src_pos", "adj_ord", "dst_pos", "mult").toArrow().sort_by([("src_pos", "ascending"), ("adj_ord", "ascending"), ("dst_pos", "ascending")])
     times = e["mult"].to_numpy()
     src, dst, ords = (np.repeat(e[c].to_numpy().astype(np.int64), times) for c in ("src_pos", "dst_pos", "adj_ord"))
     indptr, indices, list_ord = kernels.csr(n, src, dst, ords)
     return Packed(
-        v["vid"].to_numpy(), v["pop"].to_numpy(), indptr, indices, list_ord, v["tree_ord"].to_numpy(),
-        ~v["tedge"].to_numpy(zero_copy_only=False).astype(bool), v["parent"].to_numpy(),
+        v["vid"].to_numpy(), _narrow(v["pop"].to_numpy(), 0, n), _narrow(indptr, 0, len(indices)), _narrow(indices, 0, n), _narrow(list_ord, 0, int(list_ord.max(initial=0))),
+        v["tree_ord"].to_numpy(), ~v["tedge"].to_numpy(zero_copy_only=False).astype(bool), _narrow(v["parent"].to_numpy(), -1, n),
     )
 
 
@@ -67,17 +74,30 @@ class PackedGraph:
     indices: np.ndarray
 
     def walker(self) -> kernels.ClassicWalker:
-        return kernels.ClassicWalker(self.indptr.tolist(), self.indices.tolist())
+        return kernels.ClassicWalker(kernels.ints(self.indptr), kernels.ints(self.indices))
 
 
-def pack_graph(g: Graph, perm: DataFrame, limit: int = PACK_LIMIT) -> PackedGraph:
-    named = relabel(g, perm)
-    p = perm.select("rank", "vid").toArrow().sort_by("rank") if g.vertices.count() <= limit else None
-    if p is None or named.edges.count() > limit:
-        raise TooLarge(f"over {limit} vertices or edges; use relational.reach_bfs")
-    e = named.edges.select("src", "adj_ord", "dst").toArrow().sort_by([("src", "ascending"), ("adj_ord", "ascending")])
+def _packed_graph(p: pa.Table, e: pa.Table) -> PackedGraph:
+    p, e = p.sort_by("rank"), e.sort_by([("src", "ascending"), ("adj_ord", "ascending")])
     indptr, indices = kernels.csr(len(p), e["src"].to_numpy(), e["dst"].to_numpy())
-    return PackedGraph(p["vid"].to_numpy(), indptr, indices)
+    return PackedGraph(p["vid"].to_numpy(), _narrow(indptr, 0, len(indices)), _narrow(indices, 0, len(p)))
+
+
+def pack_graph(g: Graph, perm: DataFrame, limit: int = PACK_BYTES) -> PackedGraph:
+    n, m = g.vertices.count(), g.edges.count()
+    if 16 * n + 4 * m > limit:
+        raise TooLarge(f"{n} vertices and {m} edges need over {limit} bytes; use relational.reach_bfs")
+    return _packed_graph(perm.select("rank", "vid").toArrow(), relabel(g, perm).edges.select("src", "adj_ord", "dst").toArrow())
+
+
+def on_graph(g: Graph, perm: DataFrame, kernel: Callable[[PackedGraph], pa.Table], schema: str, limit: int = PACK_BYTES) -> DataFrame:
+    """Run a kernel over the whole relabelled graph in one task; nothing passes through the driver."""
+    n, m = g.vertices.count(), g.edges.count()
+    if 16 * n + 4 * m > limit:
+        raise TooLarge(f"{n} vertices and {m} edges need over {limit} bytes; use the forms made of joins")
+    vertices = perm.select("rank", "vid", F.lit(0).alias("all"))
+    edges = relabel(g, perm).edges.select("src", "adj_ord", "dst", F.lit(0).alias("every"))
+    return vertices.groupBy("all").cogroup(edges.groupBy("every")).applyInArrow(lambda p, e: kernel(_packed_graph(p, e)), schema)
 
 
 def _each_source(sources: DataFrame, held, run: Callable, schema: str) -> DataFrame:

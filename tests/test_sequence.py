@@ -2,7 +2,8 @@ import pytest
 
 from stackline.operators import bridges, dynamic, relational, scc, traverse
 from stackline.operators import sequence as sq
-from stackline.sources.graphs import Graph, normalize, symmetrize
+from stackline.operators.components import wcc
+from stackline.sources.graphs import Graph, graph, normalize, symmetrize
 
 from .reference import bridges_of, closure, random_digraph, scc_of
 
@@ -122,3 +123,23 @@ def test_closed_forms(spark):
     assert bridges.bridges_prefix(sq.build_sequence(clique)).count() == 0
     assert bridges.bridges_prefix(sq.build_sequence(symmetrize(star))).count() == 8
     assert isinstance(star, Graph)
+
+
+def test_tiers_beyond_one_task(spark):
+    g = graph(spark, "/root/testdata/sf0.01", "part_next_q15")
+    whole = sq.coverage(sq.sequence(spark, "/root/testdata/sf0.01", "part_next_q15")).first()
+    assert sq.plan_tier(g, whole=10, task=100)[0] == "semi_external"
+    assert sq.plan_tier(g, whole=10, task=100, vertices=50)[0] == "block"
+    assert sq.plan_tier(g, whole=10, task=1_000_000)[0] == "component"
+    blocks = sq.build_sequence(g, tier="block")
+    assert sq.coverage(blocks).first()["covered"] >= 0.6 * whole["covered"]
+    semi = sq.build_sequence(g, tier="semi_external")
+    assert semi.tier == "semi_external" and sq.coverage(semi).first()["covered"] == whole["covered"]
+    assert all(r["violations"] == 0 for r in sq.validate(g, semi).collect())
+
+
+def test_blocks_by_a_key_of_one_s_own(spark):
+    g = graph(spark, "/root/testdata/sf0.001", "conv_chain")
+    comp = wcc(g.vertices, g.edges)
+    s = sq.build_sequence(g, tier="block", place=comp.selectExpr("vid", "cast(pmod(comp, 3) AS int) AS bucket"))
+    assert s.nontree.count() == 0 and sq.coverage(s).first() == sq.coverage(sq.build_sequence(g)).first()
