@@ -50,6 +50,58 @@ def clusters(seed, n):
     return sorted(out)[:n]
 
 
+@pytest.mark.parametrize("depth", [0, 2, 5])
+def test_rows_visit_the_homes_of_their_ball_and_no_other_shard(depth):
+    r = np.random.default_rng(depth)
+    half = r.integers(0, 1 << 32, 3000, dtype=np.uint32)
+    tree = sh.UpperTree(half[::7], depth)
+    row, shard, home = tree.route(half, 1)
+    own = shard[home]
+    want = set()
+    for b in range(32):
+        other = tree.home(half ^ np.uint32(1 << b))[0]
+        want |= {(int(i), int(other[i])) for i in np.flatnonzero(other > own)}
+    assert {(int(i), int(k)) for i, k, h in zip(row, shard, home, strict=True) if not h} == want
+    assert len(row) <= 33 * len(half)
+
+
+def test_visits_grow_slowly():
+    r = np.random.default_rng(1)
+    half = r.integers(0, 1 << 32, 4000, dtype=np.uint32)
+    visits = {depth: len(sh.UpperTree(half, depth).route(half, 1)[0]) / len(half) for depth in (4, 8, 12, 16, 20)}
+    steps = [np.log2(visits[d + 4] / visits[d]) / 4 for d in (4, 8, 12, 16)]
+    assert steps == sorted(steps, reverse=True) and steps[-1] < 0.1 and visits[20] < 17, visits
+
+
+def test_crowded_shards_are_dealt_in_blocks(spark, monkeypatch):
+    fps = clusters(11, 1500)
+    prints = spark.createDataFrame([(f - (1 << 64) if f >> 63 else f,) for f in fps], "fp long")
+    monkeypatch.setattr(sh, "MOST_ROWS", 64)
+    up = {f: f for f in fps}
+
+    def root(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for e in sh.shard_links(prints, len(fps)).collect():
+        up[root(e["src"] % (1 << 64))] = root(e["dst"] % (1 << 64))
+    want = slow_components(fps)
+    groups = lambda c: {frozenset(i for i, x in enumerate(c) if x == y) for y in set(c)}
+    assert groups([root(f) for f in fps]) == groups(want)
+
+
+def test_many_fingerprints_of_equal_halves():
+    r = np.random.default_rng(2)
+    fps = np.unique(np.concatenate([r.integers(0, 1 << 32, 5000, dtype=np.uint64), np.uint64(7) ^ (np.uint64(1) << np.arange(40, dtype=np.uint64))]))
+    got = sh.link_shard(fps, sh._half(fps, 1), np.ones(len(fps), bool))
+    d = np.bitwise_count(fps[:, None] ^ fps[None, :]) <= 3
+    for i in range(0, len(fps), 50):
+        for j in np.flatnonzero(d[i]):
+            assert got.root(i) == got.root(int(j))
+    assert all(got.root(i) == i or d[i].sum() > 1 for i in range(len(fps)))
+
+
 @pytest.mark.parametrize("depth", [0, 2, 5])
 def test_every_link_is_found_through_shards(depth):
     fps = np.array(clusters(depth, 700), np.uint64)
