@@ -2,13 +2,14 @@
 
 Each language has a probability per vocabulary piece. The probability of a word is the sum over
 every way to cut it into pieces, found by a forward pass; that of a text is the product over its
-words. Learning is expectation maximisation on word counts of a bounded sample of labelled
-documents (``TRAIN_DOCS`` per language, ``TRAIN_TYPES`` distinct words each); scoring covers every
-word of every text.
+words. Learning is expectation maximisation on the word counts of a bounded sample of labelled
+documents (``TRAIN_DOCS`` per language, whole texts); scoring covers every word of every text.
 
-Words are runs of letters, lower-cased, behind a word mark; a run of more than ``LONGEST`` letters is
-scored in stretches of that length, all of them. A letter that is no piece has a small fixed
-probability. The score is the posterior of the predicted language under equal priors.
+Words are runs of letters, lower-cased, behind a word mark. Short ones are summed in blocks; those of more
+than ``LONGEST`` letters one by one by a rolling pass, which keeps the last columns only and scales them, so all their
+segmentations count as well. Learning goes through long runs in stretches of ``LONGEST``, all of them. A letter
+that is no piece has a small fixed probability. The score is the posterior of the predicted language under
+equal priors. A model of more than ``MOST_BYTES`` (pieces times languages) is refused.
 
 Defined cases: null text, or text without a letter, is ``und`` with score 0; ties go to the language
 first in code-point order; with no labelled document everything is ``und``; repeated rows are scored
@@ -24,7 +25,7 @@ from itertools import islice
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from stackline.llm.sampling import least_hash_sample
@@ -34,11 +35,12 @@ from stackline.runtime import require_columns
 MARK = "▁"
 LONGEST = 24
 TRAIN_DOCS = 600
-TRAIN_TYPES = 60_000
+MOST_BYTES = 1 << 30
 ROUNDS = 3
 SMOOTHING = 0.5  # expected count added to every piece
 UNKNOWN = 1e-9
 _BLOCK = 8192  # words per forward pass
+_SMALL = 1e-100
 
 _LETTERS = re.compile(r"[^\W\d_]+")
 
@@ -118,6 +120,23 @@ class PieceIndex:
         return lengths, arcs
 
 
+    def arcs_of(self, word: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(begin, length, piece) of every substring of one long word that is a piece, by begin."""
+        codes = self._codes([word])[0]
+        key = np.zeros(len(codes), np.uint64)
+        found = []
+        for n in range(1, min(self.longest, len(codes)) + 1):
+            key = key[: len(codes) - n + 1] * self.BASE + codes[n - 1 :]
+            piece = self._find(key)
+            if n == 1:
+                piece = np.where(piece < 0, self.unknown, piece)
+            at = np.flatnonzero(piece >= 0)
+            found.append((at, np.full(len(at), n), piece[at]))
+        begin, length, piece = (np.concatenate(x) for x in zip(*found, strict=True))
+        by = np.argsort(begin, kind="stable")
+        return begin[by], length[by], piece[by]
+
+
 def _forward(lengths: np.ndarray, arcs: list, probs: np.ndarray) -> np.ndarray:
     """(words, ends, languages): probability of each prefix over all its segmentations."""
     alpha = np.zeros((int(lengths.max()) + 1, len(lengths), probs.shape[1]))
@@ -148,22 +167,37 @@ class Model:
     def word_logs(self, words: list[str]) -> np.ndarray:
         """Log probability of each word in each language."""
         out = np.zeros((len(words), len(self.langs)))
-        by_length = sorted(range(len(words)), key=lambda i: len(words[i]))
-        for at in range(0, len(words), _BLOCK):
-            rows = by_length[at : at + _BLOCK]
-            block, owner = [], []
-            for i in rows:
-                marked = MARK + words[i]
-                for k in range(0, len(marked), LONGEST):
-                    block.append(marked[k : k + LONGEST])
-                    owner.append(i)
-            for k in range(0, len(block), _BLOCK):  # one very long word gives many stretches
-                lengths, arcs = self.index.lattice(block[k : k + _BLOCK])
-                alpha = _forward(lengths, arcs, self.probs)
-                whole = alpha[lengths, np.arange(len(lengths))]
-                np.add.at(out, owner[k : k + _BLOCK], np.log(np.maximum(whole, 1e-300)))
+        marked = [MARK + w for w in words]
+        short = sorted((i for i, w in enumerate(marked) if len(w) <= LONGEST), key=lambda i: len(marked[i]))
+        for at in range(0, len(short), _BLOCK):
+            rows = short[at : at + _BLOCK]
+            lengths, arcs = self.index.lattice([marked[i] for i in rows])
+            alpha = _forward(lengths, arcs, self.probs)
+            out[rows] = np.log(alpha[lengths, np.arange(len(lengths))])
+        for i, w in enumerate(marked):
+            if len(w) > LONGEST:
+                out[i] = self._long_log(w)
         return out
 
+    def _long_log(self, word: str) -> np.ndarray:
+        """The same for one word of any length: a window of columns, scaled up whenever it gets small."""
+        begin, length, piece = self.index.arcs_of(word)
+        size = self.index.longest + 1
+        window = np.zeros((size, len(self.langs)))
+        window[0] = 1.0
+        logs = np.zeros(len(self.langs))
+        now = 0
+        for at, n, p in zip(begin.tolist(), length.tolist(), self.probs[piece], strict=True):
+            if at != now:
+                window[now % size] = 0.0
+                now = at
+                small = window[now % size] < _SMALL
+                if small.any():
+                    window[:, small] /= _SMALL
+                    logs[small] += np.log(_SMALL)
+            window[(at + n) % size] += window[at % size] * p
+        return logs + np.log(window[len(word) % size])
+
     def text_logs(self, texts: list[list[str]]) -> np.ndarray:
         """Sum of word logs per text; words are kept from call to call, up to ``MOST`` of them."""
         self.index  # noqa: B018  sets up the cache
@@ -195,21 +229,33 @@ class Model:
         )
 
 
+def _stretches(counts: dict[str, int]) -> Counter:
+    """Counts of marked words, long ones cut into stretches."""
+    out: Counter = Counter()
+    for w, n in counts.items():
+        marked = MARK + w
+        for k in range(0, len(marked), LONGEST):
+            out[marked[k : k + LONGEST]] += n
+    return out
+
+
 def fit(counts: dict[str, dict[str, int]], pieces: list[str], rounds: int = ROUNDS) -> Model:
     """Expectation maximisation from word counts per language; all languages in one pass per block."""
     langs = sorted(counts)
     if not langs:
         return Model([], pieces, np.zeros((len(pieces) + 1, 0)))
-    words = sorted({w for c in counts.values() for w in c}, key=lambda w: (len(w), w))
-    weight = np.array([[counts[g].get(w, 0) for g in langs] for w in words], float)
+    if 8 * len(langs) * len(pieces) > MOST_BYTES:
+        raise ValueError(f"{len(langs)} languages of {len(pieces)} pieces need over {MOST_BYTES} bytes; group the languages")
+    parts = {g: _stretches(counts[g]) for g in langs}
+    words = sorted({w for c in parts.values() for w in c}, key=lambda w: (len(w), w))
+    weight = np.array([[parts[g].get(w, 0) for g in langs] for w in words], float)
     probs = np.full((len(pieces) + 1, len(langs)), 1.0 / len(pieces))
     probs[-1] = UNKNOWN
     index = PieceIndex(pieces)
     for _ in range(rounds):
         expected = np.full(probs.shape, SMOOTHING)
         for at in range(0, len(words), _BLOCK):
-            block = [(MARK + w)[:LONGEST] for w in words[at : at + _BLOCK]]
-            lengths, arcs = index.lattice(block)
+            lengths, arcs = index.lattice(words[at : at + _BLOCK])
             alpha = _forward(lengths, arcs, probs)
             beta = np.zeros_like(alpha)
             beta[lengths, np.arange(len(lengths))] = 1.0
@@ -247,10 +293,8 @@ def train(docs: DataFrame, id_col: str = "doc_id", lang_col: str = "lang", vocab
             )
 
     totals = texts.mapInArrow(count, "lang string, word string, n bigint").groupBy("lang", "word").agg(F.sum("n").alias("n"))
-    most = Window.partitionBy("lang").orderBy(F.desc("n"), "word")
-    kept = totals.withColumn("k", F.row_number().over(most)).filter(F.col("k") <= TRAIN_TYPES).drop("k")
     counts: dict[str, dict[str, int]] = {}
-    for r in kept.collect():  # at most TRAIN_TYPES words per language
+    for r in totals.collect():  # the words of TRAIN_DOCS documents per language
         counts.setdefault(r["lang"], {})[r["word"]] = r["n"]
     return fit(counts, letter_pieces(vocabulary_path))
 

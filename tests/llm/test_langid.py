@@ -33,6 +33,41 @@ def test_forward_sums_all_segmentations():
             assert math.isclose(got[i, k], math.log(all_segmentations("▁" + w, dict(zip(pieces, probs[:-1, k], strict=True)))), rel_tol=1e-9)
 
 
+def summed(word, probs, unknown):
+    """Log of the sum over all segmentations, by a whole table of exact fractions of a power of two."""
+    from fractions import Fraction
+
+    table = [Fraction(0)] * (len(word) + 1)
+    table[0] = Fraction(1)
+    for end in range(1, len(word) + 1):
+        for n in range(1, min(end, 4) + 1):
+            p = probs.get(word[end - n : end], unknown if n == 1 else 0.0)
+            table[end] += table[end - n] * Fraction(p)
+    top = table[-1]
+    return math.log(top.numerator) - math.log(top.denominator)
+
+
+def test_long_words_sum_all_segmentations_too():
+    pieces = sorted(["▁", "a", "b", "ab", "ba", "aba", "▁a", "bab"])
+    rng = np.random.default_rng(4)
+    probs = rng.random((len(pieces) + 1, 2)) * 0.3
+    probs[-1] = li.UNKNOWN
+    model = li.Model(["x", "y"], pieces, probs)
+    r = random.Random(6)
+    words = ["".join(r.choice("ab") for _ in range(n)) for n in (23, 24, 25, 60, 300)] + ["z" * 120, "ab" * 40 + "z" * 60 + "ba" * 40]
+    got = model.word_logs(words)
+    for i, w in enumerate(words):
+        for k in range(2):
+            want = summed("▁" + w, dict(zip(pieces, probs[:-1, k], strict=True)), li.UNKNOWN)
+            assert math.isclose(got[i, k], want, rel_tol=1e-9)
+
+
+def test_learning_reads_long_runs_to_their_end():
+    counts = {"x": {"a" * 40 + "cd" * 10: 3}, "y": {"a" * 60: 3}}
+    m = li.fit(counts, ["a", "cd", "▁"], 2)
+    assert m.probs[1, 0] > 5 * m.probs[1, 1]
+
+
 def test_expectation_maximisation_raises_likelihood():
     counts = {"x": {"abab": 5, "ab": 3, "ba": 1}, "y": {"bcbc": 4, "cb": 2}}
     pieces = ["▁", "a", "ab", "b", "bc", "c", "▁ab", "▁bc"]
