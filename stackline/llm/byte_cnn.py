@@ -7,8 +7,8 @@ is a learned mixture of the mean and the greatest and least chunk logits, and it
 
 A filter over one-hot bytes is a table of one weight per offset and byte, so a convolution is
 ``WIDTH`` table lookups and sums. Training is stochastic gradient descent over chunks of a bounded
-sample (``TRAIN_DOCS`` documents per label, ``TRAIN_CHUNKS`` chunks each), then logistic regression
-for the mixture; scoring covers all chunks of every text.
+sample (``TRAIN_DOCS`` documents per label, all chunks of their whole texts, each document of equal weight), then
+logistic regression for the mixture over the same chunks that scoring sees; scoring covers all chunks of every text.
 
 Defined cases: a null or empty text is scored as one chunk of padding; rows whose label is null are
 not learned from; with one label only, the score is that label's share; repeated rows are scored one
@@ -32,8 +32,8 @@ from stackline.runtime import require_columns
 CHUNK, STEP = 512, 256
 WIDTH, FILTERS = 6, 12
 TRAIN_DOCS = 900
-TRAIN_CHUNKS = 6
 EPOCHS, RATE, BATCH = 8, 0.004, 64
+STEPS_OF = 10_000
 SEED = 11
 PAD = 0
 
@@ -90,10 +90,12 @@ class Network:
         z = float(self.summary(self.chunk_logits((text or "").encode("utf-8", "surrogatepass"))) @ self.mix)
         return float(1.0 / (1.0 + np.exp(-np.clip(z, -30, 30))))
 
-    def fit(self, chunks: np.ndarray, label: np.ndarray, epochs: int = EPOCHS, rate: float = RATE) -> None:
-        """Adam on the logistic loss of single chunks; both labels weigh alike."""
+    def fit(self, chunks: np.ndarray, label: np.ndarray, share: np.ndarray | None = None, epochs: int = EPOCHS, rate: float = RATE) -> None:
+        """Adam on the logistic loss of single chunks; both labels weigh alike, chunks within one by ``share``."""
         rng = np.random.default_rng(SEED + 1)
-        weight = np.where(label > 0, 0.5 / max(1, (label > 0).sum()), 0.5 / max(1, (label == 0).sum())) * len(label)
+        share = np.ones(len(label)) if share is None else share
+        total = np.where(label > 0, share[label > 0].sum(), share[label == 0].sum())
+        weight = 0.5 * share / np.maximum(total, 1e-12) * len(label)
         held = [self.tables, self.bias, self.out]
         first = [np.zeros_like(p) for p in held]
         second = [np.zeros_like(p) for p in held]
@@ -132,35 +134,22 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col:
     picked = least_hash_sample(labelled.distinct(), "label", TRAIN_DOCS)
     texts = docs.select(F.col(id_col).alias("id"), "text").join(F.broadcast(picked), "id").select("id", "text", "label")
 
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, 64):
-            out = []
-            for name, text, label in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                raw = (text or "").encode("utf-8", "surrogatepass")
-                n = max(1, -(-(len(raw) - STEP) // STEP))
-                at = sorted({round(k * (n - 1) / max(1, TRAIN_CHUNKS - 1)) for k in range(TRAIN_CHUNKS)})
-                out += [(name, label, chunks_of(raw, k, 1).tobytes()) for k in at]
-            cols = list(zip(*out, strict=True)) or [(), (), ()]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([str(c) for c in cols[0]], pa.string()), pa.array(cols[1], pa.int32()), pa.array(cols[2], pa.binary())],
-                names=["id", "label", "chunk"],
-            )
-
-    rows = texts.mapInArrow(cut, "id string, label int, chunk binary").collect()  # at most 2 x 900 x 6 chunks
-    rows.sort(key=lambda r: (r["id"], r["label"], r["chunk"]))
+    rows = texts.collect()  # at most 2 x TRAIN_DOCS texts
+    rows.sort(key=lambda r: (str(r["id"]), r["label"], r["text"] or ""))
+    raw = [(r["text"] or "").encode("utf-8", "surrogatepass") for r in rows]
     net = Network()
     label = np.array([r["label"] for r in rows], np.float32)
     if len(set(label.tolist())) < 2:
         share = float(label.mean()) if len(label) else 0.5
         net.mix = np.array([0.0, 0.0, 0.0, np.log((share + 0.01) / (1.01 - share))])
         return net
-    chunks = np.frombuffer(b"".join(r["chunk"] for r in rows), np.uint8).reshape(-1, CHUNK)
-    net.fit(chunks, label)
-    top = np.concatenate([np.tanh(net.responses(chunks[at : at + 256]).max(axis=1) + net.bias) @ net.out + net.shift for at in range(0, len(chunks), 256)])
-    names = [(r["id"], r["label"]) for r in rows]
-    starts = [i for i, n in enumerate(names) if i == 0 or names[i - 1] != n]
-    ends = [*starts[1:], len(names)]
-    net.fit_mixture(np.array([net.summary(top[a:b]) for a, b in zip(starts, ends, strict=True)]), label[starts])
+    cut = [chunks_of(x) for x in raw]
+    of = np.repeat(np.arange(len(raw)), [len(c) for c in cut])
+    chunks, held = np.concatenate(cut), np.bincount(of)
+    # Passes over all chunks become fewer as there are more of them: as many steps as EPOCHS passes over STEPS_OF chunks.
+    epochs = int(np.clip(round(EPOCHS * STEPS_OF / len(chunks)), 2, 4 * EPOCHS))
+    net.fit(chunks, label[of], 1.0 / held[of], epochs)
+    net.fit_mixture(np.array([net.summary(net.chunk_logits(x)) for x in raw]), label)
     return net
 
 
