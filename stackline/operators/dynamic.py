@@ -282,21 +282,24 @@ def maintain(s: Sequence, batches: list[DataFrame], policy: RebuildPolicy = Rebu
     return s, log
 
 
-def compare_maintenance(g: Graph, edges: list[tuple[int, int]]) -> DataFrame:
-    """``(way, seconds, moved, distance, share)``: inserting edges lazily, with repair, and with one rebuild."""
+def compare_maintenance(g: Graph, inserted: list[tuple[int, int]], deleted: list[tuple[int, int]] = ()) -> DataFrame:
+    """``(op, way, seconds, seconds_an_edge, moved, distance, share)``: edges inserted, and others deleted, lazily, with repair, and with one rebuild."""
     import time
 
     first = build_sequence(g)
     out = []
-    for way in ("lazy", "repair", "rebuild"):
-        began, s = time.perf_counter(), first
-        if way == "repair":
-            for e in edges:
-                s = repair(s, e)
-        else:
-            s = insert_edges(s, g.spark.createDataFrame(edges, "src long, dst long"))
-            s = rebuild(s) if way == "rebuild" else s
-        s.seq.count()
-        spent = time.perf_counter() - began
-        out.append((way, spent, *shift_cost(first, s).first(), decay(s).first()["share"]))
-    return g.spark.createDataFrame(out, "way string, seconds double, moved long, distance long, share double")
+    for op, edges, lazy, fix in (("insert", list(inserted), insert_edges, repair), ("delete", list(deleted), delete_edges, repair_delete)):
+        if not edges:
+            continue
+        for way in ("lazy", "repair", "rebuild"):
+            began, s = time.perf_counter(), first
+            if way == "repair":
+                for e in edges:
+                    s = fix(s, e)
+            else:
+                s = lazy(s, g.spark.createDataFrame(edges, "src long, dst long"))
+                s = rebuild(s) if way == "rebuild" else s
+            s.seq.count()
+            spent = time.perf_counter() - began
+            out.append((op, way, spent, spent / len(edges), *shift_cost(first, s).first(), decay(s).first()["share"]))
+    return g.spark.createDataFrame(out, "op string, way string, seconds double, seconds_an_edge double, moved long, distance long, share double")

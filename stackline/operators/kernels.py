@@ -246,13 +246,16 @@ class SequenceWalker:
         return order, c
 
 
+    def prepare(self) -> None:
+        if self.shape is None:
+            self.shape = _Shape(self.pop, self.indptr, self.indices)
+
     def _plain(self, sources: Iterable[int], visit: str) -> tuple[list[int], Counts]:
         """The same runs in loops without counters; the counts follow from what was visited.
 
         Every child and list entry of a visited vertex is tested exactly once.
         """
-        if self.shape is None:
-            self.shape = _Shape(self.pop, self.indptr, self.indices)
+        self.prepare()
         shape, seen, order, started, by_list = self.shape, self.seen, [], 0, 0
         search = _adjacency_first if visit == "af" else _sequence_first_by_runs if shape.dense else _sequence_first
         for s in sources:
@@ -455,6 +458,10 @@ class ClassicWalker:
         self.seen = bytearray(len(indptr) - 1)
         self.listed: np.ndarray | None = None
 
+    def prepare(self) -> None:
+        if self.listed is None:
+            self.listed = np.diff(np.asarray(self.indptr))
+
     def run(self, sources: Iterable[int], trace: Trace | None = None) -> tuple[list[int], Counts]:
         if trace is None:
             return self._plain(sources)
@@ -529,8 +536,7 @@ class ClassicWalker:
                 else:
                     break
         _clear(seen, order)
-        if self.listed is None:
-            self.listed = np.diff(np.asarray(indptr))
+        self.prepare()
         o = np.array(order, np.int64)
         return order, Counts(len(order), 0, 0, int(self.listed[o].sum()), len(order) - started, int(np.count_nonzero(np.diff(o) == 1)))
 

@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from stackline.operators import kernels
 from stackline.operators.components import wcc
 from stackline.operators.scans import covering, running
-from stackline.runtime import materialize
+from stackline.runtime import materialize, on_release
 from stackline.sources.graphs import Graph, dense_rank, graph, normalize
 
 #: Vertices plus edges up to which components are not looked for.
@@ -297,6 +297,7 @@ def _semi_external(g: Graph, roots, max_rounds: int, batch: int) -> Sequence:
 
 
 _KEPT: dict[tuple, Sequence] = {}
+on_release(_KEPT.clear)
 
 
 def sequence(spark: SparkSession, sf_dir: str, name: str, **how) -> Sequence:

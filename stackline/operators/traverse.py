@@ -6,6 +6,7 @@ behind a check of its size; beyond ``PACK_BYTES`` use the set-producing forms in
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
@@ -109,6 +110,7 @@ def _each_source(sources: DataFrame, held, run: Callable, schema: str) -> DataFr
     def over(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         packed = box.value
         walker = packed.walker()
+        walker.prepare()
         at = {int(v): i for i, v in enumerate(packed.vid)}
         for batch in batches:
             for r, v in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
@@ -184,17 +186,29 @@ def trace_classic(g: Graph, perm: DataFrame, sources) -> DataFrame:
     return _each_source(runs_of(sources, g), pack_graph(g, perm), run, _TRACE)
 
 
+def timed_runs(packed: Packed | PackedGraph, sources: DataFrame, visit: str) -> DataFrame:
+    """Per run: counters and the seconds of the search alone, in the task that made it."""
+
+    def run(w, p, r, v):
+        began = time.perf_counter()
+        counts = (w.run([v], visit) if isinstance(p, Packed) else w.run([v]))[1]
+        spent = time.perf_counter() - began
+        return [*_count_rows(counts, r), [spent]]
+
+    return _each_source(sources, packed, run, _COUNTS + ", seconds double")
+
+
 def measured_runs(packed: Packed | PackedGraph, sources: DataFrame, visit: str, line: int = 64, vertex_bytes: int = 16,
-                  shares: tuple[int, ...] = (8, 4, 2), ways: int = 8) -> DataFrame:
-    """Per run: counters, LRU misses for caches of 1/share of the vertex array, and branch misses."""
-    names = [f"lru_1_{k}" for k in shares]
+                  shares: tuple[int, ...] = (8, 4, 2), ways: int = 8, fixed_bytes: int = 16 << 10) -> DataFrame:
+    """Per run: counters, LRU misses for caches of 1/share of the vertex array and of a fixed size, and branch misses."""
+    names = [f"lru_1_{k}" for k in shares] + ["lru_fixed"]
     schema = _COUNTS + "".join(f", {n} long" for n in names) + ", direct long, one_bit long, two_bit long"
 
     def run(w, p, r, v):
         t = kernels.Trace()
         counts = (w.run([v], visit, t) if isinstance(p, Packed) else w.run([v], t))[1]
         lines = kernels.touched_lines(t, len(p.vid), line, vertex_bytes)
-        size = [max(ways, len(p.vid) * vertex_bytes // k // line) for k in shares]
+        size = [max(ways, len(p.vid) * vertex_bytes // k // line) for k in shares] + [fixed_bytes // line]
         taken, site = np.array(t.taken, bool), np.array(t.site)
         by_site = [taken[site == x] for x in ("t", "l")]
         return [

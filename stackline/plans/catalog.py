@@ -70,7 +70,8 @@ def _(s, d):
     return symmetrize(graph(s, d, KNN)).edges.select("src", "dst")
 
 
-@query("graph_stats")
+@query("graph_stats", " UNION ALL ".join(
+    f"SELECT * FROM (WITH RECURSIVE {gs.tree_count_ctes(n)} SELECT '{n}' AS graph, n, m, round(m::DOUBLE / n, 6) AS d_avg, zero_in, trees, n - trees AS covered FROM counts)" for n in workloads.LADDER))
 def _(s, d):
     return workloads.dataset_stats(s, d, workloads.LADDER)
 
@@ -189,7 +190,10 @@ def _(s, d):
     return sq.tree_count_bounds(graph(s, d, NAV), sq.sequence(s, d, NAV))
 
 
-@query("tree_bounds_witnesses")
+@query("tree_bounds_witnesses", " UNION ALL ".join(
+    f"SELECT * FROM (WITH RECURSIVE {gs.tree_count_ctes(n)}, {gs.scc_ctes(n).removeprefix(gs.graph_ctes(n) + ', ')}, "
+    "entered AS (SELECT DISTINCT b.scc FROM e JOIN scc a ON a.vid = e.src JOIN scc b ON b.vid = e.dst WHERE a.scc <> b.scc) "
+    f"SELECT '{n}' AS graph, zero_in, (SELECT count(DISTINCT scc) FROM scc WHERE scc NOT IN (SELECT scc FROM entered))::BIGINT AS source_scc, trees FROM counts)" for n in ("part_next_mid", "knn2")))
 def _(s, d):
     return workloads.bounds(s, d)
 
@@ -595,18 +599,11 @@ def _(s, d):
     return cost.one_bit_misses(_trace_of_columns(s, d))
 
 
-@query("two_bit_misses", _with(_TRACE.replace("tr AS", "tr0 AS") + """, tr AS (SELECT run, site, taken, row_number() OVER (PARTITION BY run, site ORDER BY step) AS k FROM tr0 WHERE step <= 400),
-f(run, site, k, state, bad) AS (SELECT DISTINCT run, site, 0::BIGINT, 1, 0::BIGINT FROM tr
-UNION ALL SELECT f.run, f.site, f.k + 1, CASE WHEN t.taken THEN least(f.state + 1, 3) ELSE greatest(f.state - 1, 0) END, f.bad + CASE WHEN (f.state >= 2) <> t.taken THEN 1 ELSE 0 END
-FROM f JOIN tr t ON t.run = f.run AND t.site = f.site AND t.k = f.k + 1),
-z AS (SELECT run, site, max(k) AS n, max(bad) AS bad FROM f GROUP BY run, site)""", "SELECT run, sum(n)::BIGINT AS tests, sum(bad)::BIGINT AS misses FROM z GROUP BY run"))
+# A counter and its misses as one number, 4 * misses + state, folded over the outcomes of a site in order.
+@query("two_bit_misses", _with(_TRACE, """, f AS (SELECT run, site, count(*) AS n, list_reduce(list_prepend(1::BIGINT, list(taken::INT::BIGINT ORDER BY step)), lambda a, x:
+(a // 4 + CASE WHEN (a % 4 >= 2) <> (x = 1) THEN 1 ELSE 0 END) * 4 + CASE WHEN x = 1 THEN least(a % 4 + 1, 3) ELSE greatest(a % 4 - 1, 0) END) AS z FROM tr GROUP BY run, site)
+SELECT run, sum(n)::BIGINT AS tests, sum(z // 4)::BIGINT AS misses FROM f GROUP BY run"""))
 def _(s, d):
-    return cost.two_bit_misses(_trace_of_columns(s, d).filter("step <= 400"))
-
-
-@query("two_bit_misses_whole")
-def _(s, d):
-    """Over every step of every run; the recursive SQL above follows only the first 400."""
     return cost.two_bit_misses(_trace_of_columns(s, d))
 
 
@@ -638,13 +635,17 @@ def _(s, d):
 # ------------------------------------------------------------------------------- experiments
 
 query("exp_ordering_times")(lambda s, d: workloads.ordering_times(s, d))
-query("exp_traversal")(lambda s, d: workloads.traversal_experiment(s, d, MID, 100, 10))
+query("exp_ordering_community")(lambda s, d: workloads.community_times(s, d))
+query("exp_traversal")(lambda s, d: workloads.traversal_times(s, d))
+query("exp_misses")(lambda s, d: workloads.miss_table(s, d))
 query("exp_condition_rates")(lambda s, d: workloads.condition_table(s, d))
 query("exp_scc")(lambda s, d: workloads.scc_experiment(s, d))
 query("exp_bridges")(lambda s, d: workloads.bridge_experiment(s, d))
-query("exp_directed_undirected")(lambda s, d: workloads.directed_undirected(s, d))
-
+query("exp_directed_undirected", " UNION ALL ".join(
+    f"SELECT * FROM (WITH RECURSIVE {gs.tree_count_ctes(n)}, {gs.label_ctes()} SELECT '{n}' AS graph, n - trees AS covered_dir, n - (SELECT count(DISTINCT comp) FROM wcc)::BIGINT AS covered_undir FROM counts)"
+    for n in workloads.GRAPHS))(lambda s, d: workloads.directed_undirected(s, d))
 query("exp_dynamic")(lambda s, d: workloads.dynamic_experiment(s, d))
+query("exp_order_updates")(lambda s, d: workloads.update_experiment(s, d))
 query("exp_ablation")(lambda s, d: workloads.ablation(s, d))
 query("exp_density")(lambda s, d: workloads.density(s, d))
 query("exp_tree_best_case", "SELECT graph, 1.0::DOUBLE AS forward_share FROM (VALUES ('commerce_tree'), ('conv_chain')) t(graph)")(lambda s, d: workloads.tree_best_case(s, d))

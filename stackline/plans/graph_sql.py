@@ -118,3 +118,34 @@ def wcc_ctes(name: str) -> str:
 , both_ways AS (SELECT src AS a, dst AS b FROM e UNION SELECT dst, src FROM e),
 w(a, b) AS (SELECT vid, vid FROM v UNION SELECT w.a, x.b FROM w JOIN both_ways x ON x.a = w.b),
 wcc AS (SELECT a AS vid, min(b) AS comp FROM w GROUP BY a)"""
+
+
+def tree_count_ctes(name: str) -> str:
+    """CTE ``counts(n, m, zero_in, trees)`` of the two-phase forest, without stepping it.
+
+    Vertices without in-edges are roots. Of the rest that none of them reaches, the least one is a root, and of
+    those that it does not reach, each that no lower one of them reaches.
+    """
+    return graph_ctes(name) + """
+, zero AS (SELECT vid FROM v WHERE vid NOT IN (SELECT dst FROM e)),
+z(b) AS (SELECT vid FROM zero UNION SELECT e.dst FROM z JOIN e ON e.src = z.b),
+left1 AS (SELECT vid FROM v WHERE vid NOT IN (SELECT b FROM z)),
+y(b) AS (SELECT min(vid) FROM left1 HAVING count(*) > 0 UNION SELECT e.dst FROM y JOIN e ON e.src = y.b),
+left2 AS (SELECT vid FROM left1 WHERE vid NOT IN (SELECT b FROM y)),
+x(a, b) AS (SELECT vid, vid FROM left2 UNION SELECT x.a, e.dst FROM x JOIN e ON e.src = x.b WHERE e.dst IN (SELECT vid FROM left2)),
+counts AS (
+  SELECT (SELECT count(*) FROM v)::BIGINT AS n, (SELECT count(*) FROM e)::BIGINT AS m, (SELECT count(*) FROM zero)::BIGINT AS zero_in,
+         ((SELECT count(*) FROM zero) + (SELECT least(count(*), 1) FROM left1)
+          + (SELECT count(*) FROM left2 WHERE vid NOT IN (SELECT b FROM x WHERE a < b)))::BIGINT AS trees)"""
+
+
+def label_ctes() -> str:
+    """CTE ``wcc(vid, comp)`` by spreading the least label for as many rounds as the largest distance needs, at most 60."""
+    return """both_ways AS (SELECT src AS a, dst AS b FROM e UNION SELECT dst, src FROM e),
+w(k, vid, comp) AS (
+  SELECT 0, vid, vid FROM v
+  UNION ALL
+  SELECT k, vid, min(comp) FROM (
+    SELECT w.k + 1 AS k, x.b AS vid, w.comp FROM w JOIN both_ways x ON x.a = w.vid WHERE w.k < 60
+    UNION ALL SELECT w.k + 1, w.vid, w.comp FROM w WHERE w.k < 60) GROUP BY k, vid),
+wcc AS (SELECT vid, comp FROM w WHERE k = 60)"""

@@ -174,14 +174,8 @@ def _(s, d):
     return e.withColumn("before", F.last(F.when(~F.col("err"), F.col("event_id")), True).over(w)).filter("err").select("event_id", "before")
 
 
-@rel("shared_neighbours", _W + "SELECT a.dst AS x, b.dst AS y, count(*)::BIGINT AS shared FROM e a JOIN e b ON a.src = b.src AND a.dst < b.dst WHERE a.src % 10 = 0 GROUP BY ALL HAVING count(*) >= 5")
+@rel("shared_neighbours", _W + "SELECT a.dst AS x, b.dst AS y, count(*)::BIGINT AS shared FROM e a JOIN e b ON a.src = b.src AND a.dst < b.dst GROUP BY ALL HAVING count(*) >= 5")
 def _(s, d):
-    return _shared(_hand(s, d).filter("src % 10 = 0"))
-
-
-@rel("shared_neighbours_whole")
-def _(s, d):
-    """Over all sources, where the SQL above keeps a tenth."""
     return _shared(_hand(s, d))
 
 

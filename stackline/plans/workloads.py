@@ -3,18 +3,39 @@
 from __future__ import annotations
 
 import time
+from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stackline.operators import bridges, cost, dynamic, orders, scc
-from stackline.operators.sequence import coverage, sequence, tree_count_bounds
-from stackline.operators.traverse import measured_runs, pack, pack_graph, sample_sources
-from stackline.runtime import materialize
-from stackline.sources.graphs import degrees, graph, symmetrize
+from stackline.operators import cost, dynamic, kernels, orders, scc
+from stackline.operators.sequence import build_sequence, coverage, sequence, tree_count_bounds
+from stackline.operators.traverse import PackedGraph, measured_runs, on_graph, pack, pack_graph, sample_sources, timed_runs
+from stackline.runtime import materialize, on_release
+from stackline.sources.graphs import degrees, graph, normalize, symmetrize
 
 LADDER = ("part_next_sparse", "part_next_mid", "part_next_q10", "part_next_q12", "part_next_q15", "part_next_q20", "part_next")
+GRAPHS = (*LADDER, "knn8", "user_handoff")
 CONFIGS = ("original", "hub", "community", "window", "sequence_af", "sequence_sf")
+#: The published size of a traversal experiment: random sources, and how often the draw is repeated.
+SOURCES, REPEATS = 100, 10
+
+_KEPT: dict[tuple, object] = {}
+on_release(_KEPT.clear)
+
+
+def _once(spark: SparkSession, sf_dir: str, what: tuple, make):
+    """Intermediate results that several experiments share, once per session and folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, *what)
+    if key not in _KEPT:
+        _KEPT[key] = make()
+    return _KEPT[key]
+
+
+def _union(frames: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, frames)
 
 
 def _frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
@@ -36,12 +57,44 @@ def dataset_stats(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = LAD
     return out
 
 
-def ordering_times(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("part_next_q10",), which: tuple[str, ...] = ("original", "degree", "sequence", "community", "window")) -> DataFrame:
+def _order_kernels(p: PackedGraph) -> pa.Table:
+    """Seconds of each single-task order over the same arrays."""
+    n, out_deg = len(p.vid), np.diff(p.indptr)
+    entered = np.bincount(p.indices, minlength=n) > 0
+    at, to = kernels.ints(p.indptr), kernels.ints(p.indices)
+    out_ = [to[at[v] : at[v + 1]] for v in range(n)]
+    in_: list[list[int]] = [[] for _ in range(n)]
+    for v, row in enumerate(out_):
+        for w in row:
+            in_[w].append(v)
+    hub = out_deg * n > len(p.indices)
+    ways = {
+        "degree": lambda: np.argsort(-out_deg, kind="stable"), "hub_cluster": lambda: np.argsort(~hub, kind="stable"),
+        "hub_sort": lambda: np.argsort(np.where(hub, -out_deg, 1), kind="stable"),
+        "sequence": lambda: kernels.grow(n, at, to, [(int(entered[v]), v) for v in np.argsort(entered, kind="stable").tolist()]),
+        "window": lambda: kernels.window_order(n, out_, in_, 5),
+    }
     rows = []
+    for name, make in ways.items():
+        began = time.perf_counter()
+        make()
+        rows.append((name, time.perf_counter() - began))
+    return pa.table({"config": [r[0] for r in rows], "seconds": [r[1] for r in rows]})
+
+
+def ordering_times(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GRAPHS) -> DataFrame:
+    """Seconds of each single-task order per graph: of the kernel alone, as the published times are of the method alone."""
+    out = []
     for name in names:
         g = graph(spark, sf_dir, name)
-        for w in which:
-            rows.append((name, w, cost.timed(lambda g=g, w=w: orders.ORDERS[w](g))))
+        rows = materialize(on_graph(g, materialize(orders.order_original(g), "perm"), _order_kernels, "config string, seconds double"), "orders")
+        out.append(rows.select(F.lit(name).alias("graph"), "config", "seconds"))
+    return _union(out)
+
+
+def community_times(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("part_next_mid", "part_next_q10", "knn8")) -> DataFrame:
+    """Seconds of the community order, which is made of joins and has no single-task form."""
+    rows = [(name, "community", cost.timed(lambda g=graph(spark, sf_dir, name): orders.order_community(g))) for name in names]
     return _frame(spark, rows, "graph string, config string, seconds double")
 
 
@@ -49,84 +102,143 @@ def configurations(spark: SparkSession, sf_dir: str, name: str, which: tuple[str
     """Packed structures of each configuration, and the visit rule that goes with it."""
     g = graph(spark, sf_dir, name)
     plain = {"original": orders.order_original, "hub": orders.order_degree, "community": orders.order_community, "window": orders.order_window}
-    out = {}
-    for c in which:
+
+    def packed(c: str):
         if c in plain:
-            out[c] = (pack_graph(g, materialize(plain[c](g), "perm")), "classic")
-        else:
-            out[c] = (pack(sequence(spark, sf_dir, name)), c[-2:])
-    return out
+            return pack_graph(g, materialize(plain[c](g), "perm"))
+        return pack(sequence(spark, sf_dir, name))
 
+    return {c: (_once(spark, sf_dir, ("packed", name, c if c in plain else "sequence"), lambda c=c: packed(c)), "classic" if c in plain else c[-2:]) for c in which}
 
-def traversal_experiment(spark: SparkSession, sf_dir: str, name: str, k: int = 20, repeats: int = 1, which: tuple[str, ...] = CONFIGS) -> DataFrame:
-    """Totals over the sampled sources per configuration: counters, cache and branch misses, seconds."""
-    src = materialize(sample_sources(graph(spark, sf_dir, name), k, repeats).select("run", "vid"), "sources")
-    out = None
-    for c, (packed, visit) in configurations(spark, sf_dir, name, which).items():
+
+def _sources(spark: SparkSession, sf_dir: str, name: str, k: int, repeats: int) -> DataFrame:
+    make = lambda: materialize(sample_sources(graph(spark, sf_dir, name), k, repeats).select("run", "vid"), "sources")
+    return _once(spark, sf_dir, ("sources", name, k, repeats), make)
+
+
+def traversal_times(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GRAPHS, which: tuple[str, ...] = CONFIGS, k: int = SOURCES, repeats: int = REPEATS) -> DataFrame:
+    """Per graph and configuration, for runs from ``k`` random sources: what they do, and seconds (mean of the repeats)."""
+    out = []
+    for name in names:
+        src = _sources(spark, sf_dir, name, k, repeats)
+        for c, (packed, visit) in configurations(spark, sf_dir, name, which).items():
+            runs = _once(spark, sf_dir, ("timed", name, c, k, repeats), lambda p=packed, v=visit, s=src: materialize(timed_runs(p, s, v), "runs"))
+            sums = [F.sum(x).cast("long").alias(x) for x in runs.columns if x not in ("run", "seconds")]
+            out.append(runs.agg(*sums, (F.sum("seconds") / repeats).alias("seconds")).select(F.lit(name).alias("graph"), F.lit(c).alias("config"), "*"))
+    return _union(out)
+
+
+def miss_table(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GRAPHS, which: tuple[str, ...] = CONFIGS, k: int = SOURCES) -> DataFrame:
+    """Simulated cache and branch misses over the traces of runs from ``k`` random sources, once."""
+    out = []
+    for name in names:
+        src = _sources(spark, sf_dir, name, k, 1)
+        for c, (packed, visit) in configurations(spark, sf_dir, name, which).items():
+            runs = _once(spark, sf_dir, ("misses", name, c, k), lambda p=packed, v=visit, s=src: materialize(measured_runs(p, s, v), "runs"))
+            out.append(runs.agg(*(F.sum(x).cast("long").alias(x) for x in runs.columns if x != "run")).select(F.lit(name).alias("graph"), F.lit(c).alias("config"), "*"))
+    return _union(out)
+
+
+def condition_table(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GRAPHS, k: int = SOURCES, repeats: int = REPEATS) -> DataFrame:
+    """Percent of true visited tests at the tree and the list site of sequence-first runs."""
+    pct = lambda a, b: F.round(F.col(a) * 100.0 / F.greatest(F.col(b), F.lit(1)), 4)
+    r = traversal_times(spark, sf_dir, names, ("sequence_sf",), k, repeats)
+    return r.select("graph", pct("tree_true", "tree_tests").alias("tree_true_pct"), pct("list_true", "list_tests").alias("nontree_true_pct"))
+
+
+def _timed_kernel(run, count):
+    """A kernel that times ``run(arrays)`` and gives ``count(result)``."""
+
+    def kernel(p: PackedGraph) -> pa.Table:
+        at, to = kernels.ints(p.indptr), kernels.ints(p.indices)
         began = time.perf_counter()
-        runs = materialize(measured_runs(packed, src, visit), "runs")
+        got = run(len(p.vid), at, to)
         spent = time.perf_counter() - began
-        row = runs.agg(*(F.sum(x).cast("long").alias(x) for x in runs.columns if x != "run")).select(F.lit(name).alias("graph"), F.lit(c).alias("config"), "*", F.lit(spent).alias("seconds"))
-        out = row if out is None else out.unionByName(row)
-    return out
+        return pa.table({"found": pa.array([count(got)], pa.int64()), "seconds": [spent]})
 
+    return kernel
 
-def condition_table(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("key_transition", "part_next_q10"), k: int = 20) -> DataFrame:
-    """Percent of true visited tests at the tree and the list site of sequence-first runs."""
-    out = None
-    for name in names:
-        r = traversal_experiment(spark, sf_dir, name, k, which=("sequence_sf",))
-        pct = lambda a, b: F.round(F.col(a) * 100.0 / F.greatest(F.col(b), F.lit(1)), 4)
-        row = r.select("graph", pct("tree_true", "tree_tests").alias("tree_true_pct"), pct("list_true", "list_tests").alias("nontree_true_pct"))
-        out = row if out is None else out.unionByName(row)
-    return out
 
+_TIMED = "found long, seconds double"
 
-def scc_experiment(spark: SparkSession, sf_dir: str, name: str = "part_next_mid") -> DataFrame:
-    g, s = graph(spark, sf_dir, name), sequence(spark, sf_dir, name)
-    ways = {"original": lambda: scc.scc_classic(g, orders.order_original(g)), "window": lambda: scc.scc_classic(g, orders.order_window(g)), "sequence": lambda: scc.scc_replay(s)}
-    rows = []
-    for c, make in ways.items():
-        seconds = cost.timed(make)
-        rows.append((name, c, make().select("scc").distinct().count(), seconds))
-    return _frame(spark, rows, "graph string, config string, n_scc long, seconds double")
 
+def _heads(comp) -> int:
+    return int(np.count_nonzero(np.asarray(comp) == np.arange(len(comp))))
 
-def bridge_experiment(spark: SparkSession, sf_dir: str, name: str = "part_next_mid") -> DataFrame:
-    from stackline.operators.sequence import build_sequence
 
-    g = symmetrize(graph(spark, sf_dir, name))
-    s = build_sequence(g)
-    ways = {
-        "original": lambda: bridges.bridges_classic(g, orders.order_original(g)), "window": lambda: bridges.bridges_classic(g, orders.order_window(g)),
-        "sequence": lambda: bridges.bridges_replay(s), "prefix_sums": lambda: bridges.bridges_prefix(s), "xor": lambda: bridges.bridges_xor(s),
-    }
-    rows = []
-    for c, make in ways.items():
-        seconds = cost.timed(make)
-        rows.append((name, c, make().count(), seconds))
-    return _frame(spark, rows, "graph string, config string, n_bridges long, seconds double")
+def _low_bridges(got) -> int:
+    number, low, parent = (np.asarray(x) for x in got)
+    return int(np.count_nonzero((parent >= 0) & (low == number))) if len(parent) else 0
 
 
-def directed_undirected(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("part_next_mid", "nav_next")) -> DataFrame:
-    """Covered edges of the directed graph and of its symmetrised form."""
-    from stackline.operators.sequence import build_sequence
+def _on_sequence(s, run, count) -> DataFrame:
+    def kernel(pos, v, at, to):
+        pop, up = scc.local_pops(pos, v), scc.local_parents(pos, v)
+        began = time.perf_counter()
+        got = run(pop, up, at, to)
+        spent = time.perf_counter() - began
+        return pa.table({"found": pa.array([count(got, up)], pa.int64()), "seconds": [spent]})
 
-    out = None
+    return scc.per_bucket(s, kernel, _TIMED).agg(F.sum("found").alias("found"), F.sum("seconds").alias("seconds"))
+
+
+def _applied(name: str, config: str, rows: DataFrame, what: str) -> DataFrame:
+    return materialize(rows, "applied").select(F.lit(name).alias("graph"), F.lit(config).alias("config"), F.col("found").alias(what), "seconds")
+
+
+def scc_experiment(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GRAPHS) -> DataFrame:
+    """Components and seconds of the kernel alone: low-link search on Original and window order, replay on the sequence."""
+    out = []
+    for name in names:
+        g, s = graph(spark, sf_dir, name), sequence(spark, sf_dir, name)
+        for c, order in (("original", orders.order_original), ("window", orders.order_window)):
+            out.append(_applied(name, c, on_graph(g, materialize(order(g), "perm"), _timed_kernel(kernels.lowlink_scc, _heads), _TIMED), "n_scc"))
+        out.append(_applied(name, "sequence", _on_sequence(s, lambda pop, up, at, to: kernels.replay_scc(pop, at, to), lambda got, up: _heads(got)), "n_scc"))
+    return _union(out)
+
+
+def bridge_experiment(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = (*GRAPHS, "cust_supp")) -> DataFrame:
+    """Bridges of the symmetrised graphs and seconds of the kernel alone; ``cust_supp`` has none."""
+    out = []
+    lows = lambda got, up: int(np.count_nonzero((np.asarray(up) >= 0) & (np.asarray(got) == np.arange(len(up)))))
+    for name in names:
+        g = symmetrize(graph(spark, sf_dir, name))
+        s = build_sequence(g)
+        for c, order in (("original", orders.order_original), ("window", orders.order_window)):
+            out.append(_applied(name, c, on_graph(g, materialize(order(g), "perm"), _timed_kernel(kernels.classic_low, _low_bridges), _TIMED), "n_bridges"))
+        out.append(_applied(name, "sequence", _on_sequence(s, kernels.replay_low, lows), "n_bridges"))
+        arrays = lambda pop, up, at, to: kernels.prefix_bridges(*map(np.asarray, (pop, up, at, to)))
+        out.append(_applied(name, "prefix_sums", _on_sequence(s, arrays, lambda got, up: len(got)), "n_bridges"))
+    return _union(out)
+
+
+def directed_undirected(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GRAPHS) -> DataFrame:
+    """Covered edges of the directed graph and of its symmetrised form."""
+    out = []
     for name in names:
         a = coverage(sequence(spark, sf_dir, name)).select(F.col("covered").alias("covered_dir"))
         b = coverage(build_sequence(symmetrize(graph(spark, sf_dir, name)))).select(F.col("covered").alias("covered_undir"))
-        row = a.crossJoin(b).select(F.lit(name).alias("graph"), "covered_dir", "covered_undir")
-        out = row if out is None else out.unionByName(row)
-    return out
+        out.append(a.crossJoin(b).select(F.lit(name).alias("graph"), "covered_dir", "covered_undir"))  # one row each
+    return _union(out)
 
 
 def maintenance_experiment(spark: SparkSession, sf_dir: str, name: str = "part_next_sparse", k: int = 4) -> DataFrame:
-    """Lazy, repaired and rebuilt insertion of k forward-cross edges."""
+    """Lazy, repaired and rebuilt: insertion of k forward-cross edges, and deletion of k tree edges."""
     s = sequence(spark, sf_dir, name)
     roots = [r["vid"] for r in s.seq.filter("parent_pos IS NULL").orderBy("pos").select("vid").limit(2 * k).collect()]
-    edges = [(roots[i], roots[2 * k - 1 - i]) for i in range(k)]
-    return dynamic.compare_maintenance(graph(spark, sf_dir, name), edges)
+    added = [(roots[i], roots[2 * k - 1 - i]) for i in range(k)]
+    up = s.seq.select(F.col("pos").alias("parent_pos"), F.col("vid").alias("src"))
+    inner = s.seq.join(up, "parent_pos").orderBy("pos").select("src", "vid").limit(k).collect()
+    return dynamic.compare_maintenance(graph(spark, sf_dir, name), added, [tuple(r) for r in inner])
+
+
+def update_experiment(spark: SparkSession, sf_dir: str, batches: int = 3) -> DataFrame:
+    """Orders as they come by date: vertices and edges from their customers, lazily and with a rebuild at the end."""
+    from stackline.streaming.updates import order_updates
+
+    ups = materialize(order_updates(spark, sf_dir), "updates")
+    start = build_sequence(normalize(spark.createDataFrame([], "src long, dst long"), spark.range(1).withColumnRenamed("id", "vid")))
+    return _replayed(spark, ups, start, batches, every=batches)
 
 
 def bounds(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("part_next_mid", "knn2")) -> DataFrame:
@@ -138,39 +250,49 @@ def bounds(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("part_nex
 
 
 def dynamic_experiment(spark: SparkSession, sf_dir: str, batches: int = 3) -> DataFrame:
-    """``(batch, vertices, cuts, inserted, appended, share, forward_cross, rebuilt)`` as handoff updates arrive in time order."""
-    from stackline.operators.dynamic import RebuildPolicy
-    from stackline.operators.sequence import build_sequence
-    from stackline.sources.graphs import normalize
-    from stackline.streaming.updates import Maintainer, handoff_updates
+    """What remains of a sequence as handoff updates, insertions and deletions, arrive in time order."""
+    from stackline.streaming.updates import handoff_updates
 
     ups = materialize(handoff_updates(spark, sf_dir), "updates")
-    cuts = ups.agg(F.percentile(F.unix_micros("ts"), [k / batches for k in range(1, batches)]).alias("q")).first()["q"]
     start = build_sequence(normalize(spark.createDataFrame([], "src long, dst long"), spark.range(1).withColumnRenamed("id", "vid")))
-    keeper = Maintainer(start, RebuildPolicy(every=2, max_decay=1e9))
+    return _replayed(spark, ups, start, batches, every=2)
+
+
+def _replayed(spark: SparkSession, ups: DataFrame, start, batches: int, every: int) -> DataFrame:
+    """``(batch, vertices, cuts, inserted, appended, share, forward_cross, rebuilt, seconds)`` for batches of equal size in time."""
+    from stackline.operators.dynamic import RebuildPolicy
+    from stackline.streaming.updates import Maintainer
+
     at = F.unix_micros("ts")
+    cuts = ups.agg(F.percentile(at, [k / batches for k in range(1, batches)]).alias("q")).first()["q"]
+    keeper = Maintainer(start, RebuildPolicy(every=every, max_decay=1e9))
+    spent = []
     for k in range(batches):
-        low, high = (cuts[k - 1] if k else -1.0), (cuts[k] if k < len(cuts) else float("inf"))
+        low, high = (cuts[k - 1] if k else -float("inf")), (cuts[k] if k < len(cuts) else float("inf"))
+        began = time.perf_counter()
         keeper(ups.filter((at > low) & (at <= high)), k)
+        spent.append(time.perf_counter() - began)
     cols = ["batch", "vertices", "cuts", "inserted", "appended", "share", "forward_cross", "rebuilt"]
-    return spark.createDataFrame([tuple(x[c] for c in cols) for x in keeper.log], "batch long, vertices long, cuts long, inserted long, appended long, share double, forward_cross long, rebuilt boolean")
+    rows = [(*(x[c] for c in cols), t) for x, t in zip(keeper.log, spent, strict=True)]
+    return spark.createDataFrame(rows, "batch long, vertices long, cuts long, inserted long, appended long, share double, forward_cross long, rebuilt boolean, seconds double")
 
 
-def ablation(spark: SparkSession, sf_dir: str, name: str = "part_next_q10", k: int = 10) -> DataFrame:
+def ablation(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GRAPHS, k: int = SOURCES) -> DataFrame:
     """What the order alone (adjacency-first) and the visit rule on top (sequence-first) change: misses against Original."""
-    r = traversal_experiment(spark, sf_dir, name, k, which=("original", "sequence_af", "sequence_sf"))
-    base = r.filter("config = 'original'").select(*(F.col(c).alias(f"b_{c}") for c in ("lru_1_4", "two_bit")))
-    delta = lambda c: F.round(F.col(c) / F.col(f"b_{c}") - 1, 6)
-    return r.filter("config <> 'original'").crossJoin(base).select("graph", "config", delta("lru_1_4").alias("cache_delta"), delta("two_bit").alias("branch_delta"))  # one row
-
-
-def density(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("part_next_sparse", "part_next_q10", "part_next_q15"), k: int = 5) -> DataFrame:
-    """Misses along graphs of growing density, sequence-first against Original."""
-    out = None
-    for name in names:
-        r = traversal_experiment(spark, sf_dir, name, k, which=("original", "sequence_sf")).select("graph", "config", "visited", "list_tests", "lru_1_4", "two_bit", "forward_steps")
-        out = r if out is None else out.unionByName(r)
-    return out
+    r = miss_table(spark, sf_dir, names, ("original", "sequence_af", "sequence_sf"), k)
+    base = r.filter("config = 'original'").select("graph", *(F.col(c).alias(f"b_{c}") for c in ("lru_1_4", "lru_fixed", "two_bit")))
+    delta = lambda c: F.round(F.col(c) / F.greatest(F.lit(1), F.col(f"b_{c}")) - 1, 6)
+    return r.filter("config <> 'original'").join(base, "graph").select(
+        "graph", "config", delta("lru_1_4").alias("cache_delta"), delta("lru_fixed").alias("fixed_cache_delta"), delta("two_bit").alias("branch_delta")
+    )
+
+
+def density(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = LADDER, k: int = SOURCES) -> DataFrame:
+    """Misses along the whole ladder of graphs of growing density, per configuration."""
+    r = miss_table(spark, sf_dir, names, ("original", "sequence_af", "sequence_sf"), k)
+    mean = _union([graph(spark, sf_dir, n).edges.agg(F.count(F.lit(1)).alias("m")).crossJoin(graph(spark, sf_dir, n).vertices.agg(F.count(F.lit(1)).alias("n")))
+                   .select(F.lit(n).alias("graph"), F.round(F.col("m") / F.col("n"), 4).alias("density")) for n in names])  # one row each
+    return r.join(mean, "graph").select("graph", "density", "config", "visited", "list_tests", "lru_1_4", "lru_fixed", "two_bit", "forward_steps")
 
 
 def tree_best_case(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -13,7 +13,7 @@ import os
 import tempfile
 import uuid
 import zipfile
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
@@ -50,8 +50,18 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+_FORGET: list[Callable[[], None]] = []
+
+
+def on_release(forget: Callable[[], None]) -> None:
+    """Have ``forget`` called when tables are deleted: for caches of frames that read them."""
+    _FORGET.append(forget)
+
+
 def release(spark: SparkSession) -> int:
-    """Delete every intermediate table written so far; call when their readers are done."""
+    """Delete every intermediate table written so far, and forget what is kept of them; call when their readers are done."""
+    for forget in _FORGET:
+        forget()
     gone = 0
     keep = []
     for owner, path in _WRITTEN:

@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from stackline.runtime import materialize, table
+from stackline.runtime import materialize, on_release, table
 
 
 @dataclass(frozen=True)
@@ -284,6 +284,7 @@ GRAPHS = (
 )
 
 _KEPT: dict[tuple[str, str, str], Graph] = {}
+on_release(_KEPT.clear)
 
 
 def graph(spark: SparkSession, sf_dir: str, name: str) -> Graph:
