@@ -430,8 +430,10 @@ def _adjacency_first(s: int, shape: _Shape, indptr, indices, seen: bytearray, or
         while k < last and seen[indices[k]]:
             k += 1
         if k < last:
-            push((u, t, k + 1))
-            u = indices[k]
+            k += 1
+            if k < last or far[t] <= far[u]:
+                push((u, t, k))
+            u = indices[k - 1]
             by_list += 1
         else:
             end = far[u]

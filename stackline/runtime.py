@@ -50,6 +50,24 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+class Parts:
+    """A written table that grows by whole parts: what is there is never written again."""
+
+    def __init__(self, spark: SparkSession, label: str) -> None:
+        self.spark, self.label, self.paths, self.schema = spark, label, [], None
+
+    def add(self, df: DataFrame) -> DataFrame:
+        """Write a further part and read it back, alone."""
+        path = fresh_path(self.spark, self.label)
+        df.write.mode("overwrite").option("compression", "zstd").parquet(path)
+        self.paths.append(path)
+        self.schema = df.schema
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def all(self) -> DataFrame:
+        return self.spark.read.schema(self.schema).parquet(*self.paths)
+
+
 _FORGET: list[Callable[[], None]] = []
 
 

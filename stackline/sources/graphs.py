@@ -168,15 +168,20 @@ def edges_from_shared_line(docs: DataFrame, ids_per_range: int = 1 << 16) -> Dat
     return last.select(F.col("doc_id").alias("src"), F.col("__next").alias("dst")).filter("dst IS NOT NULL").distinct()
 
 
-def knn_edges(embeddings: DataFrame, k: int, blocks: int = 8) -> DataFrame:
+#: Vectors of each side of one task's matrix of similarities, 128 MB at most.
+KNN_BLOCK = 4096
+
+
+def knn_edges(embeddings: DataFrame, k: int, blocks: int | None = None) -> DataFrame:
     """Vector -> its k nearest by cosine, exact, ties by id.
 
-    Vectors of both sides are dealt to ``blocks`` blocks, each pair of blocks is one task's matrix
+    Vectors of both sides are dealt to ``blocks`` blocks, by default as many as keep a block small; each pair of blocks is one task's matrix
     product, and only k candidates of a block survive it; all-pairs rows are never made.
     """
     import numpy as np
     import pandas as pd
 
+    blocks = blocks or max(4, -(-embeddings.count() // KNN_BLOCK))
     unit = embeddings.select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
     block = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")
     left = unit.select("*", block.alias("a")).withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
