@@ -35,6 +35,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from stackline.llm.joins import spread_join
 from stackline.runtime import fresh_path, materialize, require_columns
 
 LEAST_REVISIT = 1000
@@ -148,12 +149,12 @@ def write_archives(pages: DataFrame, uri: str, least_revisit: int = LEAST_REVISI
     )
     again = materialize(
         facts.filter(F.col("n") >= least_revisit).groupBy("digest")
-        .agg(F.max("page_id").alias("first"), F.count(F.lit(1)).alias("k")).filter("k > 1").select("digest", "first"),
+        .agg(F.max("page_id").alias("first"), F.count(F.lit(1)).alias("rows")).filter("rows > 1").select(F.col("digest").alias("k"), "first", "rows"),
         "payloads",
     )
     # Payloads too short to be shared get a key of their own, so that none is hot.
     key = F.when(F.col("n") >= least_revisit, F.col("digest")).otherwise(F.concat(F.lit("-"), F.xxhash64("page_id", "url").cast("string")))
-    joined = facts.withColumn("k", key).join(again.select(F.col("digest").alias("k"), "first"), "k", "left")
+    joined = spread_join(facts.withColumn("k", key), again, "k", "rows", by="page_id", how="left")
     rows = joined.select(
         "page_id", "url", "payload", "digest", "n", "first", sort_key(F.col("url"), F.col("page_id")).alias("skey"),
         (F.col("first").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first"))).alias("revisit"),

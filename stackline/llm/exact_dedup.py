@@ -19,6 +19,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from stackline.llm.joins import spread_join
 from stackline.runtime import materialize, require_columns
 
 SALTS = 16
@@ -59,10 +60,12 @@ def decide(docs: DataFrame, id_col: str = "doc_id", digest: Callable[[Column], C
         F.col(id_col).alias("doc_id"), digest(text).alias("digest"), sha256_hex(text).alias("text_sha256"),
         *([text.alias("text")] if clash else []),
     )
-    joined = rows.join(won.filter("shared is null"), "digest")
+    # A group of copies that fills a third of the table is one digest: its rows are dealt over many tasks.
+    one = won.filter("shared is null").select("digest", "keep", "size", F.col("size").alias("rows"))
+    joined = spread_join(rows, one, "digest", "rows", by="doc_id")
     if clash:
         other = rows.join(won.filter("shared is not null"), "digest").filter("text = shared")
-        joined = joined.unionByName(other)
+        joined = joined.unionByName(other.drop("shared"))
     same = Window.partitionBy("text_sha256", "doc_id").orderBy("digest")
     return joined.select(
         "doc_id", F.col("keep").alias("keep_id"), F.col("size").alias("group_size"),

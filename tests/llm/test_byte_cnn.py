@@ -45,3 +45,18 @@ def test_one_label_and_empty(spark):
     lab = spark.createDataFrame([(1, 1, 0), (2, 1, 0)], "doc_id long, quality int, toxic int")
     assert all(r["score"] > 0.5 for r in bc.learn_and_score(documents(spark, [(1, "a"), (2, "b")]), lab).collect())
     assert bc.learn_and_score(documents(spark, []), lab.limit(0)).count() == 0
+
+
+def test_all_labels_null(spark):
+    lab = spark.createDataFrame([(1, None, 0), (2, None, 0)], "doc_id long, quality int, toxic int")
+    got = bc.learn_and_score(documents(spark, [(1, "a"), (2, None)]), lab).collect()
+    assert len(got) == 2 and all(0 <= r["score"] <= 1 for r in got)
+
+
+def test_scores_come_from_all_chunks(spark):
+    """Learning summarises documents over the same chunks as scoring: a long clean text with one bad end stays apart from both."""
+    net = bc.Network()
+    raw = prose(1, 3000).encode()
+    assert len(net.chunk_logits(raw)) == len(bc.chunks_of(raw))
+    whole = net.responses(bc.chunks_of(raw)).max(axis=1)
+    assert np.allclose(net.chunk_logits(raw), np.tanh(whole + net.bias) @ net.out + net.shift, atol=1e-5)

@@ -3,6 +3,7 @@ import hashlib
 from pyspark.sql import functions as F
 
 from stackline.llm import capture_index as ci
+from stackline.llm import joins
 
 from .helpers import prose, with_clashes
 
@@ -35,6 +36,15 @@ def test_round_trip(spark):
         assert r["refers_to"] == (top if r["record_type"] == "revisit" else None)
 
 
+def test_very_long_and_hot_payloads(spark, monkeypatch):
+    long_, hot = "<p>" + "longer " * 400_000, "<p>" + prose(5, 300)
+    rows = [(1, "http://l.example.com/", long_), (2, "http://l.example.com/2", long_)] + [(10 + i, f"http://h.example.com/{i}", hot) for i in range(120)]
+    monkeypatch.setattr(joins, "SMALL", 0)
+    got = {r["page_id"]: r for r in ci.round_trip(pages(spark, rows)).collect()}
+    assert got[1]["refers_to"] == 2 and got[2]["record_type"] == "response" and got[1]["payload_bytes"] == len(long_)
+    assert sum(r["record_type"] == "revisit" and r["refers_to"] == 129 for r in got.values()) == 119
+
+
 def test_lookup_by_url_reads_few_blocks(spark):
     rows = [(i, f"http://h{i % 7}.example.com/p/{i:04d}", f"<p>{i}") for i in range(900)]
     store = ci.CaptureStore.build(pages(spark, rows), block=16)

@@ -3,6 +3,7 @@ import hashlib
 from pyspark.sql import functions as F
 
 from stackline.llm import exact_dedup as x
+from stackline.llm import joins
 
 from .helpers import documents, odd_rows, prose, with_clashes
 
@@ -29,6 +30,13 @@ def test_matches_brute_force_even_with_a_weak_digest(spark):
         assert {r["text_sha256"] for r in got} == {hashlib.sha256((t or "").encode()).hexdigest() for _, t, *_ in rows}
 
 
+def test_a_hot_group_is_dealt_over_tasks(spark, monkeypatch):
+    rows = [(i, "the same text" if i % 3 else prose(i, 20)) for i in range(600)]
+    monkeypatch.setattr(joins, "SMALL", 0)
+    got = x.decide(documents(spark, rows)).collect()
+    assert {(r["doc_id"], r["keep_id"], r["group_size"]) for r in got} == expected(rows) and len(got) == 600
+
+
 def test_repeated_rows_leave_one(spark):
     df = documents(spark, odd_rows())
     got = x.decide(df).collect()

@@ -1,7 +1,7 @@
 import corpus_pipeline as cp
 from stackline.llm import mixing, packing, quality_rules
 
-from .helpers import documents, odd_rows, prose
+from .helpers import documents, odd_rows, prose, with_clashes
 from .test_simhash import slow_components, slow_fingerprint
 
 
@@ -46,6 +46,21 @@ def test_stages_against_brute_force(spark, tmp_path):
     assert total(got) == total(pieces) and sum(r["length"] for r in got) == sum(r["length"] for r in pieces)
 
 
+def test_clashing_columns_nulls_and_repeated_rows(spark, tmp_path):
+    rows = corpus()
+    rows += [(None, prose(900, 70), "en", None), (None, prose(901, 70), None, "src0"), (77, prose(77, 80 + 77 % 50), "en", "src1")]
+    plain, wide = tmp_path / "plain", tmp_path / "wide"
+    documents(spark, rows).write.parquet(str(plain / "documents.parquet"))
+    with_clashes(documents(spark, rows)).write.parquet(str(wide / "documents.parquet"))
+    df = spark.read.parquet(str(wide / "documents.parquet"))
+    for _, stage in cp.STAGES[:-1]:
+        before, df = df, stage(spark, df, str(wide))
+        assert df.columns == before.columns
+    facts = lambda path: sorted((str(r["doc_id"]), r["start"], r["length"], r["ids_crc32"]) for r in cp.run(spark, str(path)).collect())
+    a, b = facts(plain), facts(wide)
+    assert sum(r[2] for r in a) == sum(r[2] for r in b) and {r[0] for r in a} == {r[0] for r in b}
+
+
 def test_empty_table(spark, tmp_path):
     documents(spark, []).write.parquet(str(tmp_path / "documents.parquet"))
     assert cp.run(spark, str(tmp_path)).count() == 0
