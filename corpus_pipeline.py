@@ -1,7 +1,14 @@
 """The corpus pipeline: quality rules, exact and near duplicates, the mixture, and packing.
 
 Each stage takes the previous one's rows and calls one operator of ``stackline.llm``; all but the
-last return the columns of ``documents``. Between stages the rows are written to the shared folder.
+last return the columns of ``documents``, extra ones included, whatever their names. Between stages the rows
+are written to the shared folder.
+
+Defined cases, stage by stage: a null or blank text fails the base rule and goes; a null lang or source is a group
+of its own; of equal texts the row with the largest id stays (a null id is below every other), of repeated rows one;
+of near copies the one with the least id stays, of rows that repeat that id one, and rows of null id stay if their
+group has no other; the mixture places each row by itself and repeats or leaves out whole documents, so rows, not
+ids, are what packing sees; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -24,7 +31,10 @@ def copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group linked by pairs that share four fifths of their runs of five words."""
+    """One document of each group linked by pairs that share four fifths of their runs of five words.
+
+    Fingerprints and their trees find the candidates, an exact comparison decides; see ``stackline.llm.near_copies``.
+    """
     return simhash.keep_one_of_each(docs, grouped=runs_alike.components)
 
 
