@@ -13,7 +13,7 @@ from stackline.operators.components import wcc
 from stackline.operators.scans import covering
 from stackline.plans import graph_sql as gs
 from stackline.plans import surface, workloads
-from stackline.runtime import materialize, table
+from stackline.runtime import materialize, on_release, table
 from stackline.sources import graphs
 from stackline.sources.graphs import graph, symmetrize
 from stackline.streaming import updates
@@ -22,8 +22,8 @@ Query = Callable[[SparkSession, str], DataFrame]
 _Q: dict[str, Query] = {}
 _SQL: dict[str, str] = {}
 
-# Graphs of a few hundred vertices, on which SQL can step a whole depth-first run.
-KEY, HAND, SPARSE, NAV, MID, KNN = "key_transition", "user_handoff", "part_next_sparse", "nav_next", "part_next_mid", "knn2"
+# Graphs of whole tables. On those of a few hundred vertices SQL can step a whole depth-first run; PART is that of all line items.
+KEY, HAND, CITES, NAV, PART, KNN = "key_transition", "user_handoff", "doc_cites", "nav_next", "part_next", "knn2"
 
 
 def query(name: str, sql: str | None = None):
@@ -54,15 +54,15 @@ for _name in graphs.GRAPHS:
     query(f"g_{_name}", f"SELECT src, dst FROM ({gs.RAW[_name]})")(lambda s, d, n=_name: graphs.raw_edges(s, d, n))
 
 
-@query("degree_histogram", _with(gs.graph_ctes(MID), """, o AS (SELECT src AS vid, count(*) AS k FROM e GROUP BY src)
+@query("degree_histogram", _with(gs.graph_ctes(PART), """, o AS (SELECT src AS vid, count(*) AS k FROM e GROUP BY src)
 SELECT coalesce(k, 0)::BIGINT AS out_deg, count(*)::BIGINT AS n FROM v LEFT JOIN o USING (vid) GROUP BY 1"""))
 def _(s, d):
-    return graphs.degrees(graph(s, d, MID)).groupBy("out_deg").agg(F.count(F.lit(1)).alias("n"))
+    return graphs.degrees(graph(s, d, PART)).groupBy("out_deg").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("zero_in_degree", _with(gs.graph_ctes(MID), "SELECT vid FROM v WHERE vid NOT IN (SELECT dst FROM e)"))
+@query("zero_in_degree", _with(gs.graph_ctes(PART), "SELECT vid FROM v WHERE vid NOT IN (SELECT dst FROM e)"))
 def _(s, d):
-    return graphs.degrees(graph(s, d, MID)).filter("in_deg = 0").select("vid")
+    return graphs.degrees(graph(s, d, PART)).filter("in_deg = 0").select("vid")
 
 
 @query("symmetrized", _with(gs.graph_ctes(KNN), "SELECT src, dst FROM e UNION SELECT dst, src FROM e"))
@@ -85,13 +85,13 @@ def _seq(s, d, name, **how):
     return sq.sequence(s, d, name, **how).seq.select("pos", "vid", "pop", "parent_pos", "depth")
 
 
-for _name in (KEY, HAND, SPARSE, NAV):
+for _name in (KEY, HAND, CITES, NAV):
     query(f"seq_{_name}", _with(gs.sequence_ctes(_name), _SEQ))(lambda s, d, n=_name: _seq(s, d, n))
-query("seq_label_roots", _with(gs.sequence_ctes(SPARSE, gs.BY_LABEL), _SEQ))(lambda s, d: _seq(s, d, SPARSE, roots="label"))
+query("seq_label_roots", _with(gs.sequence_ctes(CITES, gs.BY_LABEL), _SEQ))(lambda s, d: _seq(s, d, CITES, roots="label"))
 query("seq_single_root", _with(gs.sequence_ctes(NAV, "SELECT [5::BIGINT]"), _SEQ))(lambda s, d: _seq(s, d, NAV, roots=[5]))
 query("seq_source_scc_roots", _with(gs.scc_ctes(NAV) + ", heads AS (SELECT scc FROM scc EXCEPT SELECT b.scc FROM e JOIN scc a ON a.vid = e.src JOIN scc b ON b.vid = e.dst WHERE a.scc <> b.scc),"
       + gs.steps("d", gs.BY_DST, "SELECT list(vid ORDER BY vid NOT IN (SELECT scc FROM heads), vid) FROM v"), _SEQ))(lambda s, d: _seq(s, d, NAV, roots="source_scc"))
-query("seq_component_tier", _with(gs.sequence_ctes(SPARSE), _SEQ))(lambda s, d: _seq(s, d, SPARSE, tier="component"))
+query("seq_component_tier", _with(gs.sequence_ctes(CITES), _SEQ))(lambda s, d: _seq(s, d, CITES, tier="component"))
 
 
 def _weighted(s, d):
@@ -177,9 +177,9 @@ def _(s, d):
     return cost.back_edge_share(sq.classify_edges(graph(s, d, HAND), sq.sequence(s, d, HAND)))
 
 
-@query("coverage", _with(gs.sequence_ctes(SPARSE), "SELECT count(*)::BIGINT AS n, count(*) FILTER (WHERE parent_pos IS NULL)::BIGINT AS trees, count(parent_pos)::BIGINT AS covered FROM d_seq"))
+@query("coverage", _with(gs.sequence_ctes(CITES), "SELECT count(*)::BIGINT AS n, count(*) FILTER (WHERE parent_pos IS NULL)::BIGINT AS trees, count(parent_pos)::BIGINT AS covered FROM d_seq"))
 def _(s, d):
-    return sq.coverage(sq.sequence(s, d, SPARSE))
+    return sq.coverage(sq.sequence(s, d, CITES))
 
 
 @query("tree_bounds", _with(gs.scc_ctes(NAV) + ", " + gs.steps("d", gs.BY_DST, gs.TWO_PHASE),
@@ -198,9 +198,9 @@ def _(s, d):
     return workloads.bounds(s, d)
 
 
-@query("double_clock", _with(gs.sequence_ctes(SPARSE), "SELECT vid, 2 * pos - depth AS left_tick, 2 * pop - 1 - depth AS right_tick FROM d_seq"))
+@query("double_clock", _with(gs.sequence_ctes(CITES), "SELECT vid, 2 * pos - depth AS left_tick, 2 * pop - 1 - depth AS right_tick FROM d_seq"))
 def _(s, d):
-    return sq.double_clock(sq.sequence(s, d, SPARSE))
+    return sq.double_clock(sq.sequence(s, d, CITES))
 
 
 @query("parent_from_intervals", _with(gs.sequence_ctes(HAND), "SELECT pos, parent_pos FROM d_seq"))
@@ -228,10 +228,10 @@ def _(s, d):
     return sq.next_after(sq.sequence(s, d, HAND))
 
 
-@query("relabelled", _with(gs.sequence_ctes(SPARSE), "SELECT a.pos AS src, b.pos AS dst FROM e JOIN d_seq a ON a.vid = e.src JOIN d_seq b ON b.vid = e.dst"))
+@query("relabelled", _with(gs.sequence_ctes(CITES), "SELECT a.pos AS src, b.pos AS dst FROM e JOIN d_seq a ON a.vid = e.src JOIN d_seq b ON b.vid = e.dst"))
 def _(s, d):
-    q = sq.sequence(s, d, SPARSE).seq.select("vid", F.col("pos").alias("rank"))
-    return graphs.relabel(graph(s, d, SPARSE), q).edges.select("src", "dst")
+    q = sq.sequence(s, d, CITES).seq.select("vid", F.col("pos").alias("rank"))
+    return graphs.relabel(graph(s, d, CITES), q).edges.select("src", "dst")
 
 
 _LAWS = "('position_range'), ('position_unique'), ('pop_after_pos'), ('nested_in_parent'), ('parent_is_edge'), ('no_forward_cross'), ('roots_at_depth_zero')"
@@ -247,12 +247,12 @@ query("seq_violations_knn2", _zero_laws())(lambda s, d: sq.validate(graph(s, d,
 
 @query("semi_external_violations", _zero_laws())
 def _(s, d):
-    return sq.validate(graph(s, d, SPARSE), sq.sequence(s, d, SPARSE, tier="semi_external"))
+    return sq.validate(graph(s, d, CITES), sq.sequence(s, d, CITES, tier="semi_external"))
 
 
 @query("block_tier_violations", _zero_laws(_LAWS.replace("('no_forward_cross'), ", "")))
 def _(s, d):
-    return sq.validate(graph(s, d, MID), sq.sequence(s, d, MID, tier="block", blocks=4)).filter("law <> 'no_forward_cross'")
+    return sq.validate(graph(s, d, PART), sq.sequence(s, d, PART, tier="block", blocks=4)).filter("law <> 'no_forward_cross'")
 
 
 @query("vertex_checksum", _with(gs.graph_ctes("part_next"), "SELECT count(*)::BIGINT AS n, sum(vid)::BIGINT AS vids, (count(*) * (count(*) - 1) / 2)::BIGINT AS positions FROM v"))
@@ -287,18 +287,18 @@ def _(s, d):
     return traverse.traverse_tree(seq, seq.filter("node LIKE 'n%'").select("node"))
 
 
-@query("replay_all", _with(gs.sequence_ctes(SPARSE), "SELECT pos AS step, vid FROM d_seq"))
+@query("replay_all", _with(gs.sequence_ctes(CITES), "SELECT pos AS step, vid FROM d_seq"))
 def _(s, d):
-    return traverse.traverse_all(sq.sequence(s, d, SPARSE))
+    return traverse.traverse_all(sq.sequence(s, d, CITES))
 
 
 _SAMPLE = """WITH t AS (SELECT vid, rep, md5(vid::VARCHAR || '/1/' || rep::VARCHAR) AS ticket FROM v, (SELECT unnest(range(0, {r}))::BIGINT AS rep)),
 k AS (SELECT *, row_number() OVER (PARTITION BY rep ORDER BY ticket, vid) AS i FROM t)"""
 
 
-@query("sample_sources", "WITH " + gs.graph_ctes(MID) + ", " + _SAMPLE.format(r=10)[5:] + " SELECT (rep * 100 + i - 1)::BIGINT AS run, rep, vid FROM k WHERE i <= 100")
+@query("sample_sources", "WITH " + gs.graph_ctes(PART) + ", " + _SAMPLE.format(r=10)[5:] + " SELECT (rep * 100 + i - 1)::BIGINT AS run, rep, vid FROM k WHERE i <= 100")
 def _(s, d):
-    return traverse.sample_sources(graph(s, d, MID), 100, 10)
+    return traverse.sample_sources(graph(s, d, PART), 100, 10)
 
 
 _REACHED = "SELECT DISTINCT b AS vid FROM r WHERE a IN ({a})"
@@ -308,20 +308,20 @@ def _reach_sql(name: str, sources: str) -> str:
     return _with(gs.graph_ctes(name) + f", r(b) AS (SELECT vid FROM v WHERE vid IN ({sources}) UNION SELECT e.dst FROM r JOIN e ON e.src = r.b)", "SELECT b AS vid FROM r")
 
 
-@query("reach_sf", _reach_sql(MID, "100, 200, 300"))
+@query("reach_sf", _reach_sql(PART, "100, 200, 300"))
 def _(s, d):
-    return traverse.traverse(sq.sequence(s, d, MID), [100, 200, 300], "sf").select("vid").distinct()
+    return traverse.traverse(sq.sequence(s, d, PART), [100, 200, 300], "sf").select("vid").distinct()
 
 
-@query("reach_frontier", _reach_sql(MID, "100, 200, 300"))
+@query("reach_frontier", _reach_sql(PART, "100, 200, 300"))
 def _(s, d):
-    q = sq.sequence(s, d, MID)
+    q = sq.sequence(s, d, PART)
     return relational.reach(q, q.seq.filter("vid IN (100, 200, 300)").select("vid"))
 
 
-@query("reach_block_tier", _reach_sql(MID, "100, 200, 300"))
+@query("reach_block_tier", _reach_sql(PART, "100, 200, 300"))
 def _(s, d):
-    q = sq.sequence(s, d, MID, tier="block", blocks=4)
+    q = sq.sequence(s, d, PART, tier="block", blocks=4)
     return relational.reach(q, q.seq.filter("vid IN (100, 200, 300)").select("vid"))
 
 
@@ -351,6 +351,7 @@ query("condensation", _with(gs.scc_ctes(KNN), "SELECT DISTINCT a.scc AS src, b.s
     lambda s, d: scc.condense(graph(s, d, KNN), scc.scc_replay(sq.sequence(s, d, KNN)))
 )
 _UND: dict = {}
+on_release(_UND.clear)
 
 
 def _undirected(s, d, name=NAV):
@@ -376,8 +377,14 @@ w(x, a, b) AS (SELECT x.vid, y.vid, y.vid FROM v x JOIN v y ON x.vid <> y.vid WH
 query("articulation_points", _with(_CUT, "SELECT DISTINCT m.a AS vid FROM bw m JOIN bw n ON m.a = n.a AND m.b < n.b WHERE (m.a, m.b, n.b) NOT IN (SELECT (x, a, b) FROM w)"))(
     lambda s, d: bridges.articulation_points(_undirected(s, d)[1])
 )
-query("biconnected")(lambda s, d: bridges.biconnected(_undirected(s, d)[1]))
-query("wcc", _with(gs.wcc_ctes(SPARSE), "SELECT vid, comp FROM wcc"))(lambda s, d: wcc(graph(s, d, SPARSE).vertices, graph(s, d, SPARSE).edges))
+query("biconnected", _with(f"""{gs.graph_ctes(NAV).replace("e AS (", "e0 AS (")}, e AS (SELECT src, dst FROM e0 UNION SELECT dst, src FROM e0),{gs.steps("d", gs.BY_DST, gs.TWO_PHASE)},
+p AS (SELECT x.pos AS i, y.pos AS j, x.parent_pos AS up FROM e JOIN d_seq x ON x.vid = e.src JOIN d_seq y ON y.vid = e.dst),
+low AS (SELECT x.pos, x.parent_pos, least(x.pos, min(p.j)) AS low FROM d_seq x JOIN p ON p.i >= x.pos AND p.i < x.pop AND NOT (p.i = x.pos AND p.j = x.parent_pos) GROUP BY x.pos, x.parent_pos
+  UNION ALL SELECT x.pos, x.parent_pos, x.pos FROM d_seq x WHERE NOT EXISTS (SELECT 1 FROM p WHERE p.i >= x.pos AND p.i < x.pop AND NOT (p.i = x.pos AND p.j = x.parent_pos))),
+head AS (SELECT s.pos, s.pop FROM low JOIN d_seq s ON s.pos = low.pos WHERE low.parent_pos IS NOT NULL AND low.low >= low.parent_pos),
+blk AS (SELECT s.pos, s.vid, max(h.pos) AS block FROM d_seq s JOIN head h ON s.pos >= h.pos AND s.pos < h.pop GROUP BY ALL)""",
+    "SELECT DISTINCT least(a.vid, b.vid) AS u, greatest(a.vid, b.vid) AS v, a.block FROM p JOIN blk a ON a.pos = p.i JOIN d_seq b ON b.pos = p.j WHERE p.j < p.i"))(lambda s, d: bridges.biconnected(_undirected(s, d)[1]))
+query("wcc", _with(gs.wcc_ctes(CITES), "SELECT vid, comp FROM wcc"))(lambda s, d: wcc(graph(s, d, CITES).vertices, graph(s, d, CITES).edges))
 query("back_edges", _with(gs.sequence_ctes(KEY) + _CLASS, "SELECT src, dst FROM cls WHERE cls = 'back'"))(lambda s, d: bridges.back_edges(graph(s, d, KEY), sq.sequence(s, d, KEY)))
 query("has_cycle", _with(gs.closure(NAV), "SELECT count(*) > 0 AS has_cycle FROM e JOIN r ON r.a = e.dst AND r.b = e.src"))(lambda s, d: bridges.has_cycle(graph(s, d, NAV), sq.sequence(s, d, NAV)))
 
@@ -390,9 +397,9 @@ def _(s, d):
     return t.agg(F.count(F.lit(1)).alias("n"), F.sum("rank").alias("ranks")).crossJoin(fwd)
 
 
-@query("match_path", _with(gs.graph_ctes(SPARSE), "SELECT a.src AS v0, a.dst AS v1, b.dst AS v2 FROM e a JOIN e b ON b.src = a.dst WHERE a.src % 2 = 0 AND b.dst % 2 = 1"))
+@query("match_path", _with(gs.graph_ctes(CITES), "SELECT a.src AS v0, a.dst AS v1, b.dst AS v2 FROM e a JOIN e b ON b.src = a.dst WHERE a.src % 2 = 0 AND b.dst % 2 = 1"))
 def _(s, d):
-    g = graph(s, d, SPARSE)
+    g = graph(s, d, CITES)
     return bridges.match_path(g, [g.vertices.filter("vid % 2 = 0"), g.vertices, g.vertices.filter("vid % 2 = 1")])
 
 
@@ -520,13 +527,13 @@ _DEG = ", dg AS (SELECT vid, coalesce(k, 0)::BIGINT AS od FROM v LEFT JOIN (SELE
 
 
 def _order_sql(by: str) -> str:
-    return _with(gs.graph_ctes(MID) + _DEG, f"SELECT vid, (row_number() OVER (ORDER BY {by}) - 1)::BIGINT AS rank FROM dg, mean")
+    return _with(gs.graph_ctes(PART) + _DEG, f"SELECT vid, (row_number() OVER (ORDER BY {by}) - 1)::BIGINT AS rank FROM dg, mean")
 
 
 for _o, _by in (("original", "vid"), ("degree", "od DESC, vid"), ("hub_cluster", "od <= m, vid"), ("hub_sort", "CASE WHEN od > m THEN -od ELSE 1 END, vid"), ("random", "md5(vid::VARCHAR || '/1'), vid")):
-    query(f"order_{_o}", _order_sql(_by))(lambda s, d, o=_o: orders.ORDERS[o](graph(s, d, MID)))
+    query(f"order_{_o}", _order_sql(_by))(lambda s, d, o=_o: orders.ORDERS[o](graph(s, d, PART)))
 query("order_sequence", _with(gs.sequence_ctes(HAND), "SELECT vid, pos AS rank FROM d_seq"))(lambda s, d: orders.order_sequence(graph(s, d, HAND)))
-query("order_window")(lambda s, d: orders.order_window(graph(s, d, MID)))
+query("order_window")(lambda s, d: orders.order_window(graph(s, d, PART)))
 query("order_community")(lambda s, d: orders.order_community(graph(s, d, KNN)))
 for _o in ("window", "community"):
     query(f"order_{_o}_is_permutation", _with(gs.graph_ctes(KNN), "SELECT count(*)::BIGINT AS n, sum(vid)::BIGINT AS vids, (count(*) * (count(*) - 1) / 2)::BIGINT AS ranks FROM v"))(
@@ -538,15 +545,15 @@ for _o in ("window", "community"):
 _RANK = ", rk AS (SELECT vid, row_number() OVER (ORDER BY vid) - 1 AS rank FROM v), er AS (SELECT a.rank AS rs, b.rank AS rd FROM e JOIN rk a ON a.vid = e.src JOIN rk b ON b.vid = e.dst)"
 
 
-@query("edge_window_score", _with(gs.graph_ctes(MID) + _RANK, "SELECT count(*) FILTER (WHERE abs(rs - rd) <= 5)::BIGINT AS near, count(*)::BIGINT AS edges FROM er"))
+@query("edge_window_score", _with(gs.graph_ctes(PART) + _RANK, "SELECT count(*) FILTER (WHERE abs(rs - rd) <= 5)::BIGINT AS near, count(*)::BIGINT AS edges FROM er"))
 def _(s, d):
-    g = graph(s, d, MID)
+    g = graph(s, d, PART)
     return cost.edge_window_score(g, orders.order_original(g), 5)
 
 
-@query("pair_window_score", _with(gs.graph_ctes(MID) + _RANK, "SELECT ((SELECT count(*) FROM er WHERE abs(rs - rd) BETWEEN 1 AND 5) + (SELECT count(*) FROM er x JOIN er y ON x.rs = y.rs AND y.rd - x.rd BETWEEN 1 AND 5))::BIGINT AS score"))
+@query("pair_window_score", _with(gs.graph_ctes(PART) + _RANK, "SELECT ((SELECT count(*) FROM er WHERE abs(rs - rd) BETWEEN 1 AND 5) + (SELECT count(*) FROM er x JOIN er y ON x.rs = y.rs AND y.rd - x.rd BETWEEN 1 AND 5))::BIGINT AS score"))
 def _(s, d):
-    g = graph(s, d, MID)
+    g = graph(s, d, PART)
     return cost.pair_window_score(g, orders.order_original(g), 5)
 
 

@@ -39,12 +39,18 @@ def oracle_sql() -> dict[str, str]:
     return dict(_SQL)
 
 
-_E = f"WITH e AS ({gs.RAW['part_next_mid']}) "
+_E = f"WITH e AS ({gs.RAW['part_next']}) "
+_REVERSED = f"SELECT dst AS src, src AS dst FROM ({gs.RAW['part_next']})"
 _W = f"WITH e AS ({gs.RAW['user_handoff']}) "
 
 
 def _edges(s, d):
-    return raw_edges(s, d, "part_next_mid")
+    return raw_edges(s, d, "part_next")
+
+
+def _reversed(s, d):
+    """The same edges the other way round: another graph on the same vertices."""
+    return _edges(s, d).select(F.col("dst").alias("src"), F.col("src").alias("dst"))
 
 
 def _hand(s, d):
@@ -139,9 +145,9 @@ def _(s, d):
     return table(s, d, "part").select(F.col("p_partkey").alias("vid")).join(_edges(s, d), F.col("vid") == F.col("src"), "left").groupBy("vid").agg(F.count("dst").alias("out_deg"))
 
 
-@rel("full_outer_join", f"WITH a AS ({gs.RAW['part_next_q10']}), b AS ({gs.RAW['part_next_mid']}) SELECT coalesce(a.src, b.src) AS src, coalesce(a.dst, b.dst) AS dst, a.src IS NOT NULL AS in_a, b.src IS NOT NULL AS in_b FROM a FULL JOIN b ON a.src = b.src AND a.dst = b.dst")
+@rel("full_outer_join", f"WITH a AS ({_REVERSED}), b AS ({gs.RAW['part_next']}) SELECT coalesce(a.src, b.src) AS src, coalesce(a.dst, b.dst) AS dst, a.src IS NOT NULL AS in_a, b.src IS NOT NULL AS in_b FROM a FULL JOIN b ON a.src = b.src AND a.dst = b.dst")
 def _(s, d):
-    a, b = raw_edges(s, d, "part_next_q10").withColumn("x", F.lit(1)), _edges(s, d).withColumn("y", F.lit(1))
+    a, b = _reversed(s, d).withColumn("x", F.lit(1)), _edges(s, d).withColumn("y", F.lit(1))
     return a.join(b, ["src", "dst"], "full").select("src", "dst", F.col("x").isNotNull().alias("in_a"), F.col("y").isNotNull().alias("in_b"))
 
 
@@ -294,19 +300,19 @@ def _(s, d):
 # ------------------------------------------------------------------------------- sets
 
 
-@rel("graph_union", f"SELECT src, dst FROM ({gs.RAW['part_next_q10']}) UNION SELECT src, dst FROM ({gs.RAW['part_next_mid']})")
+@rel("graph_union", f"SELECT src, dst FROM ({_REVERSED}) UNION SELECT src, dst FROM ({gs.RAW['part_next']})")
 def _(s, d):
-    return raw_edges(s, d, "part_next_q10").unionByName(_edges(s, d)).distinct()
+    return _reversed(s, d).unionByName(_edges(s, d)).distinct()
 
 
-@rel("graph_intersect", f"SELECT src, dst FROM ({gs.RAW['part_next_q10']}) INTERSECT SELECT src, dst FROM ({gs.RAW['part_next_mid']})")
+@rel("graph_intersect", f"SELECT src, dst FROM ({_REVERSED}) INTERSECT SELECT src, dst FROM ({gs.RAW['part_next']})")
 def _(s, d):
-    return raw_edges(s, d, "part_next_q10").intersect(_edges(s, d))
+    return _reversed(s, d).intersect(_edges(s, d))
 
 
-@rel("graph_except", f"SELECT src, dst FROM ({gs.RAW['part_next_q10']}) EXCEPT ALL SELECT src, dst FROM ({gs.RAW['part_next_mid']})")
+@rel("graph_except", f"SELECT src, dst FROM ({_REVERSED}) EXCEPT ALL SELECT src, dst FROM ({gs.RAW['part_next']})")
 def _(s, d):
-    return raw_edges(s, d, "part_next_q10").exceptAll(_edges(s, d))
+    return _reversed(s, d).exceptAll(_edges(s, d))
 
 
 @rel("deduplicated", "SELECT user_id, event_type FROM events GROUP BY ALL")
