@@ -32,7 +32,6 @@ SHARE = 1.5
 EPOCHS = 2
 #: Schedule per weight class: the factor on the weight at t = 0 and at t = 1.
 RAMPS = ((1.5, 0.5), (1.0, 1.0), (0.5, 1.5))
-BUCKET_ROWS = 4096
 
 
 def word_count(text: str = "text"):
@@ -81,8 +80,8 @@ def targets(sizes: DataFrame, share: float = SHARE) -> DataFrame:
 
 
 def bucket_digits(rows: int) -> int:
-    """Hexadecimal digits of the ticket that name a bucket, so that a bucket of the largest source has some 4,000 rows."""
-    return max(1, math.ceil(math.log(max(1, rows) / BUCKET_ROWS, 16)))
+    """Hexadecimal digits of the ticket that name a bucket: about as many buckets of a source as rows of a bucket."""
+    return max(1, math.ceil(math.log(max(1, rows), 16) / 2))
 
 
 def offsets(rows: DataFrame, sizes: DataFrame | None = None, digits: int | None = None, ties: Sequence[Column] = ()) -> DataFrame:
