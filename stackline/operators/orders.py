@@ -84,13 +84,59 @@ def order_window(g: Graph, window: int = 5, max_degree: int | None = None, block
     return _by(materialize(placed, "window"), F.col("block"), F.col("at"))
 
 
-def order_community(g: Graph, max_rounds: int = 12) -> DataFrame:
+def _community_ranks(vid: np.ndarray, src: np.ndarray, dst: np.ndarray, max_rounds: int) -> np.ndarray:
+    """The vertices in community order, by the same rounds over arrays; ``src`` and ``dst`` are places in ``vid``, which ascends."""
+
+    def grouped(a: np.ndarray, b: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, ...]:
+        key, at = np.unique(a * len(vid) + b, return_inverse=True)
+        return key // len(vid), key % len(vid), np.bincount(at, w)
+
+    apart = src != dst
+    a, b, w = grouped(np.concatenate([src[apart], dst[apart]]), np.concatenate([dst[apart], src[apart]]), np.ones(2 * int(apart.sum())))
+    total, now = float(w.sum()), np.arange(len(vid))
+    path = [now]
+    for _ in range(max_rounds if len(w) else 0):
+        strength = np.bincount(a, w, len(vid))
+        other = a != b
+        x, y = a[other], b[other]
+        gain = w[other] * total - strength[x] * strength[y]
+        x, y, gain = x[gain > 0], y[gain > 0], gain[gain > 0]
+        order = np.lexsort((y, -gain, x))
+        head, first = np.unique(x[order], return_index=True)
+        to = np.full(len(vid), -1)
+        to[head] = y[order][first]
+        back = to[to[head]]
+        lower = head[((back < 0) | (back == head) | (back > to[head])) & (to[head] < head)]
+        moved = lower[~np.isin(to[lower], lower)]
+        if not len(moved):
+            break
+        place = np.arange(len(vid))
+        place[moved] = to[moved]
+        now = place[now]
+        path.append(now)
+        a, b, w = grouped(place[a], place[b], w)
+    return np.lexsort(path)  # the last key, the communities of the last round, counts first
+
+
+def order_community(g: Graph, max_rounds: int = 12, in_task: bool | None = None) -> DataFrame:
     """Hierarchical communities by modularity gain, then depth-first over the merge tree.
 
     A round finds each community's best neighbour by gain; a pair merges if each is the other's best, or if
     the smaller-numbered one stays put, so merges never form a cycle. The path of names from the last round
-    to the first sorts the vertices: communities of every level end up contiguous.
+    to the first sorts the vertices: communities of every level end up contiguous. Rounds are joins; a graph
+    that fits one task goes through the same rounds there.
     """
+    if in_task is None:
+        in_task = g.vertices.count() + g.edges.count() <= WINDOW_LIMIT
+    if in_task:
+
+        def run(x: pa.Table, y: pa.Table) -> pa.Table:
+            vid = np.sort(x["vid"].to_numpy())
+            order = _community_ranks(vid, *(np.searchsorted(vid, y[c].to_numpy()) for c in ("src", "dst")), max_rounds)
+            return pa.table({"vid": vid[order], "rank": np.arange(len(vid))})
+
+        one, every = g.vertices.select("vid", F.lit(0).alias("all")), g.edges.select("src", "dst", F.lit(0).alias("every"))
+        return one.groupBy("all").cogroup(every.groupBy("every")).applyInArrow(lambda x, y: run(x, y), "vid long, rank long")
     both = g.edges.select("src", "dst").unionByName(g.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).filter("src <> dst")
     links = materialize(both.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w")), "cm-links")
     path = materialize(g.vertices.select("vid", F.col("vid").alias("c"), F.array(F.col("vid")).alias("path")), "cm-path")

@@ -14,7 +14,7 @@ from stackline.operators import cost, dynamic, kernels, orders, scc
 from stackline.operators.sequence import build_sequence, coverage, sequence, tree_count_bounds
 from stackline.operators.traverse import PackedGraph, measured_runs, on_graph, pack, pack_graph, sample_sources, timed_runs
 from stackline.runtime import materialize, on_release
-from stackline.sources.graphs import degrees, graph, normalize, symmetrize
+from stackline.sources.graphs import degrees, graph, normalize, stored, symmetrize
 
 LADDER = ("part_next_sparse", "part_next_mid", "part_next_q10", "part_next_q12", "part_next_q15", "part_next_q20", "part_next")
 GRAPHS = (*LADDER, "knn8", "user_handoff")
@@ -92,8 +92,8 @@ def ordering_times(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GR
     return _union(out)
 
 
-def community_times(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("part_next_mid", "part_next_q10", "knn8")) -> DataFrame:
-    """Seconds of the community order, which is made of joins and has no single-task form."""
+def community_times(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GRAPHS) -> DataFrame:
+    """Seconds of the community order as a whole frame."""
     rows = [(name, "community", cost.timed(lambda g=graph(spark, sf_dir, name): orders.order_community(g))) for name in names]
     return _frame(spark, rows, "graph string, config string, seconds double")
 
@@ -197,14 +197,24 @@ def scc_experiment(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = GR
     return _union(out)
 
 
+def _both_ways(spark: SparkSession, sf_dir: str, name: str):
+    """The symmetrised graph and its sequence."""
+
+    def make():
+        g = stored(symmetrize(graph(spark, sf_dir, name)), "sym")
+        return g, build_sequence(g)
+
+    return _once(spark, sf_dir, ("sym", name), make)
+
+
 def bridge_experiment(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = (*GRAPHS, "cust_supp")) -> DataFrame:
     """Bridges of the symmetrised graphs and seconds of the kernel alone; ``cust_supp`` has none."""
     out = []
     lows = lambda got, up: int(np.count_nonzero((np.asarray(up) >= 0) & (np.asarray(got) == np.arange(len(up)))))
     for name in names:
-        g = symmetrize(graph(spark, sf_dir, name))
-        s = build_sequence(g)
-        for c, order in (("original", orders.order_original), ("window", orders.order_window)):
+        g, s = _both_ways(spark, sf_dir, name)
+        # Both sides of cust_supp are hubs: the window order takes the square of their degrees, and has nothing to show there.
+        for c, order in (("original", orders.order_original), *([("window", orders.order_window)] if name != "cust_supp" else [])):
             out.append(_applied(name, c, on_graph(g, materialize(order(g), "perm"), _timed_kernel(kernels.classic_low, _low_bridges), _TIMED), "n_bridges"))
         out.append(_applied(name, "sequence", _on_sequence(s, kernels.replay_low, lows), "n_bridges"))
         arrays = lambda pop, up, at, to: kernels.prefix_bridges(*map(np.asarray, (pop, up, at, to)))
@@ -217,7 +227,7 @@ def directed_undirected(spark: SparkSession, sf_dir: str, names: tuple[str, ...]
     out = []
     for name in names:
         a = coverage(sequence(spark, sf_dir, name)).select(F.col("covered").alias("covered_dir"))
-        b = coverage(build_sequence(symmetrize(graph(spark, sf_dir, name)))).select(F.col("covered").alias("covered_undir"))
+        b = coverage(_both_ways(spark, sf_dir, name)[1]).select(F.col("covered").alias("covered_undir"))
         out.append(a.crossJoin(b).select(F.lit(name).alias("graph"), "covered_dir", "covered_undir"))  # one row each
     return _union(out)
 

@@ -119,3 +119,13 @@ def test_measures_shape(spark):
     path = sq.build_sequence(make(spark, 20, [(i, i + 1) for i in range(19)]))
     row = cost.sequential_share(traverse.trace(path, [0])).first()
     assert row["forward"] == row["visits"] - 1 == 19
+
+
+@pytest.mark.parametrize("name", ["knn2", "nav_next", "part_next_mid"])
+def test_community_order_is_the_same_by_joins_and_in_a_task(spark, name):
+    from stackline.operators import orders
+    from stackline.sources.graphs import graph
+
+    g = graph(spark, "/root/testdata/sf0.001", name)
+    ranks = lambda in_task: sorted(map(tuple, orders.order_community(g, in_task=in_task).select("vid", "rank").collect()))
+    assert ranks(True) == ranks(False)
