@@ -1,4 +1,4 @@
-"""Queries without SQL that read every row, held against brute force."""
+"""Queries that read every row, held against brute force."""
 
 from collections import Counter, defaultdict
 from itertools import combinations
@@ -19,7 +19,7 @@ def test_two_bit_misses_reads_every_step(spark):
         tests[run] += 1
         misses[run] += (state[at] >= 2) != taken
         state[at] = min(state[at] + 1, 3) if taken else max(state[at] - 1, 0)
-    got = catalog.queries()["two_bit_misses_whole"](spark, SF).collect()
+    got = catalog.queries()["two_bit_misses"](spark, SF).collect()
     assert {(r["run"], r["tests"], r["misses"]) for r in got} == {(k, tests[k], misses[k]) for k in tests}
     assert sum(tests.values()) == len(rows)
 
@@ -29,6 +29,6 @@ def test_shared_neighbours_of_all_sources(spark):
     for r in raw_edges(spark, SF, "user_handoff").collect():
         lists[r["src"]].add(r["dst"])
     shared = Counter(p for l in lists.values() for p in combinations(sorted(l), 2))
-    got = catalog.queries()["rel_shared_neighbours_whole"](spark, SF).collect()
+    got = catalog.queries()["rel_shared_neighbours"](spark, SF).collect()
     assert {(r["x"], r["y"]): r["shared"] for r in got} == {p: n for p, n in shared.items() if n >= 5}
     assert any(k % 10 for k in lists)
