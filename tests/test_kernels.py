@@ -165,6 +165,17 @@ def test_window_order_scores_better_than_original():
     assert better >= 28
 
 
+def test_window_order_of_a_hub_takes_no_step_per_pair_of_siblings():
+    import time
+
+    n = 2500
+    out_ = [list(range(1, n)), *([0] for _ in range(1, n))]
+    in_ = [list(range(1, n)), *([0] for _ in range(1, n))]
+    began = time.process_time()
+    assert k.window_order(n, out_, in_, 5) == list(range(n))
+    assert time.process_time() - began < 3  # before: a step of the loop for each of 12 million pairs, and a heap entry for half of them
+
+
 def test_cache_and_branch_models():
     lines = np.array([0, 1, 0, 4, 0, 4, 1])
     assert k.direct_misses(lines, 4) == 5  # 0 and 4 share a set
