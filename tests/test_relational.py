@@ -88,6 +88,36 @@ def test_window_scores(spark):
     assert cost.pair_window_score(g, perm, 3).first()["score"] == naive_score(order, edges, 3)
 
 
+def naive_window(n, edges, window):
+    """The greedy order by its definition: all scores anew at every step."""
+    out = {u: {b for a, b in edges if a == u} for u in range(n)}
+    pair = lambda x, w: ((x, w) in edges) + ((w, x) in edges) + sum(x in o and w in o for o in out.values())
+    order, left = [], set(range(n))
+    while left:
+        score = {w: sum(pair(x, w) for x in order[-window:]) for w in left}
+        entered = {w: sum(b == w for _, b in edges) for w in left}
+        order.append(min(left, key=lambda w: (-score[w], 0 if score[w] else -entered[w], w)))
+        left.remove(order[-1])
+    return order
+
+
+def test_window_order_does_not_depend_on_the_size(spark):
+    """The order by components is that of the whole graph, edges of all parts counted (before: hashed blocks beyond a size)."""
+    some = [random_digraph(seed, 14, 0.12) for seed in range(6)]
+    n, edges = 0, []
+    for k, more in some:
+        edges += [(a + n, b + n) for a, b in more]
+        n += k
+    name = list(range(n))
+    random.Random(3).shuffle(name)
+    edges = {(name[a], name[b]) for a, b in edges}
+    g = make(spark, n, sorted(edges))
+    want = list(enumerate(naive_window(n, edges, 3)))
+    for whole in (0, orders.WINDOW_LIMIT):
+        got = orders.order_window(g, 3, whole=whole).collect()
+        assert sorted((r["rank"], r["vid"]) for r in got) == want, whole
+
+
 def test_tree_walk_is_read_forward(spark):
     paths = spark.createDataFrame([(["a"], "a"), (["a", "b"], "b"), (["a", "b", "c"], "c"), (["a", "d"], "d"), (["e"], "e")], "path array<string>, node string")
     seq = sq.tree_sequence(paths)
