@@ -187,6 +187,57 @@ def test_cache_and_branch_models():
     assert k.one_bit_misses(np.zeros(0, bool)) == 0 and k.direct_misses(np.zeros(0, np.int64), 4) == 0
 
 
+def test_traces_in_whole_arrays_are_those_of_the_loops():
+    for seed in range(60):
+        n, edges = random_digraph(seed, 14)
+        f, *_ = grown(n, edges)
+        to = np.array([e[1] for e in sorted(edges)], np.int64)
+        indptr, to = k.csr(n, np.array([e[0] for e in sorted(edges)], np.int64), to)
+        at = np.array([f.vertex.index(v) for v in range(n)])
+        rest = sorted((u, i) for u, i in f.rest)
+        rest_ptr, rest_to = k.csr(n, np.array([u for u, _ in rest], np.int64), np.array([at[to[i]] for _, i in rest], np.int64))
+        seq = (f.pop, rest_ptr.tolist(), rest_to.tolist())
+        ways = [(k.ClassicWalker(indptr.tolist(), to.tolist()).run, (), k.Items.of_lists(indptr, to))]
+        ways += [(k.SequenceWalker(*seq).run, (x,), k.Items.of_sequence(*seq, x)) for x in ("sf", "af")]
+        for run, visit, items in ways:
+            for s in range(n):
+                t = k.Trace()
+                want = run([s], *visit, t)[1]
+                counts, pos, slot, taken, site = items.run(s)
+                assert counts == want
+                assert (pos.tolist(), slot.tolist(), taken.tolist(), ["vtl"[x] for x in site]) == (t.pos, t.slot, t.taken, t.site)
+
+
+def naive_lru(lines, sets, ways):
+    held, misses = {}, 0
+    for x in lines:
+        row = held.setdefault(x % sets, [])
+        misses += x not in row
+        row[:] = [x, *(y for y in row if y != x)][:ways]
+    return misses
+
+
+def test_cache_and_branch_models_of_long_traces():
+    import time
+
+    r = np.random.default_rng(5)
+    for sets, ways in ((1, 1), (1, 3), (5, 2), (7, 8)):
+        lines = r.integers(0, 4 * sets * ways, 3000)
+        assert k.lru_misses(lines, sets, ways) == naive_lru(lines.tolist(), sets, ways)
+        assert k.direct_misses(lines, sets) == naive_lru(lines.tolist(), sets, 1)
+    taken = r.random(2000) < 0.3
+    state, misses = 1, 0
+    for t in taken:
+        misses += (state >= 2) != t
+        state = min(3, state + 1) if t else max(0, state - 1)
+    assert k.two_bit_misses(taken) == misses and k.two_bit_misses(np.zeros(0, bool)) == 0
+    lines = r.integers(0, 4000, 4_000_000)
+    began = time.process_time()
+    k.lru_misses(lines, 64, 8)
+    k.two_bit_misses(lines < 40)
+    assert time.process_time() - began < 1.8  # before: a step of the loop for every access and test
+
+
 def test_common_ancestors():
     for seed in range(100):
         n, edges = random_digraph(seed)
