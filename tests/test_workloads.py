@@ -58,3 +58,15 @@ def test_release_forgets_what_reads_the_tables(spark):
     before = sq.coverage(sq.sequence(spark, SF, "nav_next")).first()
     assert runtime.release(spark) > 0
     assert sq.coverage(sq.sequence(spark, SF, "nav_next")).first() == before and graph(spark, SF, "nav_next").edges.count() > 0
+
+
+def test_several_graphs_are_in_hand_at_once_and_keep_their_order(spark):
+    import threading
+
+    both = threading.Barrier(2, timeout=20)
+
+    def make(name):
+        both.wait()  # breaks if one graph waits for the end of another
+        return [spark.createDataFrame([(name, c) for c in "xy"], "graph string, config string")]
+
+    assert [tuple(r) for r in w._each(("a", "b"), make).collect()] == [("a", "x"), ("a", "y"), ("b", "x"), ("b", "y")]
