@@ -143,3 +143,14 @@ def test_blocks_by_a_key_of_one_s_own(spark):
     comp = wcc(g.vertices, g.edges)
     s = sq.build_sequence(g, tier="block", place=comp.selectExpr("vid", "cast(pmod(comp, 3) AS int) AS bucket"))
     assert s.nontree.count() == 0 and sq.coverage(s).first() == sq.coverage(sq.build_sequence(g)).first()
+
+
+@pytest.mark.parametrize("whole", [0, sq.COUNT_LIMIT])
+def test_tree_counts_are_those_of_the_sequences(spark, whole):
+    for seed, density in ((31, 0.02), (32, 0.05), (33, 0.0)):
+        n, edges = random_digraph(seed, 60, density)
+        g = make(spark, n, edges)
+        got = sq.tree_counts(g, whole).first()
+        directed, both = (sq.coverage(sq.build_sequence(x)).first() for x in (g, symmetrize(g)))
+        assert tuple(got) == (n, directed["trees"], both["trees"])
+        assert got["components"] == wcc(g.vertices, g.edges).select("comp").distinct().count()
