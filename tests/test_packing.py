@@ -66,3 +66,13 @@ def test_the_last_names_are_begun_first(spark):
     names = tuple("abcdefghijkl")
     assert [r["graph"] for r in w._each(names, rows).collect()] == list(names)
     assert begun[0] == "l" and set(begun[: len(names) - w.AT_ONCE]).isdisjoint("a")
+
+
+def test_kernels_over_one_sequence_share_its_arrays(spark, monkeypatch):
+    """Bridges by replay and by prefix sums take one pass over the sequence of a graph (before: one each)."""
+    passes = []
+    plain = w.scc.per_bucket
+    monkeypatch.setattr(w.scc, "per_bucket", lambda *a: passes.append(1) or plain(*a))
+    rows = w.bridge_experiment(spark, "/root/testdata/sf0.001", ("part_next_mid",)).collect()
+    assert len(passes) == 1 and [r["config"] for r in rows] == ["original", "window", "sequence", "prefix_sums"]
+    assert len({r["n_bridges"] for r in rows}) == 1
