@@ -76,3 +76,18 @@ def test_kernels_over_one_sequence_share_its_arrays(spark, monkeypatch):
     rows = w.bridge_experiment(spark, "/root/testdata/sf0.001", ("part_next_mid",)).collect()
     assert len(passes) == 1 and [r["config"] for r in rows] == ["original", "window", "sequence", "prefix_sums"]
     assert len({r["n_bridges"] for r in rows}) == 1
+
+
+def test_a_graph_goes_through_its_tables_once(spark, monkeypatch):
+    """Vertices come from the written edges (before: the window over all rows ran for vertices and edges each)."""
+    from stackline.sources import graphs
+
+    sf = "/root/testdata/sf0.001"
+    graphs._KEPT.pop((spark.sparkContext.applicationId, sf, "part_next_mid"), None)
+    read = []
+    plain = graphs.materialize
+    monkeypatch.setattr(graphs, "materialize", lambda df, label: read.append(any("lineitem" in f for f in df.inputFiles())) or plain(df, label))
+    g = graphs.graph(spark, sf, "part_next_mid")
+    assert sum(read) == 1
+    whole = normalize(graphs.raw_edges(spark, sf, "part_next_mid"))
+    assert sorted(g.vertices.collect()) == sorted(whole.vertices.collect()) and sorted(g.edges.collect()) == sorted(whole.edges.collect())
