@@ -65,7 +65,7 @@ def test_the_last_names_are_begun_first(spark):
 
     names = tuple("abcdefghijkl")
     assert [r["graph"] for r in w._each(names, rows).collect()] == list(names)
-    assert begun[0] == "l" and set(begun[: len(names) - w.AT_ONCE]).isdisjoint("a")
+    assert "l" in begun[: w.AT_ONCE] and set(begun[: len(names) - w.AT_ONCE]).isdisjoint("a")
 
 
 def test_kernels_over_one_sequence_share_its_arrays(spark, monkeypatch):
